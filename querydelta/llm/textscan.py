@@ -106,17 +106,40 @@ def plain_words(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
     return np.flatnonzero(first), np.flatnonzero(last) + 1
 
 
-def pieces(raw: np.ndarray, offsets: np.ndarray, cut: np.ndarray, whole: tuple[bytes, ...] = ()) -> tuple[np.ndarray, np.ndarray]:
+def class_cuts() -> np.ndarray:
+    """cut[a, b]: a word-splitting pattern of letters, digits, other signs and white space always
+    has a boundary between the ASCII bytes a and b, or before white space.  Apostrophes (which
+    begin contractions), control bytes and bytes of longer characters make no cut but the last."""
+    signs = {b: "letter" if chr(b).isalpha() else "digit" if chr(b).isdigit() else "sign" for b in range(33, 127) if b != 39}
+    cut = np.zeros((256, 256), bool)
+    for a, x in signs.items():
+        for b, y in signs.items():
+            cut[a, b] = x != y
+    spaces = [32, 9, 10, 13]
+    cut[np.ix_([b for b in range(256) if b not in (*spaces, 11, 12, *range(28, 32))], spaces)] = True
+    return cut
+
+
+#: Last and last but one bytes of white space beyond ASCII.
+_WIDE_END, _WIDE_BEFORE = np.zeros(256, bool), np.zeros(256, bool)
+_WIDE_END[[0x85, 0xA0, *range(0x80, 0x8B), 0xA8, 0xA9, 0xAF, 0x9F]] = True
+_WIDE_BEFORE[[0xC2, 0x80, 0x81, 0x9A]] = True
+
+
+def pieces(raw: np.ndarray, offsets: np.ndarray, cut: np.ndarray, whole: tuple[bytes, ...] = (), wide_space: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """Starts and ends of pieces that together are the texts: a new one begins at each text and
-    where cut[byte before, byte] holds, but not inside a string of `whole`."""
+    where cut[byte before, byte] holds, but not inside a string of `whole`, nor with `wide_space`
+    after white space beyond ASCII."""
     if not len(raw):
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
     first = np.zeros(len(raw), bool)
     first[1:] = cut.ravel()[(raw[:-1].astype(np.uint16) << 8) | raw[1:]]
+    if wide_space:
+        at = np.flatnonzero(_WIDE_END[raw[1:-1]] & _WIDE_BEFORE[raw[:-2]])
+        first[at + 2] = False
     for word in whole:
-        data, at = None, -1
         if (raw == word[0]).any():
-            data = raw.tobytes()
+            data, at = raw.tobytes(), -1
             while (at := data.find(word, at + 1)) >= 0:
                 first[at + 1 : at + len(word)] = False
     first[offsets[:-1][offsets[:-1] < len(raw)]] = True
