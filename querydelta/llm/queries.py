@@ -8,10 +8,15 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .bpe_codec import encode_documents
 from .common import table
+from .ngram_join import ngram_join
 from .packing import pack
 from .token_counts import token_counts
 
 
+def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join(table(spark, sf_dir, "documents"))
+
+
 def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(table(spark, sf_dir, "documents"))
 
@@ -25,6 +30,7 @@ def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_ngram_join": op1_ngram_join,
     "op2_token_counts": op2_token_counts,
     "op5_bpe_codec": op5_bpe_codec,
     "op7_packing": op7_packing,
