@@ -10,6 +10,7 @@ from .bpe_codec import encode_documents
 from .common import table
 from .ngram_join import ngram_join
 from .packing import pack
+from .secret_scan import scan_digest
 from .token_counts import token_counts
 
 
@@ -29,11 +30,16 @@ def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"))
 
 
+def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return scan_digest(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ngram_join": op1_ngram_join,
     "op2_token_counts": op2_token_counts,
     "op5_bpe_codec": op5_bpe_codec,
     "op7_packing": op7_packing,
+    "op9_secret_scan": op9_secret_scan,
 }
 
 ORACLES: dict[str, str] = {}
