@@ -25,6 +25,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from querydelta.shipping import ship
+
 from . import textscan as ts
 from .vocabulary import part_encoder
 
@@ -85,6 +87,7 @@ def _unpack(data: bytes) -> list[bytes]:
 def encode_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str = "doc_id", text_col: str = "text", digests: bool = False, block: int = BLOCK) -> DataFrame:
     """id, n_tokens, ids, decoded; with `digests` their SHA-256 (ids as decimals joined by commas)
     in ids_sha256 and decoded_sha256 instead."""
+    ship(docs.sparkSession)
     path = tokenizer or default_tokenizer()
     docs = docs.select(id_col, text_col)
     parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))

@@ -28,6 +28,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from querydelta.shipping import ship
+
 from . import textscan as ts
 from .common import components, settled
 from .bpe_codec import _pack, _unpack
@@ -183,7 +185,7 @@ def _band_signatures(tokens, at, sets, band, bands: Bands, crowd, own: bool) ->
     return out
 
 
-def _bucket_rows(sig, doc, size, probes, percent: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+def _bucket_rows(sig, doc, size, probes, percent: int, part: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
     """From all entries of one part: (pairs to compare, members of large buckets)."""
     order = np.argsort(sig, kind="stable")
     sig, doc, size, probes = sig[order], doc[order], size[order], probes[order]
@@ -211,7 +213,7 @@ def _bucket_rows(sig, doc, size, probes, percent: int) -> tuple[list[np.ndarray]
         hub = np.argmin(ts.mix(d.astype(np.uint64)))
         ok = (np.minimum(s, s[hub]) * 100 >= np.maximum(s, s[hub]) * percent) & (d != d[hub])
         pairs.append(np.stack([d[ok], np.full(int(ok.sum()), d[hub])]))
-        members.append(np.stack([d, np.full(len(d), np.int64(sig[head[k]]))]))
+        members.append(np.stack([d, np.full(len(d), np.int64(part << 32) + np.int64(sig[head[k]]))]))
     return pairs, members
 
 
@@ -230,8 +232,9 @@ def similar_pairs(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str =
     connect what is similar; features: doc_id, n, rep)."""
     spark = docs.sparkSession
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    ship(docs.sparkSession)
     bands = Bands(percent)
-    parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    parts = 2 * max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen, total = np.zeros(SKETCH, np.int64), 0
@@ -280,7 +283,7 @@ def similar_pairs(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str =
                 sig, own, probes = signatures(tokens[flat], np.append(0, np.cumsum(np.diff(at)[first])), bands, crowd)
                 have.append((sig, (first[own] + i).astype(np.uint32), probes))
                 held += len(sig)
-                if held > 1 << 21 or j == len(ids):
+                if held > 1 << 20 or j == len(ids):
                     yield from _dealt(have, ids, sizes, parts)
                     have, held = [], 0
 
@@ -289,21 +292,16 @@ def similar_pairs(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str =
             for batch in batches:
                 yield from zip(batch.column(0).to_pylist(), batch.column(1).to_pylist())
 
-        for _, group in groupby(flat(), key=lambda x: x[0]):
+        for part, group in groupby(flat(), key=lambda x: x[0]):
             sig, doc, size, probes = zip(*(_undealt(body) for _, body in group))
-            pairs, members = _bucket_rows(np.concatenate(sig), np.concatenate(doc), np.concatenate(size), np.concatenate(probes), percent)
-            for kind, found in (("pair", pairs), ("member", members)):
-                if found:
-                    a, b = np.concatenate(found, axis=1)
-                    if kind == "pair":
-                        a, b = np.minimum(a, b), np.maximum(a, b)
-                        got = np.unique(np.stack([a, b], axis=1), axis=0)
-                        a, b = got[:, 0], got[:, 1]
-                    for k in range(0, len(a), 1 << 16):
-                        c = a[k : k + (1 << 16)]
-                        yield pa.RecordBatch.from_arrays([pa.array([kind] * len(c)), pa.array(c), pa.array(b[k : k + (1 << 16)])], names=["kind", "a", "b"])
-
-    met = docs.mapInArrow(entries, "part long, body binary").repartition(parts, "part").sortWithinPartitions("part").mapInArrow(candidates, "kind string, a long, b long")
+            pairs, members = _bucket_rows(np.concatenate(sig), np.concatenate(doc), np.concatenate(size), np.concatenate(probes), percent, part)
+            if pairs:
+                yield from _pair_rows(np.concatenate(pairs, axis=1))
+            if members:
+                doc_, bucket = np.concatenate(members, axis=1)
+                yield from _packed_rows(_place(doc_, parts), [doc_, bucket])
+
+    met = docs.mapInArrow(entries, "part long, body binary").repartition(parts, "part").sortWithinPartitions("part").mapInArrow(candidates, "a long, b long, body binary")
     met = settled(met)
     named = feats.groupBy("doc_id").agg(F.first("rep").alias("rep"))
     sets = settled(feats.where("n > 0 and doc_id = rep").groupBy("rep").agg(F.first("n").alias("n"), F.first("bins").alias("bins")))
@@ -313,22 +311,134 @@ def similar_pairs(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str =
         df = df.join(named.select(F.col("doc_id").alias("a"), F.col("rep").alias("ra")), "a").join(named.select(F.col("doc_id").alias("b"), F.col("rep").alias("rb")), "b")
         return df.where("ra <> rb").select(F.least("ra", "rb").alias("a"), F.greatest("ra", "rb").alias("b")).distinct()
 
-    links = verified(docs, known(met.where("kind = 'pair'")), sets, n, percent)
-    crowded = met.where("kind = 'member'").select(F.col("a").alias("doc_id"), F.col("b").alias("bucket"))
-    crowded = crowded.join(named, "doc_id").select("bucket", "rep").distinct()
-    label = components(links.select("a", "b"))
-    crowded = settled(crowded.join(label, crowded["rep"] == label["id"], "left").select("bucket", "rep", F.coalesce("component", "rep").alias("c")))
-    mixed = settled(crowded.groupBy("bucket").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 < c1").select("bucket"))
-    if not mixed.isEmpty():
-        m = crowded.join(mixed, "bucket").join(sets.select("rep", "n"), "rep")
-        m = settled(m)
-        x, y = m.toDF(*(f"{c}_x" for c in m.columns)), m.toDF(*(f"{c}_y" for c in m.columns))
-        near = (F.least("n_x", "n_y") * 100 >= F.greatest("n_x", "n_y") * percent) & (F.col("c_x") != F.col("c_y")) & (F.col("rep_x") < F.col("rep_y"))
-        more = x.join(y, (F.col("bucket_x") == F.col("bucket_y")) & near).select(F.col("rep_x").alias("a"), F.col("rep_y").alias("b")).distinct()
+    links = verified(docs, known(met.where("body is null").select("a", "b")), sets, n, percent)
+    members = met.where("body is not null").select(F.col("a").alias("part"), "body")
+    if members.isEmpty():
+        return links, feats
+    facts = named.withColumnRenamed("rep", "r").join(sets, F.col("r") == F.col("rep")).select("doc_id", "rep", "n", "bins")
+    facts = settled(facts)
+    for step in range(STAR_ROUNDS + 1):
+        label = components(links.select("a", "b"))
+        told = facts.join(label, facts["rep"] == label["id"], "left").select("doc_id", "rep", F.coalesce("component", "rep").alias("c"), "n", "bins")
+        more = settled(_crowded_pairs(members, told, parts, percent, step).distinct())
+        if more.isEmpty():
+            break
         links = links.union(verified(docs, more, sets, n, percent))
     return links, feats
 
 
+#: Rounds in which crowded buckets compare a few hubs with all; after them all that is left.
+STAR_ROUNDS, HUBS = 2, 3
+#: Members of a crowded bucket that are compared at once.
+ROWS_AT_ONCE = 4096
+
+
+def _crowded_pairs(members: DataFrame, told: DataFrame, parts: int, percent: int, step: int) -> DataFrame:
+    """Pairs to verify from crowded buckets whose members are in different components: of hubs with
+    all others in the first rounds, then of all."""
+
+    def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            part = _place(batch.column(0).to_numpy(), parts)
+            yield pa.RecordBatch.from_arrays([pa.array(part), pa.array([0] * len(part), pa.int32()), pa.nulls(len(part), pa.binary()), *batch.columns], names=["part", "kind", "body", *batch.schema.names])
+
+    def labelled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Members by document part: with what is known of each document, sent back to the buckets."""
+        facts: dict[int, tuple] = {}
+        at = None
+        for batch in batches:
+            for part, kind, body, doc, rep, c, size, bins in zip(*(x.to_pylist() for x in batch.columns)):
+                if part != at:
+                    at, facts = part, {}
+                if not kind:
+                    facts[doc] = (rep, c, size, bins)
+                    continue
+                docs_, bucket = (np.frombuffer(x, np.int64) for x in _unpack(body))
+                used, local = np.unique(docs_, return_inverse=True)
+                have = [facts[d] for d in used.tolist()]
+                for p, one in _by_place(bucket >> 32):
+                    mine, back = np.unique(local[one], return_inverse=True)
+                    rows = [have[k] for k in mine.tolist()]
+                    cols = [np.array([r[k] for r in rows], np.int64) for k in range(3)]
+                    yield pa.RecordBatch.from_arrays([pa.array([p], pa.int64()), pa.array([_pack([bucket[one], back.astype(np.uint32), *cols, b"".join(r[3] for r in rows)])], pa.binary())], names=["part", "body"])
+
+    def compared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def flat() -> Iterator[tuple[int, bytes]]:
+            for batch in batches:
+                yield from zip(batch.column(0).to_pylist(), batch.column(1).to_pylist())
+
+        for _, group in groupby(flat(), key=lambda x: x[0]):
+            bucket, local, tables, base = [], [], [], 0
+            for _, body in group:
+                b, back, rep, c, size, bins = _unpack(body)
+                bucket.append(np.frombuffer(b, np.int64))
+                local.append(np.frombuffer(back, np.uint32).astype(np.int64) + base)
+                tables.append((np.frombuffer(rep, np.int64), np.frombuffer(c, np.int64), np.frombuffer(size, np.int64), np.frombuffer(bins, np.uint8).reshape(-1, BINS)))
+                base += len(tables[-1][0])
+            rep, c, size, bins = (np.concatenate(x) for x in zip(*tables))
+            bucket, local = np.concatenate(bucket), np.concatenate(local)
+            order = np.argsort(bucket, kind="stable")
+            bucket, local = bucket[order], local[order]
+            head = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
+            for a, b in zip(head.tolist(), [*head[1:].tolist(), len(bucket)]):
+                row = local[a:b]
+                _, first = np.unique(rep[row], return_index=True)
+                row = row[first]
+                kinds, count = np.unique(c[row], return_counts=True)
+                if len(kinds) < 2:
+                    continue
+                if step < STAR_ROUNDS:
+                    left = row[np.argsort(ts.mix(rep[row].astype(np.uint64) + np.uint64(step) * ts._ODD))[:HUBS]]
+                else:  # whoever is not in the largest component meets all
+                    left = row[c[row] != kinds[np.argmax(count)]]
+                for i in range(0, len(left), 16):
+                    x = left[i : i + 16]
+                    for j in range(0, len(row), ROWS_AT_ONCE):
+                        y = row[j : j + ROWS_AT_ONCE]
+                        most = (size[x][:, None] + size[y]) * (100 - percent) // (100 + percent)
+                        near = (c[x][:, None] != c[y]) & (np.abs(size[x][:, None] - size[y]) <= most)
+                        p, q = np.nonzero(near)
+                        gap = np.zeros(len(p), np.int64)
+                        for k in range(0, len(p), 1 << 14):
+                            u, v = bins[x[p[k : k + (1 << 14)]]], bins[y[q[k : k + (1 << 14)]]]
+                            gap[k : k + (1 << 14)] = (np.maximum(u, v) - np.minimum(u, v)).sum(axis=1, dtype=np.int64)
+                        ok = gap <= most[p, q]
+                        if ok.any():
+                            u, v = rep[x[p[ok]]], rep[y[q[ok]]]
+                            yield from (r.select([0, 1]) for r in _pair_rows(np.stack([u, v])))
+
+    places = told.mapInArrow(placed, "part long, kind int, body binary, doc_id long, rep long, c long, n long, bins binary")
+    bodies = members.select("part", F.lit(1).alias("kind"), "body", *(F.lit(None).cast("long").alias(x) for x in ("doc_id", "rep", "c", "n")), F.lit(None).cast("binary").alias("bins"))
+    rows = places.union(bodies).repartition(parts, "part").sortWithinPartitions("part", "kind")
+    back = rows.mapInArrow(labelled, "part long, body binary").repartition(parts, "part").sortWithinPartitions("part")
+    return back.mapInArrow(compared, "a long, b long")
+
+
+def _place(docs: np.ndarray, parts: int) -> np.ndarray:
+    return (ts.mix(docs.astype(np.uint64) + _SEED) % np.uint64(parts)).astype(np.int64)
+
+
+def _by_place(part: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    order = np.argsort(part, kind="stable")
+    head = np.flatnonzero(np.append(True, np.diff(part[order]) != 0)) if len(part) else []
+    for one in np.split(order, head[1:]) if len(part) else []:
+        yield int(part[one[0]]), one
+
+
+def _pair_rows(pairs: np.ndarray) -> Iterator[pa.RecordBatch]:
+    got = np.unique(np.sort(pairs, axis=0), axis=1)
+    for k in range(0, got.shape[1], 1 << 16):
+        a, b = got[:, k : k + (1 << 16)]
+        yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.nulls(len(a), pa.binary())], names=["a", "b", "body"])
+
+
+def _packed_rows(part: np.ndarray, columns: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+    for p, one in _by_place(part):
+        for k in range(0, len(one), 1 << 16):
+            at = one[k : k + (1 << 16)]
+            yield pa.RecordBatch.from_arrays([pa.array([p], pa.int64()), pa.nulls(1, pa.int64()), pa.array([_pack([x[at] for x in columns])], pa.binary())], names=["a", "b", "body"])
+
+
 def verified(docs: DataFrame, pairs: DataFrame, sets: DataFrame, n: int, percent: int) -> DataFrame:
     """Those of the pairs that are similar, with the size of the intersection."""
 

@@ -23,6 +23,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from querydelta.shipping import ship
+
 from . import textscan as ts
 from .vocabulary import part_encoder
 
@@ -56,6 +58,7 @@ def document_ids(column: pa.Array, path: str, end: int) -> Iterator[tuple[np.nda
 def cut_documents(docs: DataFrame, capacity: int = CAPACITY, end: int = END, tokenizer: str | None = None, id_col: str = "doc_id", text_col: str = "text", keep_ids: bool = False) -> DataFrame:
     """Pieces of at most `capacity` ids: id, start, length, ids_crc32, doc_tokens, a random draw and,
     with `keep_ids`, the ids themselves."""
+    ship(docs.sparkSession)
     path = tokenizer or default_tokenizer()
     names = ["start", "length", "ids_crc32", "doc_tokens", "draw"]
     fields = [docs.select(id_col).schema[0], *(T.StructField(n, T.LongType()) for n in names)]

@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from querydelta.shipping import ship
+
 from . import textscan as ts
 
 LONGEST = 16
@@ -222,6 +224,7 @@ def token_counts(docs: DataFrame, limit: int = 4096, model: str | None = None, i
     array whose i-th entry is the exact count of the first i characters, i from 1, from which any
     truncation or budget question is answered without encoding again.
     """
+    ship(docs.sparkSession)
     path = model or default_model()
     fields = [docs.select(id_col).schema[0], *(T.StructField(n, t) for n, t in (("n_bytes", T.LongType()), ("n_tokens", T.LongType()), ("over_limit", T.BooleanType()), ("chars_within_limit", T.LongType())))]
     if prefixes:
