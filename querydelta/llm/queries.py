@@ -15,6 +15,7 @@ from .packing import pack
 from .quality import classify
 from .secret_scan import scan_digest
 from .token_counts import token_counts
+from .vector_dedup import near_duplicates
 from .warc import round_trip
 
 
@@ -26,6 +27,10 @@ def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(table(spark, sf_dir, "documents"))
 
 
+def op3_vector_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op5_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"), digests=True)
 
@@ -56,6 +61,7 @@ def op10_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ngram_join": op1_ngram_join,
     "op2_token_counts": op2_token_counts,
+    "op3_vector_dedup": op3_vector_dedup,
     "op5_bpe_codec": op5_bpe_codec,
     "op6_toxicity": op6_toxicity,
     "op7_packing": op7_packing,
