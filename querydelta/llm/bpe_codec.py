@@ -94,95 +94,100 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str
     id_field = docs.schema[0]
     results = [("n_tokens", T.LongType()), *((("ids_sha256", T.StringType()), ("decoded_sha256", T.StringType())) if digests else (("ids", T.ArrayType(T.IntegerType())), ("decoded", T.StringType())))]
     schema = T.StructType([id_field, *(T.StructField(n, t) for n, t in results)])
+    id_kind = np.uint16 if len(_piece_table(path)) <= 1 << 16 else np.uint32
     id_type = pa.string() if isinstance(id_field.dataType, T.StringType) else pa.int64()
 
+    def distinct(encoder, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """The block's distinct words by part and hash: hashes, starts, sizes, bounds of the parts."""
+        seen, keys, spans = ts.HashIndex(17), [], []
+        for i, j in ts.windows(offsets):
+            starts, ends, h = encoder.split(raw[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
+            h, first = np.unique(h, return_index=True)
+            new = seen.find(h) < 0
+            h, first = h[new], first[new]
+            while seen.room < len(h):
+                grown = ts.HashIndex(seen.bits + 1)
+                if keys:
+                    old = np.concatenate(keys)
+                    grown.add(old, np.zeros(len(old), np.int32))
+                seen = grown
+            seen.add(h, np.zeros(len(h), np.int32))
+            keys.append(h)
+            spans.append(np.stack([starts[first], ends[first]]) + offsets[i])
+        if not keys:
+            return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(parts + 1, np.int64)
+        h, (starts, ends) = np.concatenate(keys), np.concatenate(spans, axis=1)
+        part = (ts.mix(h) % np.uint64(parts)).astype(np.int64)
+        order = np.lexsort((h, part))
+        return h[order], starts[order], (ends - starts)[order], np.searchsorted(part[order], np.arange(parts + 1))
+
     def words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = part_encoder(path, False)
+        encoder, squeeze = part_encoder(path, False), _squeezer()
         for block_id, _, raw, offsets in _blocks(batches, block):
-            seen, keys, spans = ts.HashIndex(17), [], []
-            for i, j in ts.windows(offsets):
-                text = raw[offsets[i] : offsets[j]]
-                starts, ends, h = encoder.split(text, offsets[i : j + 1] - offsets[i])
-                h, first = np.unique(h, return_index=True)
-                new = seen.find(h) < 0
-                h, first = h[new], first[new]
-                while seen.room < len(h):
-                    grown = ts.HashIndex(seen.bits + 1)
-                    grown.add(np.concatenate(keys) if keys else h[:0], np.zeros(grown.n + sum(map(len, keys)), np.int32))
-                    seen = grown
-                seen.add(h, np.zeros(len(h), np.int32))
-                keys.append(h)
-                spans.append(np.stack([starts[first], ends[first]]) + offsets[i])
-            if not keys:
-                continue
-            h, (starts, ends) = np.concatenate(keys), np.concatenate(spans, axis=1)
-            part = (ts.mix(h) % np.uint64(parts)).astype(np.int64)
-            order = np.argsort(part, kind="stable")
-            h, starts, sizes = h[order], starts[order], (ends - starts)[order]
+            h, starts, sizes, bounds = distinct(encoder, raw, offsets)
             flat, _ = ts.ragged(starts, sizes, np.arange(len(h)))
             chars, run = raw[flat], np.append(0, np.cumsum(sizes))
-            bounds = np.searchsorted(part[order], np.arange(parts + 1))
             full = np.flatnonzero(np.diff(bounds))
-            rows = [_pack([h[a:b], sizes[a:b].astype(np.uint32), chars[run[a] : run[b]]]) for a, b in zip(bounds[full].tolist(), bounds[full + 1].tolist())]
+            rows = [squeeze.compress(_pack([sizes[a:b].astype(np.uint32), chars[run[a] : run[b]]])) for a, b in zip(bounds[full].tolist(), bounds[full + 1].tolist())]
             for k in range(0, len(rows), 512):
                 yield pa.RecordBatch.from_arrays([pa.array(full[k : k + 512], pa.int64()), pa.array([block_id] * len(rows[k : k + 512]), pa.int64()), pa.array(rows[k : k + 512], pa.binary())], names=["part", "block", "body"])
 
     def encoded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Rows of one partition: every distinct word is encoded when it first comes."""
-        encoder = part_encoder(path, False)
+        encoder, squeeze, open_ = part_encoder(path, False), _squeezer(), _opener()
         encoder.forget()
         for batch in batches:
             out = []
             for body in batch.column(2):
-                h, sizes, chars = _unpack(body.as_py())
-                h, sizes, chars = np.frombuffer(h, np.uint64), np.frombuffer(sizes, np.uint32).astype(np.int64), np.frombuffer(chars, np.uint8)
+                sizes, chars = _unpack(open_.decompress(body.as_py()))
+                sizes, chars = np.frombuffer(sizes, np.uint32).astype(np.int64), np.frombuffer(chars, np.uint8)
                 ends = np.cumsum(sizes)
+                h = ts.hashes(chars, ends - sizes, ends, encoder.table)
                 index = encoder.lookup(chars, ends - sizes, ends, h)
                 flat, n = ts.ragged(encoder.at, encoder.length, index)
-                out.append(_pack([h, n.astype(np.uint32), encoder.ids[flat]]))
-            yield pa.RecordBatch.from_arrays([batch.column(1), pa.array([0] * len(out), pa.int32()), pa.array(out, pa.binary())], names=["block", "kind", "body"])
+                out.append(squeeze.compress(_pack([h.sum(keepdims=True), n.astype(np.uint32), encoder.ids[flat].astype(id_kind)])))
+            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(0), pa.array(out, pa.binary())], names=["block", "part", "body"])
 
     def texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import zstandard
-
-        squeeze = zstandard.ZstdCompressor(level=1)
+        squeeze = _squeezer()
         for block_id, ids, raw, offsets in _blocks(batches, block):
             sink = pa.BufferOutputStream()
             with pa.ipc.new_stream(sink, pa.schema([("id", id_type)])) as w:
                 w.write_batch(pa.RecordBatch.from_arrays([ids.cast(id_type)], names=["id"]))
-            body = _pack([sink.getvalue().to_pybytes(), offsets, squeeze.compress(raw.tobytes())])
-            yield pa.RecordBatch.from_arrays([pa.array([block_id], pa.int64()), pa.array([1], pa.int32()), pa.array([body], pa.binary())], names=["block", "kind", "body"])
+            body = _pack([squeeze.compress(x) for x in (sink.getvalue().to_pybytes(), offsets.tobytes(), raw.tobytes())])
+            yield pa.RecordBatch.from_arrays([pa.array([block_id], pa.int64()), pa.array([parts], pa.int64()), pa.array([body], pa.binary())], names=["block", "part", "body"])
 
     def assembled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Rows sorted by block, its words before its texts."""
-        encoder, table = part_encoder(path, False), _piece_table(path)
+        """Rows sorted by block and part: a block's answers in the order of its words, then its texts."""
+        encoder, table, open_ = part_encoder(path, False), _piece_table(path), _opener()
         at: int | None = None
+        answers: dict[int, tuple[np.ndarray, ...]] = {}
         for batch in batches:
-            for b, kind, body in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+            for b, part, body in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
                 if b != at:
-                    encoder.forget()
-                    at = b
-                    got: list[list[bytes]] = []
-                if not kind:
-                    got.append(_unpack(body.as_py()))
+                    at, answers = b, {}
+                if part < parts:
+                    check, n, ids = _unpack(open_.decompress(body.as_py()))
+                    answers[part] = np.frombuffer(check, np.uint64), np.frombuffer(n, np.uint32), np.frombuffer(ids, id_kind)
                     continue
-                if got:
-                    h = np.concatenate([np.frombuffer(x[0], np.uint64) for x in got])
-                    n = np.concatenate([np.frombuffer(x[1], np.uint32) for x in got])
-                    encoder.ids = np.concatenate([np.frombuffer(x[2], np.int32) for x in got])
-                    encoder.length, encoder.at = n.astype(np.int32), np.cumsum(n) - n
-                    got = []
+                ids_, offsets, raw = (open_.decompress(x) for x in _unpack(body.as_py()))
+                doc_ids = pa.ipc.open_stream(ids_).read_all().column(0).combine_chunks()
+                offsets, raw = np.frombuffer(offsets, np.int64), np.frombuffer(raw, np.uint8)
+                encoder.forget()
+                h, _, _, bounds = distinct(encoder, raw, offsets)
+                # an answer whose words aren't this block's (a rerun that read other rows) isn't used
+                good = [p for p, (check, n, _) in answers.items() if bounds[p + 1] - bounds[p] == len(n) and h[bounds[p] : bounds[p + 1]].sum() == check[0]]
+                if good:
+                    h = np.concatenate([h[bounds[p] : bounds[p + 1]] for p in good])
+                    n = np.concatenate([answers[p][1] for p in good])
+                    encoder.ids = np.concatenate([answers[p][2] for p in good]).astype(np.int32)
+                    encoder.length, encoder.at = n.astype(np.int32), np.cumsum(n, dtype=np.int64) - n
                     if encoder.known.room < len(h):
                         encoder.known = ts.HashIndex(int(2 * len(h)).bit_length() + 1)
                     encoder.known.add(h, np.arange(len(h), dtype=np.int32))
-                yield from joined(encoder, table, body.as_py())
+                yield from joined(encoder, table, doc_ids, offsets, raw)
 
-    def joined(encoder, table: list[bytes], body: bytes) -> Iterator[pa.RecordBatch]:
-        import zstandard
-
-        ids_, offsets, raw = _unpack(body)
-        doc_ids = pa.ipc.open_stream(ids_).read_all().column(0).combine_chunks()
-        offsets, raw = np.frombuffer(offsets, np.int64), np.frombuffer(zstandard.ZstdDecompressor().decompress(raw), np.uint8) if len(raw) else np.zeros(0, np.uint8)
+    def joined(encoder, table: list[bytes], doc_ids: pa.Array, offsets: np.ndarray, raw: np.ndarray) -> Iterator[pa.RecordBatch]:
         decimal = [b",%d" % i for i in range(len(table))]
         number: list[bytes] = []
         decoded: list[bytes] = []
@@ -216,12 +221,24 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str
             yield pa.RecordBatch.from_arrays([doc_ids.slice(i, j - i), *(pa.array(x, t) for x, t in zip(out, types))], names=[f.name for f in schema])
 
     asked = docs.mapInArrow(words, "part long, block long, body binary").repartition(parts, "part")
-    answers = asked.mapInArrow(encoded, "block long, kind int, body binary")
-    payload = docs.mapInArrow(texts, "block long, kind int, body binary")
-    rows = answers.union(payload).repartition(parts, "block").sortWithinPartitions("block", "kind")
+    answers = asked.mapInArrow(encoded, "block long, part long, body binary")
+    payload = docs.mapInArrow(texts, "block long, part long, body binary")
+    rows = answers.union(payload).repartition(parts, "block").sortWithinPartitions("block", "part")
     return rows.mapInArrow(assembled, schema)
 
 
+def _squeezer():
+    import zstandard
+
+    return zstandard.ZstdCompressor(level=3)
+
+
+def _opener():
+    import zstandard
+
+    return zstandard.ZstdDecompressor()
+
+
 def decode_ids(rows: DataFrame, ids_col: str = "ids", id_col: str = "doc_id", tokenizer: str | None = None) -> DataFrame:
     """(id, decoded bytes) by a join of positioned ids with the id-to-piece table; the table's size
     is that of the vocabulary file, so it is broadcast."""
