@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import toxicity
+from . import media, toxicity
 from .bpe_codec import encode_documents
 from .common import table
 from .ngram_join import ngram_join
@@ -31,6 +31,12 @@ def op3_vector_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings"))
 
 
+def op4_media_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    prints = media.fingerprints(table(spark, sf_dir, "embeddings"), "vec_id", "embedding", played=True)
+    found = media.align(prints).withColumnRenamed("id", "vec_id")
+    return found.withColumn("ints_sha256", F.sha2(F.array_join("ints", ",").cast("binary"), 256)).drop("ints")
+
+
 def op5_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"), digests=True)
 
@@ -62,6 +68,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ngram_join": op1_ngram_join,
     "op2_token_counts": op2_token_counts,
     "op3_vector_dedup": op3_vector_dedup,
+    "op4_media_fingerprints": op4_media_fingerprints,
     "op5_bpe_codec": op5_bpe_codec,
     "op6_toxicity": op6_toxicity,
     "op7_packing": op7_packing,
