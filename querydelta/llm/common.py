@@ -42,20 +42,19 @@ def components(links: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -
     one count per round.
     """
     edges = settled(links.select(F.least(a, b).alias("a"), F.greatest(a, b).alias("b")).where("a <> b").distinct())
-    label = None  # (id, component): every id seen so far
+    moves: list[DataFrame] = []  # (id, up) of each round
     for _ in range(rounds):
         both = edges.union(edges.select("b", "a"))
         near = both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("id"), F.least("a", "m").alias("up"))
         hop = near.select(F.col("id").alias("up"), F.col("up").alias("up2"))
         near = settled(near.join(hop, "up").select("id", F.least("up", "up2").alias("up")))
-        if label is None:
-            label = near.select("id", F.col("up").alias("component"))
-        else:
-            label = label.join(near.withColumnRenamed("id", "component"), "component", "left").select("id", F.coalesce("up", "component").alias("component"))
-        label = settled(label)
+        moves.append(near)
         x = near.select(F.col("id").alias("a"), F.col("up").alias("a2"))
         y = near.select(F.col("id").alias("b"), F.col("up").alias("b2"))
         edges = settled(edges.join(x, "a").join(y, "b").where("a2 <> b2").select(F.least("a2", "b2").alias("a"), F.greatest("a2", "b2").alias("b")).distinct())
         if edges.isEmpty():
-            return label
+            label = moves[0].select("id", F.col("up").alias("component"))
+            for near in moves[1:]:
+                label = label.join(near.select(F.col("id").alias("component"), "up"), "component", "left").select("id", F.coalesce("up", "component").alias("component"))
+            return settled(label)
     raise RuntimeError(f"components did not settle in {rounds} rounds")

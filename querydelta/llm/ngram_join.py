@@ -36,6 +36,8 @@ from .bpe_codec import _pack, _unpack
 
 #: Buckets of at most so many sets are expanded into pairs at once.
 SMALL_BUCKET = 8
+#: Members of a larger bucket that are compared with all others first.
+HUBS = 2
 #: Cells of the sketch of frequent n-grams, and of a set's histogram.
 SKETCH, BINS = 1 << 18, 128
 #: Bits of the filter that keeps the sets of unmatched documents from being shuffled.
@@ -210,9 +212,9 @@ def _bucket_rows(sig, doc, size, probes, percent: int, part: int) -> tuple[list[
         if len(d) < 2:
             continue
         s = size[span][first]
-        hub = np.argmin(ts.mix(d.astype(np.uint64)))
-        ok = (np.minimum(s, s[hub]) * 100 >= np.maximum(s, s[hub]) * percent) & (d != d[hub])
-        pairs.append(np.stack([d[ok], np.full(int(ok.sum()), d[hub])]))
+        for hub in np.argsort(ts.mix(d.astype(np.uint64)))[:HUBS].tolist():
+            ok = (np.minimum(s, s[hub]) * 100 >= np.maximum(s, s[hub]) * percent) & (d != d[hub])
+            pairs.append(np.stack([d[ok], np.full(int(ok.sum()), d[hub])]))
         members.append(np.stack([d, np.full(len(d), np.int64(part << 32) + np.int64(sig[head[k]]))]))
     return pairs, members
 
@@ -317,25 +319,21 @@ def similar_pairs(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str =
         return links, feats
     facts = named.withColumnRenamed("rep", "r").join(sets, F.col("r") == F.col("rep")).select("doc_id", "rep", "n", "bins")
     facts = settled(facts)
-    for step in range(STAR_ROUNDS + 1):
-        label = components(links.select("a", "b"))
-        told = facts.join(label, facts["rep"] == label["id"], "left").select("doc_id", "rep", F.coalesce("component", "rep").alias("c"), "n", "bins")
-        more = settled(_crowded_pairs(members, told, parts, percent, step).distinct())
-        if more.isEmpty():
-            break
+    label = components(links.select("a", "b"))
+    told = facts.join(label, facts["rep"] == label["id"], "left").select("doc_id", "rep", F.coalesce("component", "rep").alias("c"), "n", "bins")
+    more = settled(_crowded_pairs(members, told, parts, percent).distinct())
+    if not more.isEmpty():
         links = links.union(verified(docs, more, sets, n, percent))
     return links, feats
 
 
-#: Rounds in which crowded buckets compare a few hubs with all; after them all that is left.
-STAR_ROUNDS, HUBS = 2, 3
 #: Members of a crowded bucket that are compared at once.
 ROWS_AT_ONCE = 4096
 
 
-def _crowded_pairs(members: DataFrame, told: DataFrame, parts: int, percent: int, step: int) -> DataFrame:
-    """Pairs to verify from crowded buckets whose members are in different components: of hubs with
-    all others in the first rounds, then of all."""
+def _crowded_pairs(members: DataFrame, told: DataFrame, parts: int, percent: int) -> DataFrame:
+    """Pairs to verify from crowded buckets: all members of different components, but for those whose
+    histograms differ too much."""
 
     def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -369,6 +367,7 @@ def _crowded_pairs(members: DataFrame, told: DataFrame, parts: int, percent: int
 
         for _, group in groupby(flat(), key=lambda x: x[0]):
             bucket, local, tables, base = [], [], [], 0
+            found: list[np.ndarray] = []
             for _, body in group:
                 b, back, rep, c, size, bins = _unpack(body)
                 bucket.append(np.frombuffer(b, np.int64))
@@ -387,10 +386,8 @@ def _crowded_pairs(members: DataFrame, told: DataFrame, parts: int, percent: int
                 kinds, count = np.unique(c[row], return_counts=True)
                 if len(kinds) < 2:
                     continue
-                if step < STAR_ROUNDS:
-                    left = row[np.argsort(ts.mix(rep[row].astype(np.uint64) + np.uint64(step) * ts._ODD))[:HUBS]]
-                else:  # whoever is not in the largest component meets all
-                    left = row[c[row] != kinds[np.argmax(count)]]
+                # whoever is not in the largest component meets all
+                left = row[c[row] != kinds[np.argmax(count)]]
                 for i in range(0, len(left), 16):
                     x = left[i : i + 16]
                     for j in range(0, len(row), ROWS_AT_ONCE):
@@ -404,14 +401,27 @@ def _crowded_pairs(members: DataFrame, told: DataFrame, parts: int, percent: int
                             gap[k : k + (1 << 14)] = (np.maximum(u, v) - np.minimum(u, v)).sum(axis=1, dtype=np.int64)
                         ok = gap <= most[p, q]
                         if ok.any():
-                            u, v = rep[x[p[ok]]], rep[y[q[ok]]]
-                            yield from (r.select([0, 1]) for r in _pair_rows(np.stack([u, v])))
+                            found.append(np.sort(np.stack([rep[x[p[ok]]], rep[y[q[ok]]]]), axis=0))
+            if found:
+                # a pair may meet in many buckets: once per part here, once at all after the shuffle
+                pairs = np.unique(np.concatenate(found, axis=1), axis=1)
+                yield from _packed_rows(_place(pairs[0] ^ (pairs[1] << 20), parts), [pairs[0], pairs[1]])
+
+    def once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found: dict[int, list[np.ndarray]] = {}
+        for batch in batches:
+            for part, body in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                a, b = (np.frombuffer(v, np.int64) for v in _unpack(body))
+                found.setdefault(part, []).append(np.stack([a, b]))
+        for pairs in found.values():
+            yield from (r.select([0, 1]) for r in _pair_rows(np.concatenate(pairs, axis=1)))
 
     places = told.mapInArrow(placed, "part long, kind int, body binary, doc_id long, rep long, c long, n long, bins binary")
     bodies = members.select("part", F.lit(1).alias("kind"), "body", *(F.lit(None).cast("long").alias(x) for x in ("doc_id", "rep", "c", "n")), F.lit(None).cast("binary").alias("bins"))
     rows = places.union(bodies).repartition(parts, "part").sortWithinPartitions("part", "kind")
     back = rows.mapInArrow(labelled, "part long, body binary").repartition(parts, "part").sortWithinPartitions("part")
-    return back.mapInArrow(compared, "a long, b long")
+    met = back.mapInArrow(compared, "a long, b long, body binary").select(F.col("a").alias("part"), "body")
+    return met.repartition(parts, "part").mapInArrow(once, "a long, b long")
 
 
 def _place(docs: np.ndarray, parts: int) -> np.ndarray:
