@@ -128,7 +128,8 @@ def store_tables(spark: SparkSession, sf_dir: str, name: str, lo: int = START, h
 def versioned(name: str, history: DataFrame, lo: int, hi: int, changed: bool = True) -> VersionedTable:
     current = history.where((F.col("_from") <= hi) & (F.col("_to") > hi)).drop("_from", "_to")
     log = window(intervals_to_log(history, RID[name]), lo, hi)
-    return VersionedTable(name, current, log, RID[name], lo, history, changed=changed)
+    table = VersionedTable(name, current, log, RID[name], lo, history, changed=changed)
+    return table.persist() if changed else table  # the refresh's terms all read the netted log
 
 
 # signed amounts per event; the version of an event is its day
