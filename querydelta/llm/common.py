@@ -35,19 +35,23 @@ def components(links: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -
     """Connected components of an edge list: (id, component), component being the smallest id
     reachable.  Ids on no edge are left out.
 
-    Each round every id takes the smallest label among its neighbours and itself, then labels
-    jump to the label of their label; edges inside one label are dropped and the others are
-    rewritten between labels, so the edge list shrinks quickly and hot ids lose their edges
-    first.  All steps are joins and partial aggregates; nothing is gathered on the driver but
-    one count per round.
+    Each round every id points to its smallest neighbour if that is smaller; by pointer jumping all
+    reach the root of their tree, a local minimum, in a logarithmic number of steps.  Edges are
+    rewritten between roots and those inside a tree dropped, so at least half of the ids that have
+    edges left go with each round.  All steps are joins and partial aggregates; the driver learns only
+    whether something is left.
     """
     edges = settled(links.select(F.least(a, b).alias("a"), F.greatest(a, b).alias("b")).where("a <> b").distinct())
     moves: list[DataFrame] = []  # (id, up) of each round
     for _ in range(rounds):
         both = edges.union(edges.select("b", "a"))
         near = both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("id"), F.least("a", "m").alias("up"))
-        hop = near.select(F.col("id").alias("up"), F.col("up").alias("up2"))
-        near = settled(near.join(hop, "up").select("id", F.least("up", "up2").alias("up")))
+        near = settled(_hop(near).select("id", "up"))
+        while True:  # to the root: twice as far each time
+            far = settled(_hop(near))
+            near = far.select("id", "up")
+            if far.where("moved").isEmpty():
+                break
         moves.append(near)
         x = near.select(F.col("id").alias("a"), F.col("up").alias("a2"))
         y = near.select(F.col("id").alias("b"), F.col("up").alias("b2"))
@@ -58,3 +62,9 @@ def components(links: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -
                 label = label.join(near.select(F.col("id").alias("component"), "up"), "component", "left").select("id", F.coalesce("up", "component").alias("component"))
             return settled(label)
     raise RuntimeError(f"components did not settle in {rounds} rounds")
+
+
+def _hop(near: DataFrame) -> DataFrame:
+    """(id, up, moved): pointers to where their target points."""
+    to = near.select(F.col("id").alias("up"), F.col("up").alias("up2"))
+    return near.join(to, "up").select("id", F.col("up2").alias("up"), (F.col("up2") != F.col("up")).alias("moved"))
