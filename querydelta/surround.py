@@ -105,8 +105,8 @@ QUERIES["join_asof"] = lambda s, d: asof_join(
 ORACLES["join_asof"] = "select p.event_id, c.value from (select * from events where event_type = 'purchase') p asof left join (select * from events where event_type = 'click') c on p.user_id = c.user_id and p.ts >= c.ts"
 
 _SUMS = "user_id, count(*) as n, cast(sum(cast(value as decimal(18,2))) as double) as total"
-_sum = F.sum(F.col("value").cast("decimal(18,2)")).cast("double").alias("total")
-_q("agg_hash", f"select {_SUMS} from events group by user_id")(lambda events: events.groupBy("user_id").agg(F.count("*").alias("n"), _sum))
+_sum = lambda: F.sum(F.col("value").cast("decimal(18,2)")).cast("double").alias("total")
+_q("agg_hash", f"select {_SUMS} from events group by user_id")(lambda events: events.groupBy("user_id").agg(F.count("*").alias("n"), _sum()))
 _q("agg_partial_final", f"select {_SUMS} from events group by user_id")(
     # two steps by hand over a salt, for groups too large for one task
     lambda events: events.groupBy("user_id", (F.col("event_id") % 16).alias("salt")).agg(F.count("*").alias("n"), F.sum(F.col("value").cast("decimal(18,2)")).alias("t")).groupBy("user_id").agg(F.sum("n").alias("n"), F.sum("t").cast("double").alias("total"))
@@ -122,19 +122,19 @@ _q("agg_grouping_sets", f"select {_FL} from lineitem group by grouping sets ((l_
 )
 _q("agg_approx_distinct")(lambda events: events.groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users")))
 
-_by = Window.partitionBy("user_id").orderBy("ts")
-_val = Window.partitionBy("user_id").orderBy("value")
-_win = lambda name, sql, **cols: _q(name, f"select event_id, {sql} from events")(lambda events: events.select("event_id", *[c.alias(n) for n, c in cols.items()]))
+_by = lambda: Window.partitionBy("user_id").orderBy("ts")
+_val = lambda: Window.partitionBy("user_id").orderBy("value")
+_win = lambda name, sql, cols: _q(name, f"select event_id, {sql} from events")(lambda events: events.select("event_id", *[c.alias(n) for n, c in cols().items()]))
 _BY, _VAL = "over (partition by user_id order by ts", "over (partition by user_id order by value"
-_win("win_row_number", f"cast(row_number() {_BY}) as bigint) as n", n=F.row_number().over(_by).cast("long"))
-_win("win_rank_dense", f"cast(rank() {_VAL}) as bigint) as r, cast(dense_rank() {_VAL}) as bigint) as dr", r=F.rank().over(_val).cast("long"), dr=F.dense_rank().over(_val).cast("long"))
-_win("win_ntile", f"cast(ntile(4) {_BY}) as bigint) as q", q=F.ntile(4).over(_by).cast("long"))
-_win("win_lag", f"lag(value, 2) {_BY}) as v", v=F.lag("value", 2).over(_by))
-_win("win_first_last", f"first_value(value) {_BY} rows between 2 preceding and current row) as f, last_value(value) {_BY} rows between 2 preceding and 1 preceding) as l", f=F.first("value").over(_by.rowsBetween(-2, 0)), l=F.last("value").over(_by.rowsBetween(-2, -1)))
-_win("win_rows_frame", f"max(value) {_BY} rows between 3 preceding and current row) as m", m=F.max("value").over(_by.rowsBetween(-3, 0)))
-_win("win_range_frame", "count(*) over (partition by user_id order by event_id range between 500 preceding and current row) as n", n=F.count("*").over(Window.partitionBy("user_id").orderBy("event_id").rangeBetween(-500, 0)))
-_win("win_unbounded", f"min(value) {_BY} rows between unbounded preceding and current row) as m", m=F.min("value").over(_by.rowsBetween(Window.unboundedPreceding, 0)))
-_win("win_partition_card", "count(*) over (partition by user_id) as n", n=F.count("*").over(Window.partitionBy("user_id")))
+_win("win_row_number", f"cast(row_number() {_BY}) as bigint) as n", lambda: dict(n=F.row_number().over(_by()).cast("long")))
+_win("win_rank_dense", f"cast(rank() {_VAL}) as bigint) as r, cast(dense_rank() {_VAL}) as bigint) as dr", lambda: dict(r=F.rank().over(_val()).cast("long"), dr=F.dense_rank().over(_val()).cast("long")))
+_win("win_ntile", f"cast(ntile(4) {_BY}) as bigint) as q", lambda: dict(q=F.ntile(4).over(_by()).cast("long")))
+_win("win_lag", f"lag(value, 2) {_BY}) as v", lambda: dict(v=F.lag("value", 2).over(_by())))
+_win("win_first_last", f"first_value(value) {_BY} rows between 2 preceding and current row) as f, last_value(value) {_BY} rows between 2 preceding and 1 preceding) as l", lambda: dict(f=F.first("value").over(_by().rowsBetween(-2, 0)), l=F.last("value").over(_by().rowsBetween(-2, -1))))
+_win("win_rows_frame", f"max(value) {_BY} rows between 3 preceding and current row) as m", lambda: dict(m=F.max("value").over(_by().rowsBetween(-3, 0))))
+_win("win_range_frame", "count(*) over (partition by user_id order by event_id range between 500 preceding and current row) as n", lambda: dict(n=F.count("*").over(Window.partitionBy("user_id").orderBy("event_id").rangeBetween(-500, 0))))
+_win("win_unbounded", f"min(value) {_BY} rows between unbounded preceding and current row) as m", lambda: dict(m=F.min("value").over(_by().rowsBetween(Window.unboundedPreceding, 0))))
+_win("win_partition_card", "count(*) over (partition by user_id) as n", lambda: dict(n=F.count("*").over(Window.partitionBy("user_id"))))
 _q("sort_limit", "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 20")(lambda orders: orders.orderBy(F.desc("o_totalprice"), "o_orderkey").limit(20).select("o_orderkey", "o_totalprice"))
 _q("topk_global", "select event_id, value from events order by value desc, event_id limit 10")(lambda events: events.orderBy(F.desc("value"), "event_id").limit(10).select("event_id", "value"))
 _q("topk_per_group", "select user_id, event_id from (select *, row_number() over (partition by user_id order by value desc, event_id) as n from events) where n <= 3")(
