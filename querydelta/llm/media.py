@@ -2,10 +2,11 @@
 
 A recording (16-bit mono samples) becomes frames of 12 pitch-class energies.  Sixteen rectangle
 filters, evaluated over an integral image of the frames, give two bits each (Gray-coded), packed into
-one 32-bit integer per frame.  Recordings that share a run of equal integers are candidates: the runs
-vote in a histogram of offsets, and at the offset with most votes the bit errors of the overlap
-decide.  Each recording is aligned with the smallest id among those that share a run with it, so the
-work grows with the number of runs, however many recordings share one.
+one 32-bit integer per frame.  All equal integers of two recordings vote in a histogram of offsets;
+RUN of them at one offset, in a row or not, make a candidate, and at the offset with most votes the
+bit errors of the overlap decide.  Recordings are dealt to blocks and every block meets every other,
+so no candidate is lost, whatever a third recording shares with both; a pair of blocks hands on the
+best partner of each recording and a spanning forest, not the links.
 
 The tables hold no audio: for the query, `render` plays each embedding as a score, one note per
 component, so that near vectors sound alike.
@@ -18,6 +19,7 @@ go to the smaller offset; extra columns are not read; an empty table gives no ro
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -31,8 +33,10 @@ from .common import components, settled
 RATE, FRAME, HOP = 11025, 4096, 1365
 #: Frames transformed at once.
 FRAMES_AT_ONCE = 256
-#: Equal integers in a row that make a candidate; least overlap and most bit errors of an alignment.
+#: Equal integers at one offset that make a candidate; least overlap and most bit errors of an alignment.
 RUN, LEAST_OVERLAP, MOST_ERROR = 3, 8, 0.25
+#: Integers of a block, about; votes and overlapping integers held at once, about.
+BLOCK, VOTES_AT_ONCE = 300_000, 2_000_000
 # fixed values: filters as (kind, first pitch class, height, width); kinds are those of `_filtered`
 FILTERS = (
     (0, 0, 3, 4), (0, 4, 4, 8), (0, 8, 3, 12), (1, 0, 4, 4), (1, 3, 6, 8), (1, 6, 6, 6), (2, 0, 6, 4), (2, 5, 5, 8),
@@ -149,26 +153,161 @@ def fingerprints(media: DataFrame, id_col: str, media_col: str, played: bool = F
     return media.select(id_col, media_col).mapInArrow(run, "id long, ints array<int>")
 
 
+def _ranges(first: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """first, first + 1, ... of each size, one after the other."""
+    return np.repeat(first - np.cumsum(size) + size, size) + np.arange(size.sum())
+
+
+def _cuts(size: np.ndarray, most: int) -> list[int]:
+    """Ends of runs whose sizes sum up to about `most`; at least one element each."""
+    total, ends = np.cumsum(size), []
+    while not ends or ends[-1] < len(size):
+        at = ends[-1] if ends else 0
+        ends.append(max(at + 1, int(np.searchsorted(total, (total[at - 1] if at else 0) + most, "right"))))
+    return ends
+
+
+class Side:
+    """Recordings of a block: ids, lengths, integers one recording after the other."""
+
+    def __init__(self, ids: bytes, sizes: bytes, ints: bytes):
+        self.ids, self.sizes, self.ints = np.frombuffer(ids, np.int64), np.frombuffer(sizes, np.int64), np.frombuffer(ints, np.uint32)
+        self.starts = np.cumsum(self.sizes) - self.sizes
+        self.row = np.repeat(np.arange(len(self.ids)), self.sizes)
+
+
+def block_links(x: Side, y: Side, same: bool, run: int, least_overlap: int, most_error: float) -> Iterator[tuple[np.ndarray, ...]]:
+    """Links between two blocks as (hub, rep, votes, offset, bit_error), hub the smaller id, in parts."""
+    order = np.argsort(y.ints, kind="stable")
+    low = np.searchsorted(y.ints[order], x.ints, "left")
+    n = np.searchsorted(y.ints[order], x.ints, "right") - low
+    most = int(max(x.sizes.max(), y.sizes.max()))
+    wide = 2 * most + 1
+    per_row = np.add.reduceat(n, x.starts)
+    row = 0
+    for stop in _cuts(per_row, VOTES_AT_ONCE):
+        first, last = x.starts[row], x.starts[stop - 1] + x.sizes[stop - 1]
+        keys, votes = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        at = first
+        for end in first + np.array(_cuts(n[first:last], VOTES_AT_ONCE)):
+            p, q = np.repeat(np.arange(at, end), n[at:end]), order[_ranges(low[at:end], n[at:end])]
+            i, j = x.row[p], y.row[q]
+            ahead = x.ids[i] < y.ids[j]
+            offset = np.where(ahead, 1, -1) * ((p - x.starts[i]) - (q - y.starts[j]))
+            key = (i * len(y.ids) + j) * wide + offset + most
+            k, c = np.unique(key[ahead] if same else key, return_counts=True)
+            if len(keys):
+                k, where = np.unique(np.concatenate([keys, k]), return_inverse=True)
+                c = np.bincount(where, np.concatenate([votes, c])).astype(np.int64)
+            keys, votes, at = k, c, end
+        row = stop
+        keys, votes = keys[votes >= run], votes[votes >= run]
+        pair, offset = keys // wide, keys % wide - most
+        best = np.lexsort((offset, -votes, pair))
+        best = best[np.append(True, pair[best][1:] != pair[best][:-1])] if len(best) else best
+        i, j, offset, votes = pair[best] // len(y.ids), pair[best] % len(y.ids), offset[best], votes[best]
+        ahead = x.ids[i] < y.ids[j]
+        # `offset` is counted from the smaller id; back to the place in x less that in y
+        shift = np.where(ahead, offset, -offset)
+        begin = np.maximum(-shift, 0)
+        overlap = np.minimum(y.sizes[j] - begin, x.sizes[i] - begin - shift)
+        use = np.flatnonzero(overlap >= least_overlap)
+        done = 0
+        for end in _cuts(overlap[use], VOTES_AT_ONCE) if len(use) else ():
+            u = use[done:end]
+            done = end
+            size, a, b = overlap[u], x.starts[i[u]] + begin[u] + shift[u], y.starts[j[u]] + begin[u]
+            wrong = np.add.reduceat(np.bitwise_count(x.ints[_ranges(a, size)] ^ y.ints[_ranges(b, size)]), np.cumsum(size) - size, dtype=np.int64)
+            error = wrong / (32.0 * size)
+            ok = error <= most_error
+            u, ends = u[ok], (x.ids[i[u]][ok], y.ids[j[u]][ok])
+            yield np.minimum(*ends), np.maximum(*ends), votes[u], offset[u], error[ok]
+
+
+class Forest:
+    """A spanning forest of links that come in parts."""
+
+    def __init__(self, ids: np.ndarray):
+        self.ids, self.up, self.edges = np.unique(ids), np.arange(len(np.unique(ids))), [np.zeros((0, 2), np.int64)]
+
+    def add(self, a: np.ndarray, b: np.ndarray) -> None:
+        p, q = np.searchsorted(self.ids, a), np.searchsorted(self.ids, b)
+        while True:
+            while (self.up != self.up[self.up]).any():
+                self.up = self.up[self.up]
+            r, s = np.minimum(self.up[p], self.up[q]), np.maximum(self.up[p], self.up[q])
+            rest = np.flatnonzero(r != s)
+            if not len(rest):
+                return
+            # each larger root hangs itself under one smaller one
+            child, at = np.unique(s[rest], return_index=True)
+            self.up[child] = r[rest[at]]
+            self.edges.append(np.stack([a[rest[at]], b[rest[at]]], axis=1))
+
+
+def _best(found: list[np.ndarray]) -> list[np.ndarray]:
+    """Of links as columns the one of each rep with most votes, then the smallest hub."""
+    hub, rep, votes, *_ = found
+    order = np.lexsort((hub, -votes, rep))
+    keep = order[np.append(True, rep[order][1:] != rep[order][:-1])] if len(order) else order
+    return [c[keep] for c in found]
+
+
+_BLOCK = "b int, ids binary, sizes binary, ints binary"
+_LINK = "hub long, rep long, votes long, offset long, bit_error double, edge boolean"
+
+
+def _blocks(same: DataFrame) -> DataFrame:
+    """One row per block: its recordings as binary columns."""
+    total = same.agg(F.coalesce(F.sum(F.size("ints")), F.lit(0)).alias("n")).first().n
+    count = max(1, -(-total // BLOCK))
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = (r for batch in batches for r in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), (v.values.to_numpy() for v in batch.column(2))))
+        for b, group in groupby(rows, key=lambda r: r[0]):
+            _, ids, ints = zip(*group)
+            cells = [np.array(ids, np.int64), np.array([len(v) for v in ints], np.int64), np.concatenate(ints)]
+            yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), *(pa.array([c.tobytes()], pa.binary()) for c in cells)], names=["b", "ids", "sizes", "ints"])
+
+    dealt = same.select(F.expr(f"cast(pmod(xxhash64(rep), {count}) as int)").alias("b"), "rep", "ints")
+    return settled(dealt.repartition("b").sortWithinPartitions("b").mapInArrow(pack, _BLOCK))
+
+
+def _links(same: DataFrame, run: int, least_overlap: int, most_error: float) -> DataFrame:
+    """Of each two blocks the best link of each rep and, marked `edge`, a spanning forest."""
+    blocks = _blocks(same)
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for r in batch.to_pylist():
+                x = Side(r["ids"], r["sizes"], r["ints"])
+                y = x if r["b"] == r["b2"] else Side(r["ids2"], r["sizes2"], r["ints2"])
+                forest, best = Forest(np.concatenate([x.ids, y.ids])), None
+                for found in block_links(x, y, x is y, run, least_overlap, most_error):
+                    forest.add(found[0], found[1])
+                    best = _best(list(found) if best is None else [np.concatenate(c) for c in zip(best, found)])
+                if best is None:
+                    continue
+                e = np.concatenate(forest.edges)
+                none = np.zeros(len(e), np.int64)
+                columns = [np.append(best[0], e[:, 0]), np.append(best[1], e[:, 1]), *(np.append(c, none) for c in best[2:]), np.append(np.zeros(len(best[0]), bool), np.ones(len(e), bool))]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["hub", "rep", "votes", "offset", "bit_error", "edge"])
+
+    other = blocks.select(*(F.col(c).alias(f"{c}2") for c in ("b", "ids", "sizes", "ints")))
+    both = blocks.join(other, F.col("b") <= F.col("b2")).repartition(int(same.sparkSession.conf.get("spark.sql.shuffle.partitions")), "b", "b2")
+    return settled(both.mapInArrow(meet, _LINK))
+
+
 def align(prints: DataFrame, run: int = RUN, least_overlap: int = LEAST_OVERLAP, most_error: float = MOST_ERROR) -> DataFrame:
-    """Per recording: n_ints, ints, aligned_to (the partner with most votes that holds, the smaller id
-    on ties), offset (places by which this recording is behind it), bit_error and component_id."""
+    """Per recording: n_ints, ints, aligned_to (of all partners with a smaller id that hold, the one
+    with most votes, the smaller id on ties), offset (places by which this recording is behind it),
+    bit_error and component_id."""
     prints = settled(prints)
     named = prints.withColumn("k", F.xxhash64("ints"))
     same = settled(named.where(F.size("ints") > 0).groupBy("k", "ints").agg(F.min("id").alias("rep")))
-    keys = settled(same.where(F.size("ints") >= run).select("rep", F.posexplode(F.expr(f"transform(sequence(0, size(ints) - {run}), i -> xxhash64(slice(ints, i + 1, {run})))")).alias("at", "key")))
-    hubs = settled(keys.groupBy("key").agg(F.min(F.struct("rep", "at")).alias("hub"), F.max("rep").alias("last")).where("hub.rep < last").select("key", F.col("hub.rep").alias("hub"), F.col("hub.at").alias("hub_at")))
-    votes = keys.join(hubs, "key").where("rep <> hub").groupBy("hub", "rep", (F.col("hub_at") - F.col("at")).alias("offset")).agg(F.count("*").alias("votes"))
-    best = votes.groupBy("hub", "rep").agg(F.max(F.struct("votes", (-F.col("offset")).alias("o"))).alias("b")).select("hub", "rep", F.col("b.votes").alias("votes"), (-F.col("b.o")).alias("offset"))
-    best = settled(best)
-    a, b = same.select(F.col("rep").alias("hub"), F.col("ints").alias("x")), same.select("rep", F.col("ints").alias("y"))
-    both = best.join(b, "rep").join(a, "hub")
-    start = F.greatest(-F.col("offset"), F.lit(0))  # first place of y that lies on x
-    overlap = F.least(F.size("y") - start, F.size("x") - start - F.col("offset"))
-    both = both.withColumn("start", start).withColumn("overlap", overlap).where(F.col("overlap") >= least_overlap)
-    wrong = F.expr("aggregate(zip_with(slice(x, start + offset + 1, overlap), slice(y, start + 1, overlap), (p, q) -> bit_count((p ^ q) & 4294967295L)), 0, (s, n) -> s + n)")
-    both = both.withColumn("bit_error", wrong / (32.0 * F.col("overlap"))).where(F.col("bit_error") <= most_error)
-    links = settled(both.select("hub", "rep", "votes", "offset", "bit_error"))
-    label = components(links, "hub", "rep")
+    found = _links(same.select("rep", "ints"), run, least_overlap, most_error)
+    links = found.where("not edge")
+    label = components(found.where("edge"), "hub", "rep")
     top = links.groupBy("rep").agg(F.max(F.struct("votes", (-F.col("hub")).alias("h"), "offset", "bit_error")).alias("t"))
     known = same.select("k", "ints", "rep").join(top, "rep", "left").join(label, F.col("rep") == label["id"], "left")
     known = settled(known.select(F.col("k").alias("k2"), F.col("ints").alias("ints2"), "rep", (-F.col("t.h")).alias("aligned_to"), F.col("t.offset").alias("offset"), F.col("t.bit_error").alias("bit_error"), F.coalesce("component", "rep").alias("component")))

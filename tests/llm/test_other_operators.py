@@ -4,6 +4,7 @@ import base64
 import hashlib
 import os
 import random
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -95,6 +96,51 @@ def test_recordings_align(spark):
     assert wrong(media.fingerprint(media.render(v + 0.05 * r.normal(size=64)))) < 0.15 < wrong(media.fingerprint(media.render(r.normal(size=64))))
 
 
+def plain_links(prints, run=3):
+    """(hub, rep) -> (votes, offset, bit_error) of all pairs that hold, by trying every pair of places."""
+    out = {}
+    for hub, x in prints.items():
+        for rep, y in prints.items():
+            votes = Counter(p - q for p, a in enumerate(x) for q, b in enumerate(y) if a == b) if hub < rep else {}
+            if votes and max(votes.values()) >= run:
+                offset = min(votes, key=lambda o: (-votes[o], o))
+                both = [(x[q + offset], b) for q, b in enumerate(y) if 0 <= q + offset < len(x)]
+                error = sum((int(a) ^ int(b)).bit_count() for a, b in both) / 32 / len(both)
+                if len(both) >= media.LEAST_OVERLAP and error <= media.MOST_ERROR:
+                    out[hub, rep] = votes[offset], offset, error
+    return out
+
+
+@pytest.mark.parametrize("block", [300_000, 300])
+def test_alignment_loses_no_candidate(spark, block, monkeypatch):
+    r = np.random.default_rng(4)
+    ints = lambda n: r.integers(0, 1 << 32, n, dtype=np.uint32)
+    jingle, base = ints(5), ints(40)
+    # 1 shares its jingle, twice, with 2 and 3, which are one recording behind it
+    prints = {1: np.concatenate([jingle, ints(30), jingle]), 2: np.concatenate([jingle, base]), 3: np.concatenate([jingle, base[:35]])}
+    for k in range(10, 30):  # noisy copies: every bit is wrong with the same chance
+        wrong = (r.random((40, 32)) < 0.05) @ (1 << np.arange(32, dtype=np.uint64))
+        prints[k] = base ^ wrong.astype(np.uint32)
+    prints[40], prints[41], prints[42] = np.full(50, 7, np.uint32), np.full(30, 7, np.uint32), ints(40)
+    monkeypatch.setattr(media, "BLOCK", block, raising=False)
+    df = spark.createDataFrame([(i, v.view(np.int32).tolist()) for i, v in prints.items()], "id long, ints array<int>")
+    got = {q.id: q for q in media.align(df).collect()}
+    links = plain_links(prints)
+    assert (2, 3) in links and (1, 2) not in links and all((2, k) in links for k in range(10, 30))
+    for i in prints:
+        best = min(((-v, h, o, e) for (h, k), (v, o, e) in links.items() if k == i), default=None)
+        assert (got[i].aligned_to, got[i].offset) == (best[1:3] if best else (None, None)), i
+        assert best is None or abs(got[i].bit_error - best[3]) < 1e-12
+    label = {q.id: q.component for q in components(spark.createDataFrame(list(links), "a long, b long")).collect()}
+    assert {i: q.component_id for i, q in got.items()} == {i: label.get(i, i) for i in prints}
+    assert got[3].aligned_to == 2 and got[41].component_id == 40 and got[42].component_id == 42
+    # votes are counted in parts
+    monkeypatch.setattr(media, "VOTES_AT_ONCE", block)
+    side = media.Side(np.array(list(prints)).tobytes(), np.array([len(v) for v in prints.values()]).tobytes(), np.concatenate(list(prints.values())).tobytes())
+    parts = [zip(*(c.tolist() for c in p)) for p in media.block_links(side, side, True, 3, 8, 0.25)]
+    assert {(h, k): (v, o, round(e, 9)) for p in parts for h, k, v, o, e in p} == {k: (v, o, round(e, 9)) for k, (v, o, e) in links.items()}
+
+
 def test_grammar_reads_patterns():
     m, (i, t, target, no, said, other) = toxicity.Composed(), range(6)
     assert m.read([other, i]) == {"insult"}
