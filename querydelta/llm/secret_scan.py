@@ -2,8 +2,9 @@
 
 Every text version is named by its content hash.  A ledger in the shared storage records which
 (version, rule set) pairs were scanned and what was found; a run scans only the versions that the
-ledger does not hold and joins the findings back to all rows that have the text.  The whole path is
-DataFrame expressions: no Python runs on the executors.
+ledger does not hold and joins the findings back to all rows that have the text.  The setting
+LEDGER names the folder that later runs share; without it each run has a new, empty ledger.  The
+whole path is DataFrame expressions: no Python runs on the executors.
 
 Spans come from two arrays of the same pattern: the matches and what lies between them.  Their
 lengths alternate, so running sums give every start and end, in code points, in one pass.
@@ -18,12 +19,15 @@ once; extra columns are not read; an empty table gives no rows and an empty ledg
 from __future__ import annotations
 
 import hashlib
+import uuid
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import settled
+from .common import settled, shared_dir
 
+#: Setting of the session that names the ledger's folder.
+LEDGER = "spark.querydelta.secrets.ledger"
 # fixed values: kinds in their order, patterns, the group whose length counts, its least length
 RULES = (
     ("assign", r"""((?:[pP][aA][sS][sS][wW][oO][rR][dD]|[pP][aA][sS][sS][wW][dD]|[sS][eE][cC][rR][eE][tT]|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY]))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 2, 12),
@@ -70,25 +74,30 @@ def blob_name(text: Column) -> Column:
     return F.sha2(F.coalesce(text, F.lit("")).cast("binary"), 256)
 
 
-def scan(docs: DataFrame, ledger: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, blob, spans) of every row.  `ledger`: folder of the ledger; what it holds for this rule
-    version is not scanned again and what is scanned is added to it."""
-    named = docs.select(F.col(id_col).alias("_id"), blob_name(F.col(text_col)).alias("blob"), F.coalesce(text_col, F.lit("")).alias("text"))
-    texts = named.select("blob", "text")
-    past = None
-    if ledger:
-        past = read_ledger(docs, ledger)
-        seen = past.where(F.col("rules") == RULE_VERSION).select("blob").distinct()
-        texts = texts.join(seen, "blob", "left_anti")
+def ledger_folder(spark: SparkSession) -> str:
+    return spark.conf.get(LEDGER, None) or f"{shared_dir(spark)}/secrets-{uuid.uuid4().hex}"
+
+
+def _hits(named: DataFrame, ledger: str) -> DataFrame:
+    """(blob, spans) of the versions among (.., blob, text) rows that have findings; what the ledger
+    holds for this rule version is not scanned again and what is scanned is added to it."""
+    past = read_ledger(named, ledger).where(F.col("rules") == RULE_VERSION).select("blob", "spans")
     # one text per version; a task keeps the first it meets, so copies are merged before the shuffle
-    fresh = texts.groupBy("blob").agg(F.first("text").alias("text"))
+    texts = named.groupBy("blob").agg(F.first("text").alias("text"))
+    fresh = texts.join(past.select("blob"), "blob", "left_anti")
     fresh = settled(fresh.select("blob", find_spans(F.col("text")).alias("spans")))
-    found = fresh
-    if ledger:
-        fresh.select("blob", F.lit(RULE_VERSION).alias("rules"), "spans").write.mode("append").parquet(ledger)
-        found = found.union(past.where(F.col("rules") == RULE_VERSION).select("blob", "spans"))
+    # runs at the same time may both have added a version
+    held = past.where(F.size("spans") > 0).dropDuplicates(["blob"])
     # most versions have no finding: only those that have one are joined back
-    hits = settled(found.where(F.size("spans") > 0))
+    hits = settled(fresh.where(F.size("spans") > 0).union(held))
+    fresh.select("blob", F.lit(RULE_VERSION).alias("rules"), "spans").write.mode("append").parquet(ledger)
+    return hits
+
+
+def scan(docs: DataFrame, ledger: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, blob, spans) of every row.  `ledger`: folder of the ledger, else `ledger_folder`."""
+    named = docs.select(F.col(id_col).alias("_id"), blob_name(F.col(text_col)).alias("blob"), F.coalesce(text_col, F.lit("")).alias("text"))
+    hits = _hits(named, ledger or ledger_folder(docs.sparkSession))
     out = named.select("_id", "blob").join(hits, "blob", "left")
     return out.select(F.col("_id").alias(id_col), "blob", F.coalesce("spans", F.array().cast(_SPANS)).alias("spans"))
 
@@ -109,16 +118,17 @@ def span_text(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", F.get(kinds, s["kind"]), s["start"].cast("string"), s["stop"].cast("string"))), ",")
 
 
-def scan_digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def scan_digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ledger: str | None = None) -> DataFrame:
     """Counts per base kind, a digest of the base spans and all spans."""
-    found = scan(docs, None, id_col, text_col)
+    found = scan(docs, ledger, id_col, text_col)
     base = F.filter("spans", lambda s: s["kind"] < len(BASE))
     counts = [F.expr(f"cast(size(filter(spans, s -> s.kind = {k})) as long)").alias(f"n_{name}") for k, name in enumerate(BASE)]
     return found.select(id_col, *counts, F.sha2(span_text(base).cast("binary"), 256).alias("base_sha256"), span_text(F.col("spans")).alias("spans"))
 
 
-def redact(docs: DataFrame, mark: str = "[SECRET]", text_col: str = "text") -> DataFrame:
-    """The same rows with every span replaced by `mark`; overlapping spans are replaced as one."""
+def redact(docs: DataFrame, mark: str = "[SECRET]", text_col: str = "text", ledger: str | None = None) -> DataFrame:
+    """The same rows with every span replaced by `mark`; overlapping spans are replaced as one.  Spans
+    are those of the ledger, joined back by the text's name."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
 
@@ -128,5 +138,7 @@ def redact(docs: DataFrame, mark: str = "[SECRET]", text_col: str = "text") -> D
         return F.struct(F.greatest(s["stop"], state["at"]).alias("at"), new.alias("out"))
 
     whole = F.aggregate(F.col("_spans"), start, step, lambda s: F.concat(s["out"], F.substring(text, s["at"] + 1, F.lit(2147483647))))
-    with_spans = docs.withColumn("_spans", find_spans(F.col(text_col)))
-    return with_spans.withColumn(text_col, F.when(F.size("_spans") > 0, whole).otherwise(F.col(text_col))).drop("_spans")
+    named = docs.select(blob_name(F.col(text_col)).alias("blob"), text.alias("text"))
+    hits = _hits(named, ledger or ledger_folder(docs.sparkSession)).select(F.col("blob").alias("_blob"), F.col("spans").alias("_spans"))
+    with_spans = docs.withColumn("_blob", blob_name(F.col(text_col))).join(hits, "_blob", "left")
+    return with_spans.withColumn(text_col, F.when(F.col("_spans").isNotNull(), whole).otherwise(F.col(text_col))).select(docs.columns)

@@ -9,6 +9,7 @@ import zlib
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from querydelta.llm import bpe_codec, ngram_join as nj, packing, secret_scan, textscan as ts, token_counts as tc, vocabulary
 
@@ -220,6 +221,30 @@ def test_ledger_scans_each_version_once(spark, tmp_path):
     assert spark.read.parquet(ledger).count() == 3
 
 
+def test_query_and_redaction_share_the_ledger(spark, tmp_path):
+    ledger = str(tmp_path / "ledger")
+    rows = [(1, "a token=abcdefghijklmnop b"), (2, "a token=abcdefghijklmnop b"), (3, "nothing"), (4, None)]
+    held = lambda: spark.read.parquet(ledger).count()
+    spark.conf.set("spark.querydelta.secrets.ledger", ledger)
+    try:
+        assert {r.doc_id: r.n_assign for r in secret_scan.scan_digest(docs(spark, rows)).collect()} == {1: 1, 2: 1, 3: 0, 4: 0}
+        assert held() == 3
+        clean = [(1, "a [SECRET] b"), (2, "a [SECRET] b"), (3, "nothing"), (4, None)]
+        got = secret_scan.redact(docs(spark, rows))
+        assert got.columns == docs(spark, rows).columns and sorted((r.doc_id, r.text) for r in got.collect()) == clean
+        assert held() == 3  # nothing was scanned again
+        more = secret_scan.redact(docs(spark, [*rows, (5, "AKIA" + "A" * 16)])).collect()
+        assert sorted((r.doc_id, r.text) for r in more) == [*clean, (5, "[SECRET]")] and held() == 4
+        # a version that two runs added, and one of other rules, change nothing
+        spark.read.parquet(ledger).write.mode("append").parquet(str(tmp_path / "twice"))
+        spark.read.parquet(str(tmp_path / "twice")).write.mode("append").parquet(ledger)
+        spark.read.parquet(str(tmp_path / "twice")).withColumn("rules", F.lit("other")).withColumn("spans", F.slice("spans", 1, 0)).write.mode("append").parquet(ledger)
+        assert sorted((r.doc_id, r.text) for r in secret_scan.redact(docs(spark, rows)).collect()) == clean
+        assert secret_scan.scan_digest(docs(spark, rows)).count() == 4
+    finally:
+        spark.conf.unset("spark.querydelta.secrets.ledger")
+
+
 def test_redaction_leaves_no_secret(spark):
     rows = secret_rows()
     for r, (i, t) in zip(secret_scan.redact(docs(spark, rows)).orderBy("doc_id").collect(), rows):
