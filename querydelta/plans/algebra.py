@@ -12,6 +12,8 @@ from querydelta.changelog import VersionedTable
 from querydelta.model import JoinShape, RefreshPlan, Term
 
 Tables = dict[str, VersionedTable]
+#: The method of a plan that has no terms and takes both results in full.
+RECOMPUTE = "recompute"
 
 
 def telescope(order: list[str], changed: set[str], delta: str, before: str, after: str, sign: int = 1) -> list[Term]:
@@ -95,17 +97,19 @@ def signed_rows(terms: list[Term], shape: JoinShape, tables: Tables, via: str =
 
 def run(plan: RefreshPlan | list[Term], shape: JoinShape, tables: Tables, via: str = "query", paired: bool = True) -> DataFrame:
     """The delta of a plan: cancelled, and paired by the watch's key."""
+    if isinstance(plan, RefreshPlan) and plan.method == RECOMPUTE:
+        return recompute(shape, tables, via, paired)
     terms = list(plan.terms) if isinstance(plan, RefreshPlan) else plan
     rows = cancel(signed_rows(terms, shape, tables, via))
     return pair_updates(rows, list(shape.key)) if paired else rows
 
 
-def result(shape: JoinShape, tables: Tables, slot: str) -> DataFrame:
+def result(shape: JoinShape, tables: Tables, slot: str, via: str = "version") -> DataFrame:
     """The watch's result on one image of all tables."""
-    return lower(Term(tuple((t, slot) for t in shape.tables)), shape, tables, "version").drop(WEIGHT)
+    return lower(Term(tuple((t, slot) for t in shape.tables)), shape, tables, via).drop(WEIGHT)
 
 
-def recompute(shape: JoinShape, tables: Tables) -> DataFrame:
+def recompute(shape: JoinShape, tables: Tables, via: str = "version", paired: bool = True) -> DataFrame:
     """The baseline: both results in full."""
-    rows = signed(result(shape, tables, "new"), 1).unionByName(signed(result(shape, tables, "old"), -1))
-    return pair_updates(cancel(rows), list(shape.key))
+    rows = cancel(signed(result(shape, tables, "new", via), 1).unionByName(signed(result(shape, tables, "old", via), -1)))
+    return pair_updates(rows, list(shape.key)) if paired else rows

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from querydelta.model import ForeignKey, JoinShape, RefreshPlan
 from querydelta.operators import fk, joins
-from querydelta.plans.algebra import Tables
+from querydelta.plans.algebra import RECOMPUTE, Tables
 
 
 def choose(shape: JoinShape, tables: Tables, fks: list[ForeignKey], kinds: dict[str, set[str]], rows: dict[str, int] | None = None, delta_share: float = 0.0, recompute_over: float = 0.3) -> RefreshPlan:
@@ -15,7 +15,7 @@ def choose(shape: JoinShape, tables: Tables, fks: list[ForeignKey], kinds: dict[
     if not every:
         return RefreshPlan("nothing", (), ("no table changed",))
     if delta_share > recompute_over:
-        return RefreshPlan("recompute", (), (f"the delta is {delta_share:.0%} of a table",))
+        return RefreshPlan(RECOMPUTE, (), (f"the delta is {delta_share:.0%} of a table",))
     child, parents = shape.tables[0], shape.tables[1:]
     order = joins.order_tables(shape, tables, rows)
     if fk.covers(shape, fks):

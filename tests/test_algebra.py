@@ -98,3 +98,14 @@ def test_planner_reasons(spark):
     assert planner.choose(SHAPE, t, [no_cascade], {"b": {"D"}}).terms == ()
     assert planner.choose(SHAPE, t, [], {"a": {"I", "D"}}, {"a": 10, "b": 99}).method == "two-way, old_left"
     assert planner.choose(SHAPE, t, [KEY], {"a": {"I"}}, delta_share=0.9).method == "recompute"
+
+
+@pytest.mark.parametrize("via", ["query", "version"])
+def test_large_deltas_are_recomputed(spark, via):
+    t = store(spark, 2, True)
+    truth = as_set(algebra.recompute(SHAPE, t))
+    plan = planner.choose(SHAPE, t, [KEY], {"a": {"I", "D", "U"}, "b": {"I", "U"}}, delta_share=0.9)
+    assert plan.method == "recompute" and truth
+    assert as_set(algebra.run(plan, SHAPE, t, via)) == truth
+    unpaired = algebra.run(plan, SHAPE, t, via, paired=False)
+    assert as_set(bag.pair_updates(unpaired, list(SHAPE.key))) == truth
