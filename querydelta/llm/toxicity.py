@@ -24,6 +24,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -120,19 +121,65 @@ class Composed:
 
 
 PATTERNS = ("insult", "insult+target", "insult+negation", "insult+report", "threat", "threat+target")
-_LETTER = np.zeros(256, bool)
-_LETTER[[*range(65, 91), *range(97, 123), 39, *range(128, 256)]] = True
 _CLAUSE = re.compile(r"[.;:!?\n|]+")
+#: What a word is; `letter_words` finds the same words in bytes.
 _WORD = re.compile(r"[^\W\d_]+(?:'[^\W\d_]+)?")
 _FIXED = {w: k for k, words in WORDS.items() for w in words.split()}
 
 
+_letters: list[np.ndarray] = []
+
+
+def _letter_table() -> np.ndarray:
+    """Which code points are letters as _WORD has them."""
+    if not _letters:
+        _letters.append(np.fromiter((c.isalnum() and not c.isdecimal() for c in map(chr, range(0x110000))), bool, 0x110000))
+    return _letters[0]
+
+
+def lowered(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The texts in lower case, by Unicode's rules for single characters; bytes that are no UTF-8 become U+FFFD."""
+    n = len(offsets) - 1
+    texts = pa.LargeStringArray.from_buffers(n, pa.py_buffer(np.ascontiguousarray(offsets, np.int64)), pa.py_buffer(np.ascontiguousarray(raw)))
+    try:
+        texts.validate(full=True)
+    except pa.ArrowInvalid:
+        texts = pa.array([raw[a:b].tobytes().decode("utf-8", "replace") for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist())], pa.large_string())
+    return ts.buffers(pc.utf8_lower(texts))
+
+
+def _letter_bytes(raw: np.ndarray) -> np.ndarray:
+    """Which bytes are part of a letter; raw is UTF-8."""
+    table = _letter_table()
+    out = table[:256][raw] & (raw < 128)
+    wide = np.flatnonzero(raw >= 128)
+    if len(wide):
+        lead = raw[wide] >= 0xC0
+        at, first = wide[lead], raw[wide[lead]].astype(np.int64)
+        size = np.where(first >= 0xF0, 4, np.where(first >= 0xE0, 3, 2))
+        point = first & np.array([0, 0, 0x1F, 0x0F, 0x07])[size]
+        for k in range(1, 4):
+            more = size > k
+            point[more] = point[more] << 6 | raw[at[more] + k] & 0x3F
+        out[wide] = table[point][np.cumsum(lead) - 1]
+    return out
+
+
 def letter_words(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Starts and ends of runs of letters (and bytes beyond ASCII)."""
+    """Starts and ends of the words (_WORD) of texts in UTF-8."""
     if not len(raw):
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    word, edge = _LETTER[raw], np.zeros(len(raw) + 1, bool)
+    word, edge = _letter_bytes(raw), np.zeros(len(raw) + 1, bool)
     edge[offsets] = True
+    # an apostrophe between letters joins them unless one before it already joined the first ones
+    mark = np.flatnonzero(raw == 39)
+    mark = mark[(mark > 0) & (mark < len(raw) - 1)]
+    mark = mark[word[mark - 1] & word[mark + 1] & ~edge[mark] & ~edge[mark + 1]]
+    if len(mark):
+        breaks = np.cumsum(~word | edge[:-1])
+        new = np.append(True, np.diff(breaks[mark]) != 1)
+        rank = np.arange(len(mark)) - np.maximum.accumulate(np.where(new, np.arange(len(mark)), 0))
+        word[mark[rank % 2 == 0]] = True
     first, last = word.copy(), word.copy()
     first[1:] &= ~word[:-1] | edge[1:-1]
     last[:-1] &= ~word[1:] | edge[1:-1]
@@ -177,6 +224,7 @@ class ToxicityModel:
     def clause_sums(self, raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         """Per text and pattern the summed weights of its clauses."""
         out = np.zeros((len(offsets) - 1, len(PATTERNS)))
+        raw, offsets = lowered(raw, offsets)
         starts, ends = letter_words(raw, offsets)
         weight = self._word_weights(stem_keys(raw, starts, ends))
         threat = np.isin(ts.hashes(raw, starts, ends, ts.lower_table()), _threat_hashes())
@@ -184,8 +232,8 @@ class ToxicityModel:
         doc = np.searchsorted(offsets, starts[hit], "right") - 1
         for d in np.unique(doc).tolist():
             mine = hit[doc == d]
-            known = {raw[a:b].tobytes().decode("utf-8", "replace").lower(): w for a, b, w in zip(starts[mine].tolist(), ends[mine].tolist(), weight[mine].tolist())}
-            text = raw[offsets[d] : offsets[d + 1]].tobytes().decode("utf-8", "replace").lower()
+            known = {raw[a:b].tobytes().decode(): w for a, b, w in zip(starts[mine].tolist(), ends[mine].tolist(), weight[mine].tolist())}
+            text = raw[offsets[d] : offsets[d + 1]].tobytes().decode()
             for clause in _CLAUSE.split(text):
                 words = _WORD.findall(clause)
                 found = [known[w] for w in words if known.get(w, 0) > 0]
@@ -230,7 +278,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, id_col: str
             toxic = batch.column(1).to_numpy(zero_copy_only=False).astype(bool)
             raw, offsets = ts.buffers(batch.column(0))
             for i, j in ts.windows(offsets, 4 * ts.WINDOW):
-                text, own = raw[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i]
+                text, own = lowered(raw[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
                 starts, ends = letter_words(text, own)
                 doc = np.searchsorted(own, starts, "right") - 1
                 h, d = np.concatenate(stem_keys(text, starts, ends)), np.tile(doc, 1 + len(PREFIXES))

@@ -4,12 +4,14 @@ import base64
 import hashlib
 import os
 import random
+import re
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
-from querydelta.llm import media, quality, toxicity, vector_dedup, warc
+from querydelta.llm import media, quality, textscan as ts, toxicity, vector_dedup, warc
 from querydelta.llm.common import components
 
 SF = "/root/testdata/sf0.01"
@@ -151,6 +153,39 @@ def test_grammar_reads_patterns():
     assert m.read([t, target]) == {"threat", "target"}
 
 
+def plain_sums(model, text):
+    """Pattern sums of a text by reading all its clauses."""
+    out = np.zeros(len(toxicity.PATTERNS))
+    for clause in re.split(r"[.;:!?\n|]+", "".join(c.lower()[0] for c in text)):
+        words = re.findall(r"[^\W\d_]+(?:'[^\W\d_]+)?", clause)
+        weight = {w: model._word_weights(toxicity.stem_keys(np.frombuffer(w.encode(), np.uint8), np.array([0]), np.array([len(w.encode())])))[0] for w in words}
+        marks = model.machine.read([toxicity.INSULT if weight[w] > 0 else toxicity._FIXED.get(w, toxicity.OTHER) for w in words])
+        if "insult" in marks:
+            end = next((m for m in ("report", "negation", "target") if m in marks), None)
+            out[toxicity.PATTERNS.index(f"insult+{end}" if end else "insult")] += sum(weight[w] for w in words)
+        if "threat" in marks and not marks & {"report", "negation"}:
+            out[toxicity.PATTERNS.index("threat+target" if "target" in marks else "threat")] += 1
+    return out
+
+
+def test_words_beside_marks_are_read():
+    stems = ["idiota", "dépravé", "über", "d'un", "scum"]
+    keys = np.array([toxicity.stem_keys(*(np.frombuffer(w.encode(), np.uint8), np.array([0]), np.array([len(w.encode())])))[0][0] for w in stems])
+    order = np.argsort(keys)
+    model = toxicity.ToxicityModel(keys[order], np.array([1.0, 2.0, 3.0, 4.0, 5.0])[order], np.zeros(len(toxicity.PATTERNS) + 1))
+    bare = ["idiota", "tú idiota", "dich töten", "tuer vous", "dépravé", "scum", "über"]
+    marked = ["¡IDIOTA!", "tú «idiota»", "dich TÖTEN", "«tuer» vous", "„DÉPRAVÉ“", "'scum'", "—über…"]
+    both = pa.array(bare), pa.array(marked)
+    a, b = (model.clause_sums(*ts.buffers(x)) for x in both)
+    assert (a == b).all() and (a.sum(axis=1) > 0).all()
+    r = random.Random(5)
+    bits = [*stems, "IDIOTA", "DÉPRAVÉ", "ÜBER", "töten", "TÖTEN", "kill", "you", "nicht", "said", "x", "'", "’", "a'scum'b'über", "¡", "¿", "«", "»", "“", "—", "\xa0", "…", " ", " ", ". ", "7", "_", "²", "漢", "😀", "İ"]
+    texts = ["".join(r.choice(bits) for _ in range(r.randint(0, 12))) for _ in range(2000)]
+    got = model.clause_sums(*ts.buffers(pa.array([*texts, None, ""])))
+    for text, row in zip([*texts, "", ""], got):
+        assert np.allclose(row, plain_sums(model, text)), text
+
+
 @needs_data
 def test_classifiers_on_labelled_rows(spark):
     sf = "/root/testdata/sf0.1"
