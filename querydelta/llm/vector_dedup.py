@@ -89,14 +89,14 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.9, cells: int | Non
     # equal vectors: the smallest id stands for them (copies are merged before the shuffle)
     groups = settled(rows.where("size > 0").groupBy("k1", "k2", "size").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies"), F.min("vec").alias("vec")))
     # several rows may have one id; a number names each distinct vector
-    label_parts, link_parts = [], []
-    for (size,) in groups.select("size").distinct().limit(1000).collect():
+    none = vectors.sparkSession.createDataFrame
+    label_parts, link_parts = [none([], "a long, b long")], [none([], "rep long, n long")]
+    # a length that only one distinct vector has needs no comparison
+    for (size,) in groups.groupBy("size").count().where("count > 1").select("size").toLocalIterator():
         counts, forest = _compared(groups.where(F.col("size") == size), int(size), threshold, reach, cells, sample, block)
         link_parts.append(counts)
         label_parts.append(forest)
     own = rows.select("vec_id", "k1", "k2", "size")
-    if not link_parts:
-        return own.select(F.col("vec_id").alias(id_col), F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
     counts, forest = link_parts[0], label_parts[0]
     for c, f in zip(link_parts[1:], label_parts[1:]):
         counts, forest = counts.union(c), forest.union(f)

@@ -58,6 +58,14 @@ def test_vectors_equal_brute_force(spark):
     assert vector_dedup.near_duplicates(spark.createDataFrame([], "vec_id long, embedding array<double>")).count() == 0
 
 
+def test_vectors_of_many_lengths(spark):
+    rows = [(n, [1.0] * n) for n in range(1, 1200)] + [(5000 + n, [1.0] * (n - 1) + [1.01]) for n in (300, 1100)] + [(6000, [2.0] * 700)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = {x.vec_id: (x.n_links, x.component_id) for x in vector_dedup.near_duplicates(df).collect()}
+    linked = {300: (1, 300), 5300: (1, 300), 1100: (1, 1100), 6100: (1, 1100), 700: (1, 700), 6000: (1, 700)}
+    assert got == {i: linked.get(i, (0, i)) for i, _ in rows}
+
+
 def archive_truth(rows):
     by = {}
     for i, _, h in rows:
