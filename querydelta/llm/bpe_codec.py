@@ -2,10 +2,11 @@
 
 Tasks split the texts of a block of documents into words and send each distinct word of the block
 to the partition of its hash.  There every distinct word of the corpus is encoded once and its ids
-go back to the blocks that asked.  A block then joins ids to words by position and decodes them
-through the table of id to piece, which has as many rows as the vocabulary file.
+go back to the blocks that asked.  A block then joins ids to words by position and decodes its
+distinct words by a join of their positioned ids with the table of id to piece, which has as many
+rows as the vocabulary file.
 
-What is shuffled are the blocks' distinct words, twice, and the texts of the blocks, compressed;
+Words are told apart by their bytes, not by a hash alone.  What is shuffled are the blocks' distinct words, twice, and the texts of the blocks, compressed;
 no task holds more than one block or one part of the word table.
 
 Cases: a null or empty text has no ids; special strings in a text are encoded as the library does;
@@ -51,15 +52,44 @@ def piece_bytes(path: str) -> list[bytes]:
     return [bytes(byte[c] for c in t) if all(c in byte for c in t) else t.encode() for t in (named.get(i, "") for i in range(max(named) + 1))]
 
 
-_pieces: dict[str, list[bytes]] = {}
+_pieces: dict[str, pa.Table] = {}
 
 
-def _piece_table(path: str) -> list[bytes]:
+def piece_table(path: str) -> pa.Table:
+    """(token, piece) of a vocabulary file."""
     if path not in _pieces:
-        _pieces[path] = piece_bytes(path)
+        pieces = piece_bytes(path)
+        _pieces[path] = pa.table({"token": pa.array(range(len(pieces)), pa.int32()), "piece": pa.array(pieces, pa.binary())})
     return _pieces[path]
 
 
+def decoded_words(ids: np.ndarray, lengths: np.ndarray, pieces: pa.Table) -> list[bytes]:
+    """The bytes of words given by their ids, one word after the other: positioned ids joined with
+    the pieces and put back in order."""
+    at = pa.table({"at": pa.array(np.arange(len(ids))), "token": pa.array(ids, pa.int32())})
+    rows = at.join(pieces, "token", join_type="left outer").sort_by("at")
+    raw, offsets = ts.buffers(rows["piece"])
+    data, ends = raw.tobytes(), offsets[np.cumsum(lengths, dtype=np.int64)].tolist()
+    return [data[i:j] for i, j in zip([0, *ends[:-1]], ends)] if ends else []
+
+
+class BlockWords(ts.PartStore):
+    """The distinct words of one block, in the order in which they first stand."""
+
+    def __init__(self, encoder, raw: np.ndarray, offsets: np.ndarray):
+        super().__init__(16)
+        found: list[tuple[np.ndarray, ...]] = [(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64))]
+        for i, j in ts.windows(offsets):
+            text = raw[offsets[i] : offsets[j]]
+            starts, ends, h = encoder.split(text, offsets[i : j + 1] - offsets[i])
+            if len(h):
+                self.rows(encoder.folded(text), starts, ends, h, lambda one: found.append((starts[one] + offsets[i], ends[one] + offsets[i], h[one])))
+        self.starts, self.ends, self.h = (np.concatenate(x) for x in zip(*found))
+
+    def full(self) -> bool:
+        return False
+
+
 def _blocks(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[tuple[int, pa.Array, np.ndarray, np.ndarray]]:
     """(block id, document ids, bytes, offsets)."""
     n = TaskContext.get().partitionId() << 32
@@ -94,37 +124,21 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str
     id_field = docs.schema[0]
     results = [("n_tokens", T.LongType()), *((("ids_sha256", T.StringType()), ("decoded_sha256", T.StringType())) if digests else (("ids", T.ArrayType(T.IntegerType())), ("decoded", T.StringType())))]
     schema = T.StructType([id_field, *(T.StructField(n, t) for n, t in results)])
-    id_kind = np.uint16 if len(_piece_table(path)) <= 1 << 16 else np.uint32
+    id_kind = np.uint16 if piece_table(path).num_rows <= 1 << 16 else np.uint32
     id_type = pa.string() if isinstance(id_field.dataType, T.StringType) else pa.int64()
 
     def distinct(encoder, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """The block's distinct words by part and hash: hashes, starts, sizes, bounds of the parts."""
-        seen, keys, spans = ts.HashIndex(17), [], []
-        for i, j in ts.windows(offsets):
-            starts, ends, h = encoder.split(raw[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
-            h, first = np.unique(h, return_index=True)
-            new = seen.find(h) < 0
-            h, first = h[new], first[new]
-            while seen.room < len(h):
-                grown = ts.HashIndex(seen.bits + 1)
-                if keys:
-                    old = np.concatenate(keys)
-                    grown.add(old, np.zeros(len(old), np.int32))
-                seen = grown
-            seen.add(h, np.zeros(len(h), np.int32))
-            keys.append(h)
-            spans.append(np.stack([starts[first], ends[first]]) + offsets[i])
-        if not keys:
-            return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(parts + 1, np.int64)
-        h, (starts, ends) = np.concatenate(keys), np.concatenate(spans, axis=1)
-        part = (ts.mix(h) % np.uint64(parts)).astype(np.int64)
-        order = np.lexsort((h, part))
-        return h[order], starts[order], (ends - starts)[order], np.searchsorted(part[order], np.arange(parts + 1))
+        """The block's distinct words by part and hash: hashes, starts, ends, bounds of the parts."""
+        found = BlockWords(encoder, raw, offsets)
+        part = (ts.mix(found.h) % np.uint64(parts)).astype(np.int64)
+        order = np.lexsort((found.starts, found.h, part))
+        return found.h[order], found.starts[order], found.ends[order], np.searchsorted(part[order], np.arange(parts + 1))
 
     def words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder, squeeze = part_encoder(path, False), _squeezer()
         for block_id, _, raw, offsets in _blocks(batches, block):
-            h, starts, sizes, bounds = distinct(encoder, raw, offsets)
+            h, starts, ends, bounds = distinct(encoder, raw, offsets)
+            sizes = ends - starts
             flat, _ = ts.ragged(starts, sizes, np.arange(len(h)))
             chars, run = raw[flat], np.append(0, np.cumsum(sizes))
             full = np.flatnonzero(np.diff(bounds))
@@ -142,7 +156,7 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str
                 sizes, chars = _unpack(open_.decompress(body.as_py()))
                 sizes, chars = np.frombuffer(sizes, np.uint32).astype(np.int64), np.frombuffer(chars, np.uint8)
                 ends = np.cumsum(sizes)
-                h = ts.hashes(chars, ends - sizes, ends, encoder.table)
+                h = ts.hashes(encoder.folded(chars), ends - sizes, ends)
                 index = encoder.lookup(chars, ends - sizes, ends, h)
                 flat, n = ts.ragged(encoder.at, encoder.length, index)
                 out.append(squeeze.compress(_pack([h.sum(keepdims=True), n.astype(np.uint32), encoder.ids[flat].astype(id_kind)])))
@@ -159,7 +173,7 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str
 
     def assembled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Rows sorted by block and part: a block's answers in the order of its words, then its texts."""
-        encoder, table, open_ = part_encoder(path, False), _piece_table(path), _opener()
+        encoder, table, open_ = part_encoder(path, False), piece_table(path), _opener()
         at: int | None = None
         answers: dict[int, tuple[np.ndarray, ...]] = {}
         for batch in batches:
@@ -174,34 +188,40 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str
                 doc_ids = pa.ipc.open_stream(ids_).read_all().column(0).combine_chunks()
                 offsets, raw = np.frombuffer(offsets, np.int64), np.frombuffer(raw, np.uint8)
                 encoder.forget()
-                h, _, _, bounds = distinct(encoder, raw, offsets)
+                h, starts, ends, bounds = distinct(encoder, raw, offsets)
                 # an answer whose words aren't this block's (a rerun that read other rows) isn't used
                 good = [p for p, (check, n, _) in answers.items() if bounds[p + 1] - bounds[p] == len(n) and h[bounds[p] : bounds[p + 1]].sum() == check[0]]
                 if good:
-                    h = np.concatenate([h[bounds[p] : bounds[p + 1]] for p in good])
-                    n = np.concatenate([answers[p][1] for p in good])
-                    encoder.ids = np.concatenate([answers[p][2] for p in good]).astype(np.int32)
-                    encoder.length, encoder.at = n.astype(np.int32), np.cumsum(n, dtype=np.int64) - n
-                    if encoder.known.room < len(h):
-                        encoder.known = ts.HashIndex(int(2 * len(h)).bit_length() + 1)
-                    encoder.known.add(h, np.arange(len(h), dtype=np.int32))
+                    here = np.concatenate([np.arange(bounds[p], bounds[p + 1]) for p in good])
+                    n = np.concatenate([answers[p][1] for p in good]).astype(np.int64)
+                    ids, place = np.concatenate([answers[p][2] for p in good]).astype(np.int32), np.cumsum(n) - n
+
+                    def told(one: np.ndarray, n=n, ids=ids, place=place) -> None:
+                        flat, sizes = ts.ragged(place, n, one)
+                        encoder.keep(sizes.astype(np.int32), ids[flat])
+
+                    if len(here):
+                        encoder.rows(encoder.folded(raw), starts[here], ends[here], h[here], told)
                 yield from joined(encoder, table, doc_ids, offsets, raw)
 
-    def joined(encoder, table: list[bytes], doc_ids: pa.Array, offsets: np.ndarray, raw: np.ndarray) -> Iterator[pa.RecordBatch]:
-        decimal = [b",%d" % i for i in range(len(table))]
+    def joined(encoder, table: pa.Table, doc_ids: pa.Array, offsets: np.ndarray, raw: np.ndarray) -> Iterator[pa.RecordBatch]:
+        decimal = [b",%d" % i for i in range(table.num_rows)]
         number: list[bytes] = []
         decoded: list[bytes] = []
         for i, j in ts.windows(offsets):
             own, text = offsets[i : j + 1] - offsets[i], raw[offsets[i] : offsets[j]]
             starts, ends, h = encoder.split(text, own)
-            before = encoder.known
-            index = encoder.lookup(text, starts, ends, h) if len(h) else np.zeros(0, np.int64)
-            if encoder.known is not before:
+            before = encoder.generation
+            index = encoder.lookup(text, starts, ends, h)
+            if encoder.generation != before:
                 number, decoded = [], []
-            for k in range(len(number), len(encoder.at)):
-                word = encoder.ids[encoder.at[k] : encoder.at[k] + encoder.length[k]].tolist()
-                number.append(b"".join([decimal[t] for t in word]))
-                decoded.append(b"".join([table[t] for t in word]))
+            if len(number) < len(encoder):
+                new = slice(len(number), None)
+                ids = encoder.ids[encoder.at[len(number)] :]
+                decoded += decoded_words(ids, encoder.length[new], table)
+                digits = [decimal[t] for t in ids.tolist()]
+                stops = np.cumsum(encoder.length[new], dtype=np.int64).tolist()
+                number += [b"".join(digits[a:b]) for a, b in zip([0, *stops[:-1]], stops)]
             run = np.append(0, np.cumsum(encoder.length[index], dtype=np.int64))
             first = np.searchsorted(starts, own)
             rows = index.tolist()
@@ -242,8 +262,7 @@ def _opener():
 def decode_ids(rows: DataFrame, ids_col: str = "ids", id_col: str = "doc_id", tokenizer: str | None = None) -> DataFrame:
     """(id, decoded bytes) by a join of positioned ids with the id-to-piece table; the table's size
     is that of the vocabulary file, so it is broadcast."""
-    table = piece_bytes(tokenizer or default_tokenizer())
-    pieces = rows.sparkSession.createDataFrame(list(enumerate(map(bytearray, table))), "token int, piece binary")
+    pieces = rows.sparkSession.createDataFrame(piece_table(tokenizer or default_tokenizer()))
     at = rows.select(id_col, F.posexplode_outer(ids_col).alias("at", "token"))
     one = at.join(F.broadcast(pieces), "token", "left").groupBy(id_col).agg(F.sort_array(F.collect_list(F.struct("at", "piece"))).alias("p"))
     return one.select(id_col, _concat(F.col("p")).alias("decoded"))

@@ -70,7 +70,7 @@ class Bands:
 def ngram_sets(raw: np.ndarray, offsets: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
     """(sorted distinct n-gram hashes of each text, one text after the other; offsets)."""
     starts, ends = ts.plain_words(raw, offsets)
-    words = ts.hashes(raw, starts, ends, ts.lower_table())
+    words = ts.hashes(ts.lower_ascii(raw), starts, ends)
     first = np.searchsorted(starts, offsets)
     count = np.diff(first)
     size = np.where(count >= n, count - n + 1, np.minimum(count, 1))

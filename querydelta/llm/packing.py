@@ -48,7 +48,7 @@ def document_ids(column: pa.Array, path: str, end: int) -> Iterator[tuple[np.nda
         own = offsets[i : j + 1] - offsets[i]
         text = raw[offsets[i] : offsets[j]]
         starts, ends, h = encoder.split(text, own)
-        index = encoder.lookup(text, starts, ends, h) if len(h) else np.zeros(0, np.int64)
+        index = encoder.lookup(text, starts, ends, h)
         flat, n = ts.ragged(encoder.at, encoder.length, index)
         run = np.append(0, np.cumsum(n))
         stops = run[np.searchsorted(starts, own)]

@@ -48,7 +48,7 @@ def measures(raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     owner = np.repeat(np.arange(n) * 9, np.diff(offsets))
     shares = np.bincount(owner + _CLASS[raw], minlength=9 * n).reshape(n, 9) / size
     starts, ends = ts.plain_words(raw, offsets)
-    h = ts.hashes(raw, starts, ends, ts.lower_table())
+    h = ts.hashes(ts.lower_ascii(raw), starts, ends)
     first = np.searchsorted(starts, offsets)
     words = np.diff(first)
     run = np.append(0, np.cumsum(ends - starts))

@@ -5,27 +5,34 @@ boundaries and word hashes are computed with numpy over that buffer, without a
 Python object per word.  Memory is bounded by WINDOW bytes of text (one longer
 text makes a window of its own).
 
-A hash is a polynomial over random byte values modulo 2**64 with a final mix;
-equal words always have equal hashes, different words differ but for a chance
-of about 2**-60 per pair.
+A hash takes eight bytes at a time into a keyed 64-bit state through `mix`; words of over LONG
+bytes are hashed by XXH3 with a seed.  Equal words have equal hashes.  Words of up to eight bytes and
+equal length never share one; others do by chance only, about 2**-64 per pair.  Where a hash names
+stored results, `PartStore` compares length and bytes as well, so that a shared hash can't mix up two
+words.
 """
 
 from __future__ import annotations
 
 import ctypes
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 
 #: Bytes of text handled at once.
 WINDOW = 1 << 19
 _ODD = np.uint64(0x9E3779B97F4A7C15)
-_ODD_INVERSE = np.uint64(pow(int(_ODD), -1, 1 << 64))
-_BYTES = np.random.Generator(np.random.PCG64(20240229)).integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+#: Words of more bytes are hashed one by one.
+LONG = 64
+_KEYS = np.random.Generator(np.random.PCG64(20240229)).integers(1, 1 << 63, LONG // 8 + 1, dtype=np.uint64)
+#: Which bytes of a little-endian group of eight the first n are.
+_MASK = np.array([(1 << 8 * n) - 1 for n in range(9)], np.uint64)
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, 9, 10, 11, 12, 13]] = True
-_powers: dict[str, np.ndarray] = {}
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -35,25 +42,9 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(31))
 
 
-def _power(base: np.uint64, n: int) -> np.ndarray:
-    key = str(base)
-    if key not in _powers or len(_powers[key]) < n:
-        size = max(n, WINDOW + 1)
-        out = np.empty(size, np.uint64)
-        out[0] = 1
-        out[1:] = base
-        np.multiply.accumulate(out, out=out)
-        if size > 4 * WINDOW:
-            return out
-        _powers[key] = out
-    return _powers[key][:n]
-
-
-def lower_table() -> np.ndarray:
-    """Byte values for hashing in which A-Z count as a-z."""
-    out = _BYTES.copy()
-    out[65:91] = _BYTES[97:123]
-    return out
+def lower_ascii(raw: np.ndarray) -> np.ndarray:
+    """The bytes with A-Z as a-z."""
+    return _LOWER[raw]
 
 
 def buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -95,15 +86,28 @@ def trim() -> None:
 _libc: list = []
 
 
-def hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, table: np.ndarray = _BYTES) -> np.ndarray:
+def _eights(raw: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place on as one integer; zeros follow the end."""
+    padded = np.zeros(len(raw) + 8, np.uint8)
+    padded[: len(raw)] = raw
+    return np.ndarray((len(raw) + 1,), "<u8", padded, 0, (1,))
+
+
+def hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """A 64-bit hash of each raw[starts[i]:ends[i]]; never 0."""
     if not len(starts):
         return np.zeros(0, np.uint64)
-    n = len(raw)
-    total = np.zeros(n + 1, np.uint64)
-    np.cumsum(table[raw] * _power(_ODD, n), out=total[1:])
-    h = (total[ends] - total[starts]) * _power(_ODD_INVERSE, n)[starts]
-    h = mix(h + (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+    size, eights = ends - starts, _eights(raw)
+    h = mix((eights[starts] & _MASK[np.minimum(size, 8)]) + _KEYS[0])
+    h = mix(h + size.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+    left = np.flatnonzero((size > 8) & (size <= LONG))
+    for k in range(8, LONG, 8):
+        if not len(left):
+            break
+        h[left] = mix(h[left] * _ODD + (eights[starts[left] + k] & _MASK[np.minimum(size[left] - k, 8)]) + _KEYS[k // 8])
+        left = left[size[left] > k + 8]
+    for i in np.flatnonzero(size > LONG).tolist():
+        h[i] = xxhash.xxh3_64_intdigest(raw[starts[i] : ends[i]].tobytes(), int(_KEYS[-1]))
     h[h == 0] = 1
     return h
 
@@ -205,6 +209,100 @@ class HashIndex:
             slot, h, values = (slot[~mine] + 1) & mask, h[~mine], values[~mine]
 
 
+class PartStore:
+    """Numbers distinct byte strings, looked up in bulk by hash and then compared by length and
+    bytes.  A string whose hash another one holds moves on to a further hash."""
+
+    def __init__(self, bits: int = 18):
+        self.bits, self.generation = bits, 0
+        self.forget()
+
+    def forget(self) -> None:
+        """Empties the store; `generation` tells that row numbers start anew."""
+        self.known, self._taken = HashIndex(self.bits), np.zeros(0, np.uint64)
+        self._size, self._first, self._last = np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0, np.uint64)
+        self._at, self._body = np.zeros(0, np.int64), np.zeros(0, np.uint8)
+        self.generation += 1
+
+    def full(self) -> bool:
+        """Whether what is stored should go before more comes."""
+        return len(self) > 1 << 19 or len(self._body) > 1 << 26
+
+    def learn(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> None:
+        """Called with new strings in the order of their rows."""
+
+    def __len__(self) -> int:
+        return len(self._size)
+
+    @staticmethod
+    def _ends(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Length, first and last eight bytes; with up to 16 bytes they are the whole string."""
+        size, eights = ends - starts, _eights(raw)
+        mask = _MASK[np.minimum(size, 8)]
+        return size, eights[starts] & mask, eights[np.maximum(ends - 8, starts)] & mask
+
+    def _same(self, rows: np.ndarray, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, parts: tuple[np.ndarray, ...]) -> np.ndarray:
+        size, first, last = parts
+        same = (self._size[rows] == size) & (self._first[rows] == first) & (self._last[rows] == last)
+        long = np.flatnonzero(same & (size > 16))
+        if len(long):
+            here, n = ragged(starts, size, long)
+            there, _ = ragged(self._at, self._size, rows[long])
+            off = np.add.reduceat(raw[here] != self._body[there], np.cumsum(n) - n)
+            same[long[off > 0]] = False
+        return same
+
+    def find(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(row of each string or -1, the hash that it has or would have)."""
+        rows = self.known.find(h)
+        parts = self._ends(raw, starts, ends)
+        todo = np.flatnonzero(rows >= 0)
+        taken = h
+        while len(todo):
+            same = self._same(rows[todo], raw, starts[todo], ends[todo], tuple(x[todo] for x in parts))
+            if same.all():
+                break
+            if taken is h:
+                taken = h.copy()
+            todo = todo[~same]
+            taken[todo] = mix(taken[todo] + _ODD) | np.uint64(1)
+            rows[todo] = self.known.find(taken[todo])
+            todo = todo[rows[todo] >= 0]
+        return rows, taken
+
+    def add(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, h: np.ndarray) -> None:
+        """New strings with distinct free hashes, as `find` gave them."""
+        size, first, last = self._ends(raw, starts, ends)
+        self._taken = np.append(self._taken, h)
+        if self.known.room < len(h):
+            self.known = HashIndex(int(2 * len(self._taken) + 2).bit_length() + 1)
+            self.known.add(self._taken[: len(self)], np.arange(len(self), dtype=np.int32))
+        self.known.add(h, np.arange(len(self), len(self) + len(h), dtype=np.int32))
+        kept = np.where(size > 16, size, 0)
+        flat, _ = ragged(starts, kept, np.arange(len(h)))
+        self._at = np.append(self._at, len(self._body) + np.cumsum(kept) - kept)
+        self._body = np.append(self._body, raw[flat])
+        self._size, self._first, self._last = np.append(self._size, size), np.append(self._first, first), np.append(self._last, last)
+
+    def rows(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, h: np.ndarray, learn: Callable[[np.ndarray], None] | None = None) -> np.ndarray:
+        """The row of each string; new ones are added first, after emptying a full store, and learned:
+        by `learn`, which gets their places, or the store's own way."""
+        got, taken = self.find(raw, starts, ends, h)
+        if (got < 0).any() and self.full():
+            self.forget()
+            got, taken = np.full(len(h), -1), h
+        while (new := np.flatnonzero(got < 0)).size:
+            _, one = np.unique(taken[new], return_index=True)
+            one = new[one]
+            self.add(raw, starts[one], ends[one], taken[one])
+            if learn:
+                learn(one)
+            else:
+                self.learn(raw, starts[one], ends[one])
+            got, taken = self.find(raw, starts, ends, h)
+        return got
+
+
 def ragged(offsets: np.ndarray, lengths: np.ndarray, index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Positions in a flat store of the rows `index`, one after the other, and their lengths."""
     n = lengths[index]

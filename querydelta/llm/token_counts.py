@@ -9,6 +9,9 @@ already stored for shorter prefixes.  Pairs are judged by the library itself, on
 Texts are cut where the vocabulary holds no piece that spans the two characters; no merge crosses
 such a place, so counts add up over the parts, and equal parts share one stored profile.
 
+A part in which the pairs leave no token for a known character is counted by the library, prefix by
+prefix.
+
 Cases: a null or empty text has no tokens and no prefixes; a text of any length is read whole;
 repeated rows give repeated results; extra columns are not read.
 """
@@ -38,7 +41,7 @@ def default_model() -> str:
     return _tokenizer_assets.path("piece_bpe_32k.model")
 
 
-class PrefixCounter:
+class PrefixCounter(ts.PartStore):
     """Prefix counts of text parts for one model, with a bounded store of parts seen."""
 
     def __init__(self, path: str):
@@ -50,8 +53,9 @@ class PrefixCounter:
         self.longest = max(map(len, self.text.values()))
         by_text = list(self.text.items())
         codes, ends = self._codes([x for _, x in by_text])
-        self.tokens = ts.HashIndex(17)
-        self.tokens.add(self._hash(codes, ends - np.array([len(x) for _, x in by_text]), ends), np.array([i for i, _ in by_text], np.int32))
+        sizes = np.array([len(x) for _, x in by_text])
+        self.tokens, self.token_ids = ts.PartStore(17), np.zeros(len(by_text), np.int32)
+        self.token_ids[self._token_rows(codes, ends - sizes, ends, self.tokens.rows)] = [i for i, _ in by_text]
         self.pairs = ts.HashIndex(21)
         # a cut between two ASCII characters that no piece holds side by side; a space stands for U+2581
         self.cut = np.zeros((256, 256), bool)
@@ -65,27 +69,32 @@ class PrefixCounter:
                     self.cut[ord(p), ord(q)] = False
                 elif q == " ":
                     self.cut[128:, 32] = False
-        self.forget()
+        super().__init__()
 
     def forget(self) -> None:
-        self.known = ts.HashIndex(20)
+        super().forget()
         self.at = np.zeros(0, np.int64)
         self.length = np.zeros(0, np.int64)
         self.count = np.zeros(0, np.int64)
         self.profile = np.zeros(0, np.int32)
 
+    def full(self) -> bool:
+        return super().full() or len(self.profile) > 1 << 24
+
     @staticmethod
     def _codes(parts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         codes = np.frombuffer("".join(parts).encode("utf-32-le", "surrogatepass"), np.uint32)
         return codes, np.cumsum([len(x) for x in parts])
 
     @staticmethod
-    def _hash(codes: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-        total = np.zeros(len(codes) + 1, np.uint64)
-        np.cumsum(ts.mix(codes.astype(np.uint64) + np.uint64(1)) * ts._power(ts._ODD, len(codes)), out=total[1:])
-        h = ts.mix((total[ends] - total[starts]) * ts._power(ts._ODD_INVERSE, len(codes) + 1)[starts])
-        h[h == 0] = 1
-        return h
+    def _token_rows(codes: np.ndarray, starts: np.ndarray, ends: np.ndarray, how):
+        raw = np.frombuffer(codes.tobytes(), np.uint8)
+        return how(raw, 4 * starts, 4 * ends, ts.hashes(raw, 4 * starts, 4 * ends))
+
+    def _choice(self, codes: np.ndarray, stops: np.ndarray, k: int) -> np.ndarray:
+        """The token of exactly the `k` characters before each stop, -1 where there is none."""
+        rows, _ = self._token_rows(codes, stops - k, stops, self.tokens.find)
+        return np.where(rows >= 0, self.token_ids[rows], -1)
 
     def _apart(self, before: np.ndarray, token: np.ndarray) -> np.ndarray:
         """Whether each token stays a token after the one before."""
@@ -116,10 +125,11 @@ class PrefixCounter:
         for k in range(1, self.longest + 1):
             fits = where[place >= k - 1]
             if len(fits):
-                choices[k, fits] = self.tokens.find(self._hash(codes, fits + 1 - k, fits + 1))
+                choices[k, fits] = self._choice(codes, fits + 1, k)
         last = np.zeros(n + 1, np.int32)
         count = np.zeros(n + 1, np.int32)
         raw = choices[1] < 0
+        lost = np.zeros(n, bool)
         width = 1 + (codes > 0x7F).astype(np.int32) + (codes > 0x7FF) + (codes > 0xFFFF)
         order = np.argsort(place, kind="stable")
         bounds = np.searchsorted(place[order], np.arange(int(sizes.max(initial=0)) + 1))
@@ -144,36 +154,30 @@ class PrefixCounter:
                 if not len(todo):
                     break
             if len(todo):
-                if not raw[todo].all():
-                    raise ValueError("a known character has no token in its place")
+                lost[todo] = ~raw[todo]
                 last[todo] = _RAW
                 count[todo] = (0 if begins else count[todo - 1]) + width[todo]
+        # where no known token may stand the pairs don't tell: the library counts such a part's prefixes
+        for p in np.unique(np.searchsorted(ends, np.flatnonzero(lost), "right")).tolist():
+            count[starts[p] : ends[p]] = self._plain_profile(parts[p])
         return count[:n], ends
 
+    def _plain_profile(self, part: str) -> list[int]:
+        alone = len(self.model.encode(_APART))
+        return [len(x) - alone for x in self.model.encode([_APART + part[: i + 1] for i in range(len(part))], num_threads=1)]
+
+    def learn(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> None:
+        data = raw.tobytes()
+        counts, stops = self.profiles([data[i:j].decode("utf-8", "replace") for i, j in zip(starts.tolist(), ends.tolist())])
+        sizes = np.diff(stops, prepend=0)
+        self.at = np.append(self.at, len(self.profile) + stops - sizes)
+        self.length = np.append(self.length, sizes)
+        self.count = np.append(self.count, counts[stops - 1])
+        self.profile = np.append(self.profile, counts)
+
     def lookup(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
         """The row of each part in the store; parts not seen yet are profiled first."""
-        h = ts.hashes(raw, starts, ends)
-        got = self.known.find(h)
-        if (got < 0).any():
-            new, first = np.unique(h[got < 0], return_index=True)
-            if self.known.room < len(new) or len(self.profile) > 1 << 24:
-                self.forget()
-                new, first = np.unique(h, return_index=True)
-                where = first
-            else:
-                where = np.flatnonzero(got < 0)[first]
-            if self.known.room < len(new):
-                self.known = ts.HashIndex(int(len(new) * 2).bit_length() + 1)
-            data = raw.tobytes()
-            counts, stops = self.profiles([data[i:j].decode("utf-8", "replace") for i, j in zip(starts[where].tolist(), ends[where].tolist())])
-            self.known.add(new, np.arange(len(self.at), len(self.at) + len(new), dtype=np.int32))
-            sizes = np.diff(stops, prepend=0)
-            self.at = np.append(self.at, len(self.profile) + stops - sizes)
-            self.length = np.append(self.length, sizes)
-            self.count = np.append(self.count, counts[stops - 1])
-            self.profile = np.append(self.profile, counts)
-            got = self.known.find(h)
-        return got
+        return self.rows(raw, starts, ends, ts.hashes(raw, starts, ends)) if len(starts) else np.zeros(0, np.int64)
 
     def scan(self, column: pa.Array, limit: int, full: bool) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, list]]:
         """For each window of texts: bytes, tokens, characters of the longest prefix within `limit`

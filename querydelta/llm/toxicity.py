@@ -188,10 +188,10 @@ def letter_words(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
 
 def stem_keys(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> list[np.ndarray]:
     """For each word its key as a whole and its keys as prefixes; 0 where it is too short."""
-    table = ts.lower_table()
-    out = [ts.hashes(raw, starts, ends, table)]
+    raw = ts.lower_ascii(raw)
+    out = [ts.hashes(raw, starts, ends)]
     for k in PREFIXES:
-        h = ts.mix(ts.hashes(raw, starts, np.minimum(starts + k, ends), table) + np.uint64(k))
+        h = ts.mix(ts.hashes(raw, starts, np.minimum(starts + k, ends)) + np.uint64(k))
         h[ends - starts < k] = 0
         out.append(h)
     return out
@@ -227,7 +227,7 @@ class ToxicityModel:
         raw, offsets = lowered(raw, offsets)
         starts, ends = letter_words(raw, offsets)
         weight = self._word_weights(stem_keys(raw, starts, ends))
-        threat = np.isin(ts.hashes(raw, starts, ends, ts.lower_table()), _threat_hashes())
+        threat = np.isin(ts.hashes(ts.lower_ascii(raw), starts, ends), _threat_hashes())
         hit = np.flatnonzero((weight > 0) | threat)
         doc = np.searchsorted(offsets, starts[hit], "right") - 1
         for d in np.unique(doc).tolist():
@@ -258,7 +258,7 @@ _threats: list[np.ndarray] = []
 def _threat_hashes() -> np.ndarray:
     if not _threats:
         raw, offsets = ts.buffers(pa.array(WORDS[THREAT].split()))
-        _threats.append(ts.hashes(raw, offsets[:-1], offsets[1:], ts.lower_table()))
+        _threats.append(ts.hashes(raw, offsets[:-1], offsets[1:]))
     return _threats[0]
 
 
