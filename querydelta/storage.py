@@ -8,6 +8,9 @@ from pyspark.sql import SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, or where that is unset a folder of this machine (tests)."""
+    """spark.checkpoint.dir; where that is unset a temporary folder if driver and executors are one
+    process, else an error."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
     return (named or tempfile.mkdtemp(prefix="querydelta-")).rstrip("/")
