@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+from collections.abc import Iterable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,15 +17,37 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share; a temporary one only where the session names none."""
+    """The folder that all executors share: spark.checkpoint.dir.  Where the session names none, a
+    temporary one if driver and executors are one process, else an error."""
     set_already = spark.sparkContext.getCheckpointDir()
     if set_already:
         return set_already
     named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
     spark.sparkContext.setCheckpointDir(named or tempfile.mkdtemp(prefix="querydelta-"))
     return spark.sparkContext.getCheckpointDir()
 
 
+def free_name(name: str, taken: Iterable[str]) -> str:
+    """A column name that none of `taken` is, in either case."""
+    used = {t.lower() for t in taken}
+    while name.lower() in used:
+        name = f"_{name}"
+    return name
+
+
+def room_for(df: DataFrame, names: Iterable[str]) -> DataFrame:
+    """The same rows; columns that bear one of the names get `_given` added to theirs."""
+    out, wanted = [], {n.lower() for n in names}
+    for c in df.columns:
+        name = c
+        while name.lower() in wanted or (name != c and name.lower() in {x.lower() for x in [*out, *df.columns]}):
+            name = f"{name}_given"
+        out.append(name)
+    return df.toDF(*out) if out != df.columns else df
+
+
 def settled(df: DataFrame) -> DataFrame:
     """The rows written to the shared folder, so that what follows starts from there."""
     shared_dir(df.sparkSession)

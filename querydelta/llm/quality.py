@@ -4,14 +4,17 @@ A document's own evidence is a logistic score of surface measures (shares of kin
 repetition, lengths), fitted on a bounded sample of labelled rows.  Grouped aggregates of these
 scores over all documents give each host and each path below it a posterior rate of good documents:
 a host's rate is shrunk toward the global rate, a path's toward its host's, the strength of both
-priors being estimated from the spread of the groups' rates (method of moments).  Sparse sites thus
-stay near their prior.  The verdict combines both on the log-odds scale:
+priors being estimated by moments from the spread of scores inside and between groups.  Sparse sites
+thus stay near their prior.  Scores are computed once for the groups and once for the verdict: that
+costs less than a copy of all texts in the shared storage.  The verdict combines both on the log-odds
+scale:
 
     logit(document) + site_weight * (logit(path posterior) - logit(global rate))
 
 Cases: a null or empty text has all measures 0 and is scored like any other; a null host or path
 part is a group of its own; ties at the threshold are kept; equal rows get equal scores; extra
-columns are kept as they are; an empty table gives no rows.
+columns are kept as they are, but one that bears the name of a result gets `_given` added to its own;
+an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -28,12 +31,14 @@ from querydelta.shipping import ship
 
 from . import logistic
 from . import textscan as ts
-from .common import settled
+from .common import free_name, room_for, settled
 
 #: Labelled rows used for fitting, at most; chosen by a hash of their id.
 SAMPLE = 20_000
 #: Groups of up to so many rows are broadcast when joined back; more are joined by a shuffle.
 BROADCAST_ROWS = 200_000
+#: Bounds of a prior's strength, in documents.
+LEAST_STRENGTH, MOST_STRENGTH = 2.0, 1000.0
 MEASURES = ("letters", "upper", "digits", "space", "lines", "marks", "stops", "bars", "word_length", "same_as_before", "distinct", "log_words", "vowel_free")
 _CLASS = np.zeros(256, np.int64)  # 0 other
 for _k, _bytes in enumerate((range(97, 123), range(65, 91), range(48, 58), (32,), (10, 13), b"#$%&*@^~<>{}[]\\/+=_!?", b".,;:'\"-()", b"|"), start=1):
@@ -63,6 +68,10 @@ def measures(raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     return np.stack(out, axis=1)
 
 
+#: Columns that `classify` adds.
+RESULTS = ("doc_score", "site_rate", "quality_score", "keep")
+
+
 class QualityModel:
     """Logistic regression on measures cut into bins at the sample's quantiles."""
 
@@ -124,21 +133,25 @@ def document_scores(docs: DataFrame, model: QualityModel, text_col: str = "text"
 
 
 def _prior_strength(groups: DataFrame, rate: float) -> float:
-    """Strength m of a Beta(m * rate, m * (1 - rate)) prior, from the spread of the groups' rates."""
-    g = groups.agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("n")).alias("n2"), F.count("*").alias("k"), F.sum(F.col("n") * F.pow(F.col("s") / F.col("n") - F.lit(rate), 2)).alias("ss")).first()
+    """Strength m of a Beta(m * rate, m * (1 - rate)) prior of the groups' rates.  groups: rows n, sum s
+    and sum of squares q of scores; their variance between groups is what the groups' means spread
+    beyond the variance inside them."""
+    n, s, q = F.col("n"), F.col("s"), F.col("q")
+    g = groups.agg(F.sum(n).alias("n"), F.sum(n * n).alias("n2"), F.count("*").alias("k"), F.sum(n * F.pow(s / n - F.lit(rate), 2)).alias("spread"), F.sum(F.greatest(q - s * s / n, F.lit(0.0))).alias("inside")).first()
     if not g.n or g.k < 2:
-        return 1000.0
-    within = rate * (1 - rate)
-    between = max(1e-9, (g.ss - (g.k - 1) * within * 0.5) / max(1e-9, g.n - g.n2 / g.n))
-    return float(min(1000.0, max(2.0, within / between - 1)))
+        return MOST_STRENGTH
+    within = g.inside / max(1, g.n - g.k)
+    between = max(1e-9, (g.spread - (g.k - 1) * within) / max(1e-9, g.n - g.n2 / g.n))
+    return float(min(MOST_STRENGTH, max(LEAST_STRENGTH, rate * (1 - rate) / between - 1)))
 
 
 def site_posteriors(scored: DataFrame, host: Column, path: Column, score: str = "doc_score") -> tuple[DataFrame, float]:
     """((_host, _path, posterior), global rate) from grouped aggregates."""
-    groups = settled(scored.groupBy(host.alias("_host"), path.alias("_path")).agg(F.count("*").alias("n"), F.sum(score).alias("s")))
+    sums = [F.count("*").alias("n"), F.sum(score).alias("s"), F.sum(F.col(score) * F.col(score)).alias("q")]
+    groups = settled(scored.select(host.alias("_host"), path.alias("_path"), F.col(score)).groupBy("_host", "_path").agg(*sums))
     total = groups.agg(F.sum("n").alias("n"), F.sum("s").alias("s")).first()
     rate = min(1 - 1e-6, max(1e-6, (total.s or 0.0) / total.n)) if total.n else 0.5
-    hosts = groups.groupBy("_host").agg(F.sum("n").alias("n"), F.sum("s").alias("s"))
+    hosts = groups.groupBy("_host").agg(F.sum("n").alias("n"), F.sum("s").alias("s"), F.sum("q").alias("q"))
     m = _prior_strength(hosts, rate)
     hosts = hosts.select("_host", ((F.col("s") + m * rate) / (F.col("n") + m)).alias("host_rate"))
     k = _prior_strength(groups, rate)
@@ -149,16 +162,16 @@ def site_posteriors(scored: DataFrame, host: Column, path: Column, score: str =
 def classify(docs: DataFrame, labels: DataFrame, host_col: str = "source", path_col: str = "lang", threshold: float = 0.5, site_weight: float = 1.0, model: QualityModel | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The given rows with doc_score, site_rate, quality_score (0 to 1) and keep."""
     model = model or train(docs, labels, id_col=id_col, text_col=text_col)
-    clash = {"doc_score", "site_rate", "quality_score", "keep"} & set(docs.columns)
-    docs = docs.drop(*clash)
+    docs = room_for(docs, RESULTS)
     scored = document_scores(docs, model, text_col)
-    narrow = document_scores(docs.select(host_col, path_col, text_col), model, text_col)
-    sites, rate = site_posteriors(narrow, F.col(host_col), F.col(path_col))
-    sites = sites.withColumnRenamed("posterior", "site_rate")
+    narrow = document_scores(docs.select(F.col(host_col).alias("h"), F.col(path_col).alias("p"), F.col(text_col).alias("t")), model, "t")
+    sites, rate = site_posteriors(narrow, F.col("h"), F.col("p"))
+    host, path = free_name("_host", scored.columns), free_name("_path", scored.columns)
+    sites = sites.select(F.col("_host").alias(host), F.col("_path").alias(path), F.col("posterior").alias("site_rate"))
     if sites.count() <= BROADCAST_ROWS:
         sites = F.broadcast(sites)
     logit = lambda c: F.log(c / (1 - c))
-    joined = scored.join(sites, F.col(host_col).eqNullSafe(F.col("_host")) & F.col(path_col).eqNullSafe(F.col("_path")), "left").drop("_host", "_path")
+    joined = scored.join(sites, F.col(host_col).eqNullSafe(F.col(host)) & F.col(path_col).eqNullSafe(F.col(path)), "left").drop(host, path)
     p = F.least(F.greatest(F.col("doc_score"), F.lit(1e-9)), F.lit(1 - 1e-9))
     z = logit(p) + site_weight * (logit(F.col("site_rate")) - F.lit(float(np.log(rate / (1 - rate)))))
     joined = joined.withColumn("quality_score", 1 / (1 + F.exp(-z)))

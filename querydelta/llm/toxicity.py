@@ -13,7 +13,8 @@ are used only of rows outside the held-out fold (crc32 of the id as text, modulo
 those at most SAMPLE rows, chosen by a hash of the id.  Language, source and id are never inputs.
 
 Cases: a null or empty text has no clause and gets the base score; long texts are read whole; equal
-texts get equal scores; extra columns are kept; an empty table gives no rows; without labels of both
+texts get equal scores; extra columns are kept, one that bears the score's name with `_given` added to
+its own; an empty table gives no rows; without labels of both
 kinds every text gets the smoothed rate.
 """
 
@@ -32,6 +33,7 @@ from querydelta.shipping import ship
 
 from . import logistic
 from . import textscan as ts
+from .common import room_for
 from .quality import with_column
 
 #: Labelled rows used, at most, and stems kept, at most.
@@ -329,4 +331,4 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, id_col: str
 
 def score(docs: DataFrame, model: ToxicityModel, text_col: str = "text", name: str = "toxicity") -> DataFrame:
     """The given rows with their score."""
-    return with_column(docs.drop(name), text_col, name, model.score)
+    return with_column(room_for(docs, [name]), text_col, name, model.score)

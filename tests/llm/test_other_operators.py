@@ -205,15 +205,72 @@ def test_classifiers_on_labelled_rows(spark):
     assert kept.keep[kept.quality == 1].mean() > 0.98 and kept.keep[kept.quality == 0].mean() < 0.05
 
 
+ODD = "doc_id long, text string, source string, lang string, keep double, _host string, _path int, Toxicity string"
+
+
 def test_classifiers_stand_odd_rows(spark):
-    docs = spark.createDataFrame([(1, None, None, None, 0.5), (2, "", "s", "l", 0.5), (3, "a " * 50_000, "s", None, 0.5)], "doc_id long, text string, source string, lang string, keep double")
-    labels = spark.createDataFrame([(1, 1, 0), (2, 0, 1)], "doc_id long, quality int, toxic int")
-    assert quality.classify(docs, labels).count() == 3
-    assert toxicity.score(docs, toxicity.train(docs, labels)).count() == 3
+    rows = [(1, None, None, None, 0.5, "h", 1, "t"), (2, "", "s", "l", 0.25, None, None, None), (3, "a " * 50_000, "s", None, 0.5, "h", 2, "u"), (3, "a " * 50_000, "s", None, 0.5, "h", 2, "u"), (None, "b", "s", "l", None, "g", 3, "v")]
+    docs = spark.createDataFrame(rows, ODD)
+    labels = spark.createDataFrame([(1, 1, 0), (2, 0, 1), (None, 1, 1)], "doc_id long, quality int, toxic int")
+    got = quality.classify(docs, labels)
+    assert got.columns == ["doc_id", "text", "source", "lang", "keep_given", "_host", "_path", "Toxicity", *quality.RESULTS]
+    given = got.select("doc_id", "text", "source", "lang", "keep_given", "_host", "_path", "Toxicity").collect()
+    assert Counter(map(tuple, given)) == Counter(rows)
+    twice = got.where("doc_id = 3").select("quality_score").collect()
+    assert len(twice) == 2 and twice[0] == twice[1]
+    got = toxicity.score(docs, toxicity.train(docs, labels))
+    assert got.columns == [*docs.columns[:-1], "Toxicity_given", "toxicity"]
+    assert Counter(tuple(r)[:-1] for r in got.collect()) == Counter(rows)
     none = docs.limit(0)
     assert quality.classify(none, labels.limit(0)).count() == 0 and toxicity.score(none, toxicity.train(none, labels.limit(0))).count() == 0
 
 
+def plain_posteriors(rows):
+    """Host, path -> posterior by the definition, over (host, path, score) rows."""
+    by, hosts = {}, {}
+    for h, p, x in rows:
+        by.setdefault((h, p), []).append(x)
+        hosts.setdefault(h, []).append(x)
+    rate = sum(x for *_, x in rows) / len(rows)
+
+    def strength(groups):
+        n = len(rows)
+        if len(groups) < 2:
+            return 1000.0
+        inside = sum(sum((x - sum(g) / len(g)) ** 2 for x in g) for g in groups) / max(1, n - len(groups))
+        spread = sum(len(g) * (sum(g) / len(g) - rate) ** 2 for g in groups)
+        between = max(1e-9, (spread - (len(groups) - 1) * inside) / max(1e-9, n - sum(len(g) ** 2 for g in groups) / n))
+        return min(1000.0, max(2.0, rate * (1 - rate) / between - 1))
+
+    m, k = strength(list(hosts.values())), strength(list(by.values()))
+    top = {h: (sum(g) + m * rate) / (len(g) + m) for h, g in hosts.items()}
+    return {(h, p): (sum(g) + k * top[h]) / (len(g) + k) for (h, p), g in by.items()}, rate
+
+
+def test_site_posteriors_equal_plain_ones(spark):
+    r = random.Random(8)
+    rows = [(h, p, min(1.0, max(0.0, r.gauss(0.8 - 0.1 * (i % 5), 0.2)))) for i, h in enumerate(["a", "b", None, "c", "d"]) for p in ["x", None, "y"] for _ in range(r.choice([1, 3, 40]))]
+    for some in (rows, rows[:1], [("a", "x", 0.5)] * 4):
+        got, rate = quality.site_posteriors(spark.createDataFrame(some, "h string, p string, doc_score double"), quality.F.col("h"), quality.F.col("p"))
+        want, mean = plain_posteriors(some)
+        got = {(q["_host"], q["_path"]): q.posterior for q in got.collect()}
+        assert abs(rate - mean) < 1e-9 and got.keys() == want.keys()
+        assert all(abs(got[k] - want[k]) < 1e-9 for k in want)
+
+
+@needs_data
+def test_quality_verdict_equals_plain_formula(spark):
+    docs, labels = spark.read.parquet("/root/testdata/sf0.001/documents.parquet"), spark.read.parquet("/root/testdata/sf0.001/labels.parquet")
+    model = quality.train(docs, labels)
+    rows = quality.classify(docs, labels, model=model).collect()
+    score = model.score(quality.measures(*ts.buffers(pa.array([q.text for q in rows]))))
+    sites, rate = plain_posteriors([(q.source, q.lang, x) for q, x in zip(rows, score.tolist())])
+    for q, x in zip(rows, np.clip(score, 1e-9, 1 - 1e-9)):
+        site = sites[q.source, q.lang]
+        z = np.log(x / (1 - x)) + np.log(site / (1 - site)) - np.log(rate / (1 - rate))
+        assert abs(q.quality_score - 1 / (1 + np.exp(-z))) < 1e-6 and q.keep == (q.quality_score >= 0.5)
+
+
 @needs_data
 def test_pipeline_equals_its_stages(spark):
     pipeline = pytest.importorskip("corpus_pipeline")
