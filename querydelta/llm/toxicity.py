@@ -14,8 +14,7 @@ those at most SAMPLE rows, chosen by a hash of the id.  Language, source and id
 
 Cases: a null or empty text has no clause and gets the base score; long texts are read whole; equal
 texts get equal scores; extra columns are kept, one that bears the score's name with `_given` added to
-its own; an empty table gives no rows; without labels of both
-kinds every text gets the smoothed rate.
+its own; an empty table gives no rows; without labels of both kinds every text gets the smoothed rate.
 """
 
 from __future__ import annotations
@@ -36,8 +35,8 @@ from . import textscan as ts
 from .common import room_for
 from .quality import with_column
 
-#: Labelled rows used, at most, and stems kept, at most.
-SAMPLE, STEMS = 30_000, 5_000
+#: Labelled rows used, at most.  All stems found in them are kept that weigh enough.
+SAMPLE = 30_000
 #: Least weights of a stem that are tried; the second part of the sample decides.
 FLOORS = (1.5, 2.0, 2.5, 3.0, 3.5, 4.0, 4.5)
 PREFIXES = (4, 5, 6)
@@ -302,8 +301,8 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, id_col: str
     found = first.mapInArrow(count_stems, "h long, n long, t long").groupBy("h").agg(F.sum("n").alias("n"), F.sum("t").alias("t"))
     # the rate among clean rows counts as at least two rows', so that chance finds weigh little
     ratio = F.log((F.col("t") / (size.t + 1.0)) / ((F.col("n") - F.col("t") + 2.0) / (clean + 1.0)))
-    kept = found.where(F.col("t") >= 3).withColumn("w", ratio).where(F.col("w") > FLOORS[0]).orderBy(F.desc("w"), "h").limit(STEMS)
-    stems = kept.collect()  # at most STEMS rows
+    kept = found.where(F.col("t") >= 3).withColumn("w", ratio).where(F.col("w") > FLOORS[0])
+    stems = kept.select("h", "w").collect()  # words of at most `sample` rows
     keys = np.array([r.h for r in stems], np.int64).view(np.uint64)
     order = np.argsort(keys)
     model = ToxicityModel(keys[order], np.array([r.w for r in stems])[order], np.zeros(len(PATTERNS) + 1))
