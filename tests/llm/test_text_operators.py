@@ -138,8 +138,10 @@ def shingles(t):
 
 
 def brute_components(rows):
+    """id -> (size of the set, smallest id reachable, number of links)."""
     sets = {i: shingles(t) for i, t in rows}
     up = {i: i for i in sets}
+    links = dict.fromkeys(sets, 0)
 
     def root(x):
         while up[x] != x:
@@ -152,7 +154,13 @@ def brute_components(rows):
             if a < b and sets[a] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
                 x, y = root(a), root(b)
                 up[max(x, y)] = min(x, y)
-    return {i: (len(sets[i]), root(i)) for i in ids}
+                links[a] += 1
+                links[b] += 1
+    return {i: (len(sets[i]), root(i), links[i]) for i in ids}
+
+
+def joined(df, **options):
+    return {r.doc_id: (r.n_shingles, r.component_id, r.n_links) for r in nj.ngram_join(df, **options).collect()}
 
 
 def copies(n, seed=5):
@@ -169,8 +177,33 @@ def copies(n, seed=5):
 
 def test_ngram_join_equals_brute_force(spark):
     rows = [*copies(500), (9000, None), (9001, ""), (9002, " \n "), (9003, "A b C d e"), (9004, "a B c d E")]
-    got = {r.doc_id: (r.n_shingles, r.component_id) for r in nj.ngram_join(docs(spark, rows)).collect()}
-    assert got == brute_components(rows)
+    assert joined(docs(spark, rows)) == brute_components(rows)
+
+
+@pytest.mark.parametrize("sizes", [(4096, 1024), (60, 40)])
+def test_links_of_crowded_groups_are_counted(spark, monkeypatch, sizes):
+    """A group of unequal near copies: components and the number of links are whole, in blocks too."""
+    monkeypatch.setattr(nj, "BLOCK_SETS", sizes[0])
+    monkeypatch.setattr(nj, "SPREAD", sizes[1])
+    r = random.Random(6)
+    base = ["".join(r.choice(string.ascii_lowercase) for _ in range(6)) for _ in range(200)]
+    rows = []
+    for i in range(220):
+        words = list(base)
+        for _ in range(r.randint(0, 6)):
+            words[r.randrange(200)] = f"w{r.randrange(10**6)}"
+        rows.append((i + 1, " ".join(words)))
+    rows += [(1000 + i, rows[i % 7][1]) for i in range(30)] + [(5000 + i, t) for i, t in copies(60)]
+    want = brute_components(rows)
+    assert len({c for _, c, _ in want.values()}) > 3 and 0 < want[1][2] < 249
+    assert joined(docs(spark, rows)) == want
+
+
+def test_ngram_join_of_repeated_and_missing_ids(spark):
+    t = [" ".join(f"{c}{i}" for i in range(30)) for c in "abc"]
+    df = spark.createDataFrame([(5, t[0], "x"), (5, t[1], "x"), (5, t[1], "x"), (None, t[1], "x"), (None, t[2], "y"), (None, t[2] + " z", "y"), (None, None, "y"), (4, t[0], "y"), (3, "", "z")], DOCS)
+    got = sorted((r.doc_id or 0, r.n_shingles, r.component_id or 0, r.n_links) for r in nj.ngram_join(df).collect())
+    assert got == sorted([(5, 26, 4, 1), (5, 26, 5, 2), (5, 26, 5, 2), (0, 26, 5, 2), (0, 26, 0, 1), (0, 27, 0, 1), (0, 0, 0, 0), (4, 26, 4, 1), (3, 0, 3, 0)])
 
 
 def test_ngram_join_empty(spark):
@@ -326,4 +359,4 @@ def test_long_words_built_alike_stay_apart(spark):
         assert r.ids_crc32 == zlib.crc32(np.array(ids[r.start : r.start + r.length], "<u4").tobytes())
     model = tc.PrefixCounter(tc.default_model()).model
     assert {r.doc_id: r.n_tokens for r in tc.token_counts(df).collect()} == {i: len(model.encode(t)) for i, t in alike()}
-    assert {r.doc_id: (r.n_shingles, r.component_id) for r in nj.ngram_join(df).collect()} == brute_components(alike())
+    assert joined(df) == brute_components(alike())
