@@ -21,7 +21,6 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -29,10 +28,11 @@ from pyspark.sql import types as T
 from querydelta.shipping import ship
 
 from . import textscan as ts
+from .common import parts_for
 from .vocabulary import part_encoder
 
-#: Bytes of text in a block.
-BLOCK = 12 << 20
+#: Bytes of text in a block; bytes of files for a part of the word table, and its most parts.
+BLOCK, PART, MOST_PARTS = 12 << 20, 16 << 20, 4096
 
 
 def default_tokenizer() -> str:
@@ -91,13 +91,15 @@ class BlockWords(ts.PartStore):
 
 
 def _blocks(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[tuple[int, pa.Array, np.ndarray, np.ndarray]]:
-    """(block id, document ids, bytes, offsets)."""
-    n = TaskContext.get().partitionId() << 32
+    """(block id, document ids, bytes, offsets).  Batches name their partition of the documents; that
+    of the task won't do, as a union counts partitions anew."""
+    done = 0
     for batch in batches:
+        n = (batch.column(2)[0].as_py() << 32) + done if batch.num_rows else 0
         raw, offsets = ts.buffers(batch.column(1))
         for i, j in ts.windows(offsets, size):
             yield n, batch.column(0).slice(i, j - i), raw[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i]
-            n += 1
+            n, done = n + 1, done + 1
 
 
 def _pack(rows: list) -> bytes:
@@ -119,8 +121,8 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str
     in ids_sha256 and decoded_sha256 instead."""
     ship(docs.sparkSession)
     path = tokenizer or default_tokenizer()
-    docs = docs.select(id_col, text_col)
-    parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    docs = docs.select(id_col, text_col, F.spark_partition_id().alias("partition"))
+    parts = parts_for(docs, PART, MOST_PARTS)
     id_field = docs.schema[0]
     results = [("n_tokens", T.LongType()), *((("ids_sha256", T.StringType()), ("decoded_sha256", T.StringType())) if digests else (("ids", T.ArrayType(T.IntegerType())), ("decoded", T.StringType())))]
     schema = T.StructType([id_field, *(T.StructField(n, t) for n, t in results)])
@@ -202,6 +204,7 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str
 
                     if len(here):
                         encoder.rows(encoder.folded(raw), starts[here], ends[here], h[here], told)
+                note_unanswered(len(h) - sum(len(answers[p][1]) for p in good))
                 yield from joined(encoder, table, doc_ids, offsets, raw)
 
     def joined(encoder, table: pa.Table, doc_ids: pa.Array, offsets: np.ndarray, raw: np.ndarray) -> Iterator[pa.RecordBatch]:
@@ -247,6 +250,10 @@ def encode_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str
     return rows.mapInArrow(assembled, schema)
 
 
+def note_unanswered(words: int) -> None:
+    """Called per block with the number of words that the word table gave no answer for."""
+
+
 def _squeezer():
     import zstandard
 

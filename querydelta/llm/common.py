@@ -48,6 +48,14 @@ def room_for(df: DataFrame, names: Iterable[str]) -> DataFrame:
     return df.toDF(*out) if out != df.columns else df
 
 
+def parts_for(df: DataFrame, bytes_each: int, most: int) -> int:
+    """Into how many parts to deal the rows: one for so many bytes of the files behind them, as the
+    optimizer knows them, but at least the session's shuffle partitions and at most `most`."""
+    least = max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return max(least, min(most, size // bytes_each) if size < 1 << 60 else least)
+
+
 def settled(df: DataFrame) -> DataFrame:
     """The rows written to the shared folder, so that what follows starts from there."""
     shared_dir(df.sparkSession)

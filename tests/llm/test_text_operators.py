@@ -1,9 +1,11 @@
 """Operators on texts against the libraries and against brute force."""
 
 import hashlib
+import os
 import random
 import re
 import string
+import uuid
 import zlib
 
 import numpy as np
@@ -90,6 +92,20 @@ def test_codec_round_trip(spark):
     assert bpe_codec.encode_documents(docs(spark, [])).count() == 0
 
 
+def test_codec_uses_the_answers_of_the_word_table(spark, tmp_path, monkeypatch):
+    """Blocks encode no word themselves: all answers come back to the blocks that asked."""
+    rows = [(i, t) for i, t in enumerate(texts(400))]
+    path = str(tmp_path / "d")
+    docs(spark, rows).repartition(5).write.parquet(path)
+    asked = str(tmp_path / "asked")
+    os.makedirs(asked)
+    real = bpe_codec.note_unanswered
+    monkeypatch.setattr(bpe_codec, "note_unanswered", lambda n: open(f"{asked}/{uuid.uuid4().hex}", "w").write(str(n)))
+    assert bpe_codec.encode_documents(spark.read.parquet(path), block=4000).count() == 400
+    counts = [int(open(f"{asked}/{f}").read()) for f in os.listdir(asked)]
+    assert counts and not any(counts) and real(3) is None
+
+
 def test_packing_keeps_every_id_once(spark):
     from tokenizers import Tokenizer
 
