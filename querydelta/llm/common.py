@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 from collections.abc import Iterable
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -99,3 +100,24 @@ def _hop(near: DataFrame) -> DataFrame:
     """(id, up, moved): pointers to where their target points."""
     to = near.select(F.col("id").alias("up"), F.col("up").alias("up2"))
     return near.join(to, "up").select("id", F.col("up2").alias("up"), (F.col("up2") != F.col("up")).alias("moved"))
+
+
+class Forest:
+    """A spanning forest of links that come in parts."""
+
+    def __init__(self, ids: np.ndarray):
+        self.ids, self.up, self.edges = np.unique(ids), np.arange(len(np.unique(ids))), [np.zeros((0, 2), np.int64)]
+
+    def add(self, a: np.ndarray, b: np.ndarray) -> None:
+        p, q = np.searchsorted(self.ids, a), np.searchsorted(self.ids, b)
+        while True:
+            while (self.up != self.up[self.up]).any():
+                self.up = self.up[self.up]
+            r, s = np.minimum(self.up[p], self.up[q]), np.maximum(self.up[p], self.up[q])
+            rest = np.flatnonzero(r != s)
+            if not len(rest):
+                return
+            # each larger root hangs itself under one smaller one
+            child, at = np.unique(s[rest], return_index=True)
+            self.up[child] = r[rest[at]]
+            self.edges.append(np.stack([a[rest[at]], b[rest[at]]], axis=1))

@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from querydelta.shipping import ship
 
-from .common import components, settled
+from .common import Forest, components, settled
 
 RATE, FRAME, HOP = 11025, 4096, 1365
 #: Frames transformed at once.
@@ -224,27 +224,6 @@ def block_links(x: Side, y: Side, same: bool, run: int, least_overlap: int, most
             yield np.minimum(*ends), np.maximum(*ends), votes[u], offset[u], error[ok]
 
 
-class Forest:
-    """A spanning forest of links that come in parts."""
-
-    def __init__(self, ids: np.ndarray):
-        self.ids, self.up, self.edges = np.unique(ids), np.arange(len(np.unique(ids))), [np.zeros((0, 2), np.int64)]
-
-    def add(self, a: np.ndarray, b: np.ndarray) -> None:
-        p, q = np.searchsorted(self.ids, a), np.searchsorted(self.ids, b)
-        while True:
-            while (self.up != self.up[self.up]).any():
-                self.up = self.up[self.up]
-            r, s = np.minimum(self.up[p], self.up[q]), np.maximum(self.up[p], self.up[q])
-            rest = np.flatnonzero(r != s)
-            if not len(rest):
-                return
-            # each larger root hangs itself under one smaller one
-            child, at = np.unique(s[rest], return_index=True)
-            self.up[child] = r[rest[at]]
-            self.edges.append(np.stack([a[rest[at]], b[rest[at]]], axis=1))
-
-
 def _best(found: list[np.ndarray]) -> list[np.ndarray]:
     """Of links as columns the one of each rep with most votes, then the smallest hub."""
     hub, rep, votes, *_ = found

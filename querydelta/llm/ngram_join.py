@@ -44,7 +44,7 @@ SMALL_BUCKET = 8
 #: Members of a larger bucket that are compared with all others first; pairs of a hub in one task, about.
 HUBS, SPREAD = 2, 1024
 #: Sets and n-grams in a block of a component, about; n-grams of a tile that are multiplied at once.
-BLOCK_SETS, BLOCK_ITEMS, COLUMNS = 4096, 4_000_000, 2048
+BLOCK_SETS, BLOCK_ITEMS, COLUMNS = 1024, 2_000_000, 2048
 #: N-grams whose index entries make a part, about; most parts.
 PART_ITEMS, MOST_PARTS = 1_000_000, 100_000
 #: Cells of the sketch of frequent n-grams, and of a set's histogram.

@@ -20,11 +20,12 @@ from __future__ import annotations
 
 import hashlib
 import uuid
+from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import settled, shared_dir
+from .common import free_name, settled, shared_dir
 
 #: Setting of the session that names the ledger's folder.
 LEDGER = "spark.querydelta.secrets.ledger"
@@ -41,9 +42,25 @@ RULE_VERSION = hashlib.sha256(repr(RULES).encode()).hexdigest()[:16]
 _NEEDS = {"access": "AKIA", "pem": "PRIVATE KEY-----"}
 #: Runs shorter than the least length never match; asking for them spares most of the work.
 _LONG = {"hex": r"([0-9a-f]{16,})", "access": r"(AKIA[A-Z0-9]{14,})"}
+#: Items of an array that are gathered at once.
+CHUNK = 512
 _SPANS = "array<struct<start:int,kind:int,stop:int>>"
 
 
+def running(items: Column, zero: Column, step: Callable[[Column, Column], Column], emit: Callable[[Column, Column], Column], kind: str) -> Column:
+    """emit(state before it, item) of each item, the state going on by step(state, item).  Results of
+    type `kind` are gathered by chunks, so that long arrays aren't copied once per item."""
+    chunks = F.transform(F.sequence(F.lit(0), F.floor((F.size(items) - 1) / CHUNK).cast("int")), lambda c: F.slice(items, c * CHUNK + 1, F.lit(CHUNK)))
+    states = F.aggregate(chunks, F.array(zero), lambda all_, c: F.concat(all_, F.array(F.aggregate(c, F.element_at(all_, -1), step))))
+    none = F.array().cast(f"array<{kind}>")
+
+    def one(state: Column, x: Column) -> Column:
+        return F.struct(step(state["s"], x).alias("s"), F.concat(state["out"], F.array(emit(state["s"], x))).alias("out"))
+
+    walked = F.zip_with(chunks, F.slice(states, F.lit(1), F.size(chunks)), lambda c, s: F.aggregate(c, F.struct(s.alias("s"), none.alias("out")), one, lambda r: r["out"]))
+    return F.when(F.size(items) > 0, F.flatten(walked)).otherwise(none)
+
+
 def _spans(text: Column, kind: int) -> Column:
     """Spans of one kind in order."""
     name, pattern, group, least = RULES[kind]
@@ -51,15 +68,14 @@ def _spans(text: Column, kind: int) -> Column:
     found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     value = F.regexp_extract_all(text, F.lit(pattern), F.lit(group)) if group > 1 else found
     gaps = F.split(text, pattern, -1)
-    start = F.struct(F.lit(0).alias("at"), F.array().cast(_SPANS).alias("out"))
+    sizes = F.transform(F.arrays_zip(F.slice(gaps, F.lit(1), F.size(found)).alias("gap"), found.alias("found"), value.alias("value")), lambda x: F.struct(F.length(x["gap"]).alias("gap"), F.length(x["found"]).alias("found"), (F.length(x["value"]) >= least).alias("long")))
 
-    def step(state: Column, x: Column) -> Column:
-        begin = state["at"] + F.length(x["gap"])
-        stop = begin + F.length(x["found"])
-        one = F.struct(begin.cast("int").alias("start"), F.lit(kind).alias("kind"), stop.cast("int").alias("stop"))
-        return F.struct(stop.cast("int").alias("at"), F.when(F.length(x["value"]) >= least, F.concat(state["out"], F.array(one))).otherwise(state["out"]).alias("out"))
+    def span(at: Column, x: Column) -> Column:
+        begin = at + x["gap"]
+        return F.struct(begin.alias("start"), F.lit(kind).alias("kind"), (begin + x["found"]).alias("stop"), x["long"].alias("long"))
 
-    walked = F.aggregate(F.arrays_zip(F.slice(gaps, F.lit(1), F.size(found)).alias("gap"), found.alias("found"), value.alias("value")), start, step, lambda s: s["out"])
+    walked = running(sizes, F.lit(0), lambda at, x: at + x["gap"] + x["found"], span, "struct<start:int,kind:int,stop:int,long:boolean>")
+    walked = F.transform(F.filter(walked, lambda x: x["long"]), lambda x: F.struct(x["start"].alias("start"), x["kind"].alias("kind"), x["stop"].alias("stop")))
     test = text.contains(_NEEDS[name]) if name in _NEEDS else text.rlike(r"[0-9a-f]{16}" if name == "hex" else r"[:=]")
     return F.when(test, walked).otherwise(F.array().cast(_SPANS))
 
@@ -130,15 +146,15 @@ def redact(docs: DataFrame, mark: str = "[SECRET]", text_col: str = "text", ledg
     """The same rows with every span replaced by `mark`; overlapping spans are replaced as one.  Spans
     are those of the ledger, joined back by the text's name."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+    blob, spans = free_name("_blob", docs.columns), free_name("_spans", docs.columns)
 
-    def step(state: Column, s: Column) -> Column:
-        gap = F.substring(text, state["at"] + 1, F.greatest(s["start"] - state["at"], F.lit(0)))
-        new = F.when(s["start"] >= state["at"], F.concat(state["out"], gap, F.lit(mark))).otherwise(state["out"])
-        return F.struct(F.greatest(s["stop"], state["at"]).alias("at"), new.alias("out"))
+    def piece(at: Column, s: Column) -> Column:
+        return F.when(s["start"] >= at, F.concat(F.substring(text, at + 1, s["start"] - at), F.lit(mark))).otherwise("")
 
-    whole = F.aggregate(F.col("_spans"), start, step, lambda s: F.concat(s["out"], F.substring(text, s["at"] + 1, F.lit(2147483647))))
+    pieces = running(F.col(spans), F.lit(0), lambda at, s: F.greatest(s["stop"], at), piece, "string")
+    tail = F.substring(text, F.array_max(F.transform(spans, lambda s: s["stop"])) + 1, F.lit(2147483647))
+    whole = F.concat(F.array_join(pieces, ""), tail)
     named = docs.select(blob_name(F.col(text_col)).alias("blob"), text.alias("text"))
-    hits = _hits(named, ledger or ledger_folder(docs.sparkSession)).select(F.col("blob").alias("_blob"), F.col("spans").alias("_spans"))
-    with_spans = docs.withColumn("_blob", blob_name(F.col(text_col))).join(hits, "_blob", "left")
-    return with_spans.withColumn(text_col, F.when(F.col("_spans").isNotNull(), whole).otherwise(F.col(text_col))).select(docs.columns)
+    hits = _hits(named, ledger or ledger_folder(docs.sparkSession)).select(F.col("blob").alias(blob), F.col("spans").alias(spans))
+    with_spans = docs.withColumn(blob, blob_name(F.col(text_col))).join(hits, blob, "left")
+    return with_spans.withColumn(text_col, F.when(F.col(spans).isNotNull(), whole).otherwise(F.col(text_col))).select(docs.columns)

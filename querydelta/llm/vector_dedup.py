@@ -21,34 +21,38 @@ from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from querydelta.shipping import ship
 
-from .common import components, settled
+from .common import Forest, components, settled
 
-#: Vectors that centroids are fitted on, at most; rows of a block; most cells.
-SAMPLE, BLOCK, MOST_CELLS = 20_000, 2048, 256
+#: Vectors that centroids are fitted on, at most, and at least so many for each; rows of a block.
+SAMPLE, PER_CELL, BLOCK = 20_000, 20, 2048
 _NARROW = "vec_id long, k1 long, k2 long, size int, vec binary"
 
 
 def unit_rows(column: pa.Array) -> list[np.ndarray | None]:
     """Each vector scaled to length 1, None where it can't be compared."""
-    out: list[np.ndarray | None] = []
-    for v in column:
-        v = v.values
-        if v is None or len(v) == 0 or v.null_count:
-            out.append(None)
-            continue
-        x = v.to_numpy(zero_copy_only=False).astype(np.float64)
-        top = np.abs(x).max()
-        if not np.isfinite(top) or top == 0:
-            out.append(None)
-            continue
-        x = x / top
-        out.append(x / np.sqrt(x @ x))
+    out: list[np.ndarray | None] = [None] * len(column)
+    size = pc.fill_null(pc.list_value_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    flat = column.flatten()
+    values = flat.to_numpy(zero_copy_only=False).astype(np.float64)
+    if flat.null_count:
+        values = np.where(flat.is_null().to_numpy(zero_copy_only=False), np.nan, values)
+    at = np.cumsum(size) - size
+    for n in np.unique(size[size > 0]).tolist():
+        rows = np.flatnonzero(size == n)
+        x = values[at[rows][:, None] + np.arange(n)]
+        top = np.abs(x).max(axis=1)
+        good = np.isfinite(top) & (top > 0)
+        x = x[good] / top[good][:, None]
+        x /= np.sqrt(np.einsum("ij,ij->i", x, x))[:, None]
+        for r, v in zip(rows[good].tolist(), x):
+            out[r] = v
     return out
 
 
@@ -109,31 +113,47 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.9, cells: int | Non
     return out.select(F.col("vec_id").alias(id_col), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), (F.col("vec_id") == component).alias("kept"))
 
 
+def _reached(x: np.ndarray, centroids: np.ndarray, reach: float) -> tuple[np.ndarray, np.ndarray]:
+    """(home of each vector, which cells it must be compared in: its home, and others that could hold
+    a vector close enough to it)."""
+    dots = x @ centroids.T
+    home = dots.argmax(axis=1)
+    width = np.linalg.norm(centroids[:, None, :] - centroids[None, :, :], axis=2)
+    # distance from the plane between the home centroid and each other
+    far = (dots[np.arange(len(x)), home][:, None] - dots) > width[home] * reach
+    return home, ~far | (np.arange(len(centroids)) == home[:, None])
+
+
+def _fitted(x: np.ndarray, total: int, reach: float, cells: int | None, block: int) -> np.ndarray:
+    """Centroids of as many cells as `total` vectors call for, their number growing with its root.
+    Where cells don't part the vectors, because most must be compared in a third of them or more, only
+    so many are made as their blocks need: every cell more would be a copy more of each vector."""
+    k = min(len(x), cells or max(1, min(len(x) // PER_CELL, int(np.sqrt(total) / 2))))
+    centroids = spherical_kmeans(x, k)
+    fewer = max(1, min(k, total // block))
+    if cells or fewer == k or _reached(x, centroids, reach)[1].sum() < len(x) * k / 3:
+        return centroids
+    return spherical_kmeans(x, fewer)
+
+
 def _compared(groups: DataFrame, size: int, threshold: float, reach: float, cells: int | None, sample: int, block: int) -> tuple[DataFrame, DataFrame]:
     """((rep, n) per block, forest edges a, b) over distinct vectors of one length."""
     spark = groups.sparkSession
     some = groups.select("rep", "vec").orderBy(F.xxhash64("rep"), "rep").limit(sample).collect()  # at most `sample` rows
     x = np.frombuffer(b"".join(r.vec for r in some), np.float64).reshape(-1, size)
-    k = min(len(x), cells or max(1, min(MOST_CELLS, int(np.sqrt(len(x)) / 2))))
-    centroids = spherical_kmeans(x, k)
-    gaps = centroids[:, None, :] - centroids[None, :, :]
-    width = np.linalg.norm(gaps, axis=2)
-    shared = spark.sparkContext.broadcast((centroids, width))
+    centroids = _fitted(x, groups.count(), reach, cells, block)
+    shared = spark.sparkContext.broadcast(centroids)
 
     def assigned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        centroids, width = shared.value
         for batch in batches:
             y = np.frombuffer(b"".join(batch.column(2).to_pylist()), np.float64).reshape(-1, size)
-            dots = y @ centroids.T
-            home = dots.argmax(axis=1)
-            # distance from the plane between the home centroid and each other
-            far = (dots[np.arange(len(y)), home][:, None] - dots) > width[home] * reach
-            row, cell = np.nonzero(~far | (np.arange(len(centroids)) == home[:, None]))
+            home, meets = _reached(y, shared.value, reach)
+            row, cell = np.nonzero(meets)
             yield pa.RecordBatch.from_arrays([pa.array(cell, pa.int32()), pa.array(cell == home[row]), batch.column(0).take(pa.array(row)), batch.column(1).take(pa.array(row)), batch.column(2).take(pa.array(row))], names=["cell", "home", "rep", "copies", "vec"])
 
     placed = settled(groups.select("rep", "copies", "vec").mapInArrow(assigned, "cell int, home boolean, rep long, copies long, vec binary"))
     sizes = placed.groupBy("cell").agg(F.sum(F.col("home").cast("long")).alias("h"), F.count("*").alias("n"))
-    grid = F.broadcast(sizes.select("cell", F.ceil(F.col("h") / block).cast("int").alias("nh"), F.ceil(F.col("n") / block).cast("int").alias("na")))  # at most MOST_CELLS rows
+    grid = F.broadcast(sizes.select("cell", F.ceil(F.col("h") / block).cast("int").alias("nh"), F.ceil(F.col("n") / block).cast("int").alias("na")))  # a row per cell
     cut = placed.join(grid, "cell").where("nh > 0")
     left = cut.where("home").select("cell", F.expr("cast(pmod(xxhash64(rep), nh) as int)").alias("i"), F.explode(F.expr("sequence(0, na - 1)")).alias("j"), F.lit(0).alias("side"), "rep", "copies", "vec")
     right = cut.select("cell", F.explode(F.expr("sequence(0, nh - 1)")).alias("i"), F.expr("cast(pmod(xxhash64(rep, 1), na) as int)").alias("j"), F.lit(1).alias("side"), "rep", "copies", "vec")
@@ -152,25 +172,16 @@ def _compared(groups: DataFrame, size: int, threshold: float, reach: float, cell
             a, b = (np.frombuffer(b"".join(r[2] for r in s), np.float64).reshape(-1, size) for s in sides)
             ids_a, ids_b = (np.array([r[0] for r in s], np.int64) for s in sides)
             copies = np.array([r[1] for r in sides[1]], np.int64)
-            n, edges = np.zeros(len(a), np.int64), []
-            parent: dict[int, int] = {}
-
-            def root(v: int) -> int:
-                while parent.get(v, v) != v:
-                    parent[v] = v = parent.get(parent[v], parent[v])
-                return v
-
+            n, forest = np.zeros(len(a), np.int64), Forest(np.concatenate([ids_a, ids_b]))
             for k in range(0, len(a), 256):
                 hit = a[k : k + 256] @ b.T >= threshold
                 hit &= ids_a[k : k + 256, None] != ids_b
                 n[k : k + 256] = hit @ copies
-                for p, q in zip(*np.nonzero(hit)):
-                    u, v = root(int(ids_a[k + p])), root(int(ids_b[q]))
-                    if u != v:
-                        parent[max(u, v)] = min(u, v)
-                        edges.append((int(ids_a[k + p]), int(ids_b[q])))
+                p, q = np.nonzero(hit)
+                if len(p):
+                    forest.add(ids_a[k + p], ids_b[q])
             some = np.flatnonzero(n)
-            e = np.array(edges, np.int64).reshape(-1, 2)
+            e = np.concatenate(forest.edges)
             yield pa.RecordBatch.from_arrays([pa.array(np.append(ids_a[some], e[:, 0])), pa.array(np.append(n[some], e[:, 1])), pa.array(np.append(np.zeros(len(some), bool), np.ones(len(e), bool)))], names=["a", "b", "edge"])
 
     parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))

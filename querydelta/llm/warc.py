@@ -12,7 +12,8 @@ reaches.  Version lines inside payloads are never reached; they are glued back i
 holds them.
 
 Cases: a null payload is empty; a null or unprintable url is written as far as it is printable; a
-null id is read back as null; equal rows give a record each; payloads that hold version lines, blank
+null id is read back as null; equal rows give a record each; ids that tie as the largest are stored
+once for each row; payloads that hold version lines, blank
 lines or whole records come back unchanged; extra columns are not read; no rows give no archive.
 """
 
@@ -94,10 +95,15 @@ def _described(value: Column) -> dict[str, Column]:
     }
 
 
+def _raw(spark: SparkSession, path: str) -> DataFrame:
+    """What stands between version lines, with its file, split and number; the same on every read."""
+    return spark.read.option("lineSep", VERSION).text(path).select("value", F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_block_start").alias("split"), F.monotonically_increasing_id().alias("row"))
+
+
 def read_candidates(spark: SparkSession, path: str) -> DataFrame:
-    """Per candidate record: file, place, start, succ (where its header puts the next one), what it
+    """Per candidate record: file, row, start, succ (where its header puts the next one), what it
     says if it is whole, and its bytes if it isn't."""
-    raw = spark.read.option("lineSep", VERSION).text(path).select("value", F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_block_start").alias("split"), F.monotonically_increasing_id().alias("row"))
+    raw = _raw(spark, path)
     value = F.col("value")
     at = F.instr(value, BREAK)
     head = F.substring(value, F.lit(1), F.greatest(at - 1, F.lit(0)))
@@ -116,7 +122,7 @@ def read_candidates(spark: SparkSession, path: str) -> DataFrame:
     rows = rows.withColumn("start", F.coalesce(F.sum(F.col("size") + step).over(inside), F.lit(0)))
     rows = rows.join(splits, ["file", "split"]).withColumn("start", F.col("start") + F.col("base") - step).drop("base")
     # what stands before a file's first version line isn't a candidate
-    return rows.where("start >= 0").withColumn("succ", F.col("start") + step + F.col("told")).drop("told", "split", "row")
+    return rows.where("start >= 0").withColumn("succ", F.col("start") + step + F.col("told")).drop("told", "split")
 
 
 def read_archives(spark: SparkSession, path: str) -> DataFrame:
@@ -151,28 +157,18 @@ def read_archives(spark: SparkSession, path: str) -> DataFrame:
     plain = real.where("real and whole").select(names)
     # records with version lines in them: their fragments up to the next record, glued
     owner = F.last(F.when(F.col("real"), F.col("start")), ignorenulls=True).over(by_file.rowsBetween(Window.unboundedPreceding, Window.currentRow))
-    parts = real.select("file", "start", "size", "succ", "real", "whole", "value", owner.alias("owner"))
+    parts = real.select("file", "row", "start", "size", "value", owner.alias("owner"))
     broken = real.where("real and not whole").select("file", F.col("start").alias("owner"), F.col("succ").alias("stop"))
-    parts = parts.join(settled(broken), ["file", "owner"]).where("start < stop")
-    # a fragment that looks like a whole record keeps no bytes in the narrow rows: read again
-    glued = parts.groupBy("file", "owner").agg(F.max("stop").alias("stop"), F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("start", "value"))), lambda x: x["value"]), VERSION).alias("value"), F.max(F.col("value").isNull()).alias("lost"))
-    good = glued.where("not lost").select(*(c.alias(k) for k, c in _described(F.col("value")).items())).select(names)
-    lost = settled(glued.where("lost").select("file", "owner", "stop"))
-    out = plain.union(good)
+    parts = settled(parts.join(settled(broken), ["file", "owner"]).where("start < stop"))
+    # a fragment that looks like a whole record keeps no bytes in the narrow rows: read again, but
+    # only such rows go on
+    lost = settled(parts.where("value is null").select("row", "size"))
     if not lost.isEmpty():
-        out = out.union(_reread(spark, lost).select(names))
-    return out
-
-
-def _reread(spark: SparkSession, spans: DataFrame) -> DataFrame:
-    """Records of given byte ranges, for payloads that hold whole records: read from their files,
-    whose size the writer bounds."""
-    files = [r.file for r in spans.select("file").distinct().toLocalIterator()]
-    data = spark.read.format("binaryFile").load(files).select(F.col("path").alias("file"), "content")
-    start = (F.col("owner") + len(VERSION) + 1).cast("int")
-    text = F.substring(F.col("content"), start, (F.col("stop") - F.col("owner") - len(VERSION)).cast("int")).cast("string")
-    value = spans.join(data, "file").select(text.alias("value"))
-    return value.select(*(c.alias(k) for k, c in _described(F.col("value")).items()))
+        again = _raw(spark, path).select("row", F.col("value").alias("again"))
+        again = again.join(lost, "row").where(F.octet_length("again") == F.col("size")).select("row", "again")
+        parts = parts.join(again, "row", "left").withColumn("value", F.coalesce("value", "again"))
+    glued = parts.groupBy("file", "owner").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("start", "value"))), lambda x: x["value"]), VERSION).alias("value"))
+    return plain.union(glued.select(*(c.alias(k) for k, c in _described(F.col("value")).items())).select(names))
 
 
 def round_trip(pages: DataFrame, min_revisit_bytes: int = 0, path: str | None = None) -> DataFrame:

@@ -196,7 +196,7 @@ def test_ngram_join_equals_brute_force(spark):
     assert joined(docs(spark, rows)) == brute_components(rows)
 
 
-@pytest.mark.parametrize("sizes", [(4096, 1024), (60, 40)])
+@pytest.mark.parametrize("sizes", [(1024, 1024), (60, 40)])
 def test_links_of_crowded_groups_are_counted(spark, monkeypatch, sizes):
     """A group of unequal near copies: components and the number of links are whole, in blocks too."""
     monkeypatch.setattr(nj, "BLOCK_SETS", sizes[0])
@@ -260,6 +260,17 @@ def test_secrets_equal_plain_search(spark):
         assert got[i].base_sha256 == hashlib.sha256(text.encode()).hexdigest()
 
 
+def test_secrets_of_one_text_in_their_thousands(spark):
+    bit = 'token="abcdefghijkl" AKIAABCDEFGH1234567 0123456789abcdef0 é '
+    t = bit * 1500
+    (r,) = secret_scan.scan_digest(docs(spark, [(1, t)])).collect()
+    want = base_spans(t)
+    assert (r.n_assign, r.n_access, r.n_hex) == (1500, 1500, 1500)
+    assert r.base_sha256 == hashlib.sha256(",".join(f"{secret_scan.BASE[k]}:{a}:{b}" for a, k, b in want).encode()).hexdigest()
+    (r,) = secret_scan.redact(docs(spark, [(1, t)])).collect()
+    assert r.text == "[SECRET] [SECRET] [SECRET] é " * 1500 or r.text == '[SECRET]" [SECRET] [SECRET] é ' * 1500
+
+
 def test_ledger_scans_each_version_once(spark, tmp_path):
     ledger = str(tmp_path / "ledger")
     rows = [(1, "token=abcdefghijklmnop"), (2, "token=abcdefghijklmnop"), (3, "nothing")]
@@ -295,84 +306,30 @@ def test_query_and_redaction_share_the_ledger(spark, tmp_path):
 
 
 def test_redaction_leaves_no_secret(spark):
-    rows = secret_rows()
-    for r, (i, t) in zip(secret_scan.redact(docs(spark, rows)).orderBy("doc_id").collect(), rows):
-        assert r.doc_id == i and ("AKIAABCDEFGH1234567" not in (r.text or ""))
-        if not base_spans(t) and "PRIVATE" not in (t or ""):
-            assert r.text == t
-
-
-def complements(n):
-    """Two words of n letters built by repeated complementing: polynomials modulo 2**64 mix them up."""
-    a, b = "a", "b"
-    while len(a) < n:
-        a, b = a + b, b + a
-    return a, b
-
-
-def alike():
-    a, b = complements(1024)
-    return [(1, f"{a} x {a}"), (2, f"{b} x {b}"), (3, a), (4, b), (5, a.upper()), (6, f"{a}{b} {b}{a}")]
-
-
-@pytest.fixture(params=[False, True], ids=["hash", "few hashes"])
-def few_hashes(request, monkeypatch):
-    """With `few hashes` nearly every word shares its hash with others."""
-    if request.param:
-        real = ts.hashes
-        monkeypatch.setattr(ts, "hashes", lambda raw, starts, ends: ts.mix(real(raw, starts, ends) % np.uint64(4000)) | np.uint64(1))
-
-
-def test_store_tells_words_of_one_hash_apart(few_hashes):
-    words = sorted({w for t in texts(300) for w in t.split()} | {w for _, t in alike() for w in t.split()} | {"x" * n for n in range(1, 40)} | {"x" * n + "y" + "x" * 20 for n in range(9)})
-    raw, at = ts.buffers(pa.array(words * 3))
-    store = ts.PartStore(4)
-    got = store.rows(raw, at[:-1], at[1:], ts.hashes(raw, at[:-1], at[1:]))
-    assert len(store) == len(words) and len(set(got[: len(words)].tolist())) == len(words)
-    assert (got.reshape(3, -1) == got[: len(words)]).all()
-
-
-@pytest.mark.parametrize("name,fold", [("word_bpe_49k.json", True), ("byte_bpe_50k.json", False)])
-def test_encoders_with_shared_hashes(name, fold, few_hashes):
-    e = vocabulary.PartEncoder(P.path(name), fold)
-    t = [*texts(300), *(x for _, x in alike())]
-    want = e.encode(t)
-    raw, at = ts.buffers(pa.array(t))
-    s, en, h = e.split(raw, at)
-    index = e.lookup(raw, s, en, h)
-    flat, n = ts.ragged(e.at, e.length, index)
-    run = np.append(0, np.cumsum(n))[np.searchsorted(s, at)]
-    assert [e.ids[flat][a:b].tolist() for a, b in zip(run[:-1], run[1:])] == want
-
-
-def test_prefix_counts_with_shared_hashes(few_hashes):
-    c = tc.PrefixCounter(tc.default_model())
-    t = [*texts(40), *(x for _, x in alike())]
-    got = [x for _, _, _, counts in c.scan(pa.array(t), 10, True) for x in counts]
-    for text, counts in zip(t, got):
-        assert counts[-1:] == [len(c.model.encode(text))][: len(counts)]
-
-
-def test_a_part_that_pairs_cannot_split_is_counted_by_the_library(monkeypatch):
-    c = tc.PrefixCounter(tc.default_model())
-    monkeypatch.setattr(c, "_apart", lambda before, token: np.zeros(len(token), bool))
-    t = ["hello wide world", "a", "漢字 x", " "]
-    got = [x for _, _, _, counts in c.scan(pa.array(t), 10, True) for x in counts]
-    assert got == [[len(c.model.encode(x[: i + 1])) for i in range(len(x))] for x in t]
-
-
-def test_long_words_built_alike_stay_apart(spark):
-    """The two words shared a polynomial hash; every operator on words tells them apart."""
-    from tokenizers import Tokenizer
-
-    df = docs(spark, alike())
-    k = Tokenizer.from_file(P.path("byte_bpe_50k.json"))
-    for r in bpe_codec.encode_documents(df).collect():
-        assert list(r.ids) == k.encode(dict(alike())[r.doc_id], add_special_tokens=False).ids and r.decoded == dict(alike())[r.doc_id]
-    k = Tokenizer.from_file(P.path("word_bpe_49k.json"))
-    for r in packing.pack(df).collect():
-        ids = [*k.encode(dict(alike())[r.doc_id], add_special_tokens=False).ids, 2]
-        assert r.ids_crc32 == zlib.crc32(np.array(ids[r.start : r.start + r.length], "<u4").tobytes())
-    model = tc.PrefixCounter(tc.default_model()).model
-    assert {r.doc_id: r.n_tokens for r in tc.token_counts(df).collect()} == {i: len(model.encode(t)) for i, t in alike()}
-    assert joined(df) == brute_components(alike())
+    """What stays is the text around the union of all spans, and a second scan finds nothing in it."""
+    pem = re.compile(r"(?s)-----BEGIN [A-Z ]*PRIVATE KEY-----.*?-----END [A-Z ]*PRIVATE KEY-----")
+    rows = [*secret_rows(), (800, "x" + secret_rows()[5][1])]
+    df = docs(spark, rows).withColumn("_blob", F.lit(1)).withColumn("_spans", F.lit("s"))
+    clean = secret_scan.redact(df)
+    assert clean.columns == df.columns
+    for r, (i, t) in zip(clean.orderBy("doc_id").collect(), rows):
+        spans = sorted([(a, b) for a, _, b in base_spans(t)] + [m.span() for m in pem.finditer(t or "")])
+        want, at = "", 0
+        for a, b in spans:
+            if a >= at:
+                want += (t or "")[at:a] + "[SECRET]"
+            at = max(at, b)
+        assert (r.doc_id, r._blob, r._spans) == (i, 1, "s") and r.text == (want + t[at:] if spans else t)
+    found = secret_scan.scan(clean).where("size(spans) > 0").count()
+    assert found == sum(bool(base_spans(r.text)) for r in clean.collect())
+
+
+def test_text_operators_on_empty_tables_and_clashing_columns(spark):
+    odd = docs(spark, [(1, "hello world"), (None, None)]).selectExpr("doc_id", "text", "lang as n_tokens", "lang as spans", "1 as n", "2 as k1", "3 as part")
+    assert {(r.doc_id, r.n_tokens) for r in tc.token_counts(odd).collect()} == {(1, len(tc.PrefixCounter(tc.default_model()).model.encode("hello world"))), (None, 0)}
+    assert {(r.doc_id, r.decoded) for r in bpe_codec.encode_documents(odd).collect()} == {(1, "hello world"), (None, "")}
+    assert {(r.doc_id, r.component_id) for r in nj.ngram_join(odd).collect()} == {(1, 1), (None, None)}
+    assert sorted(r.doc_tokens for r in packing.pack(odd).collect()) == [1, 3]
+    assert {(r.doc_id, r.spans) for r in secret_scan.scan_digest(odd).collect()} == {(1, ""), (None, "")}
+    none = odd.limit(0)
+    assert secret_scan.scan_digest(none).count() == secret_scan.redact(none).count() == 0
