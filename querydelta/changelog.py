@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bag import WEIGHT
+from .storage import held
 
 META = ("_image", "_dml", "_ver", "_seq")
 BUCKET = "_ver_bucket"
@@ -53,8 +54,8 @@ def net(log: DataFrame, rid: list[str]) -> DataFrame:
 class VersionedTable:
     """A table at a pinned window: its current image, its log of the window and its row identity.
 
-    history: rows with the interval [_from, _to) of versions in which they hold, for past images read
-    from storage; kept: the earliest version that history still answers.
+    history: rows with the interval [_from, _to) of versions in which they hold, `_to` null while they
+    do, for past images read from storage; kept: the earliest version that history still answers.
     """
 
     name: str
@@ -72,9 +73,18 @@ class VersionedTable:
 
     def persist(self) -> "VersionedTable":
         """Keeps the netted log for the refresh's terms, which all read it."""
-        self.__dict__["_net"] = self._net.persist()
+        self.__dict__["_net"] = held(self._net)
         return self
 
+    def cut(self, column: str, keys: DataFrame) -> "VersionedTable":
+        """The table with its current image cut to rows whose column is among `keys` (one column); its
+        changes are all kept.  Images derived from it are right for these keys."""
+        (key,) = keys.columns
+        near = held(self.current.join(keys.select(F.col(key).alias("_near")), F.col(column).eqNullSafe(F.col("_near")), "left_semi"))
+        out = VersionedTable(self.name, near, self.log, self.rid, self.lo, changed=self.changed)
+        out.__dict__["_net"] = self._net
+        return out
+
     def new(self) -> DataFrame:
         return self.current
 
@@ -103,7 +113,7 @@ class VersionedTable:
     def at(self, version: int) -> DataFrame:
         if self.history is None or version < self.kept:
             raise PastImageUnavailable(f"{self.name} at version {version}")
-        return self.history.where((F.col("_from") <= version) & (F.col("_to") > version)).drop("_from", "_to")
+        return self.history.where((F.col("_from") <= version) & (F.col("_to").isNull() | (F.col("_to") > version))).drop("_from", "_to")
 
     def image(self, slot: str, via: str = "query") -> DataFrame:
         if slot == "old":
@@ -115,10 +125,10 @@ class VersionedTable:
 
 
 def intervals_to_log(history: DataFrame, rid: list[str]) -> DataFrame:
-    """The change log that a table of row intervals implies."""
+    """The change log that a table of row intervals implies; `_to` is null for rows that still hold."""
     cols = [c for c in history.columns if c not in ("_from", "_to")]
     come = history.where("_from > 0").select(*cols, F.lit("N").alias("_image"), F.col("_from").alias("_ver"), F.lit(1).alias("_seq"))
-    gone = history.where("_to < 99").select(*cols, F.lit("O").alias("_image"), F.col("_to").alias("_ver"), F.lit(0).alias("_seq"))
+    gone = history.where("_to is not null").select(*cols, F.lit("O").alias("_image"), F.col("_to").alias("_ver"), F.lit(0).alias("_seq"))
     both = come.unionByName(gone)
     sides = both.groupBy(*rid, "_ver").agg(F.count("*").alias("_c"), F.min("_image").alias("_only"))
     dml = F.when(F.col("_c") > 1, "U").when(F.col("_only") == "N", "I").otherwise("D")
@@ -128,11 +138,12 @@ def intervals_to_log(history: DataFrame, rid: list[str]) -> DataFrame:
 class ChangeLog:
     """A stored log, partitioned by version so that a window reads its own files only."""
 
-    def __init__(self, spark: SparkSession, path: str, width: int = 1):
-        self.spark, self.path, self.width = spark, path, width
+    def __init__(self, spark: SparkSession, path: str, width: int = 1, files: int = 1):
+        """files: into how many a commit's rows of one bucket are dealt."""
+        self.spark, self.path, self.width, self.files = spark, path, width, files
 
     def append(self, rows: DataFrame) -> None:
-        rows.withColumn(BUCKET, F.floor(F.col("_ver") / self.width).cast("int")).write.mode("append").partitionBy(BUCKET).parquet(self.path)
+        rows.withColumn(BUCKET, F.floor(F.col("_ver") / self.width).cast("int")).repartition(F.col(BUCKET), F.pmod(F.xxhash64("_dml", "_ver", "_seq", *rows.columns[:1]), F.lit(self.files))).write.mode("append").partitionBy(BUCKET).parquet(self.path)
 
     def read(self) -> DataFrame:
         return self.spark.read.parquet(self.path)

@@ -1,30 +1,52 @@
 """Refresh of aggregate watches from a carried state per group.
 
 The state holds per group what the aggregates add up from: row count, and per column the count of
-values, sum and sum of squares, all in decimals, so that adding changes gives what recomputing gives.
+values, sum and sum of squares.  Sums are decimals of the column's own scale, or of a scale the caller
+names for doubles, so that adding changes gives what recomputing gives.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from querydelta.bag import WEIGHT
 
-SUM = "decimal(38,4)"
+#: Digits after the point that sums of doubles keep, unless the caller says.
+DOUBLE_SCALE = 10
 
 
-def state(image: DataFrame, group: list[str], value: str) -> DataFrame:
+def scale_of(df: DataFrame, value: str, scale: int | None = None) -> int:
+    """Digits after the point of a column's exact sums."""
+    kind = df.schema[value].dataType
+    if scale is not None:
+        return scale
+    if isinstance(kind, T.DecimalType):
+        return kind.scale
+    return 0 if isinstance(kind, T.IntegralType) else DOUBLE_SCALE
+
+
+def state(image: DataFrame, group: list[str], value: str, scale: int | None = None) -> DataFrame:
     """Carried state from a full image."""
-    return delta_state(image.withColumn(WEIGHT, F.lit(1).cast("long")), group, value)
+    return delta_state(image.withColumn(WEIGHT, F.lit(1).cast("long")), group, value, scale)
 
 
-def delta_state(change: DataFrame, group: list[str], value: str) -> DataFrame:
-    """The same sums over signed rows: what a window adds to the state.  The sign is the image's."""
-    v = F.col(value).cast("decimal(18,2)")
+def delta_state(change: DataFrame, group: list[str], value: str, scale: int | None = None) -> DataFrame:
+    """The same sums over signed rows: what a window adds to the state.  The sign is the image's.  A
+    negative weight is taken as a subtraction, so that no value changes its type by a product.  Squares
+    are exact where they fit 38 digits with twice the scale, else doubles."""
+    digits = scale_of(change, value, scale)
+    kind = change.schema[value].dataType
+    exact = isinstance(kind, (T.DecimalType, T.IntegralType)) and digits <= 4 and getattr(kind, "precision", 19) <= 19
+    v = F.col(value).cast(f"decimal({min(38, 28 + digits)},{digits})")
     w = F.col(WEIGHT)
-    some = F.when(v.isNotNull(), w).otherwise(0)
-    return change.groupBy(*group).agg(F.sum(w).alias("n_rows"), F.sum(some).alias("n_values"), F.coalesce(F.sum(w * v), F.lit(0)).cast(SUM).alias("total"), F.coalesce(F.sum(w * v * v), F.lit(0)).cast(SUM).alias("squares"))
+    square = (F.col(value).cast(f"decimal(19,{digits})") * F.col(value).cast(f"decimal(19,{digits})")).cast(f"decimal(38,{2 * digits})") if exact else F.col(value).cast("double") * F.col(value).cast("double")
+    some = F.when(F.col(value).isNotNull(), w).otherwise(0)
+    total_kind, square_kind = f"decimal(38,{digits})", f"decimal(38,{2 * digits})" if exact else "double"
+    # signed rows have weights of one: `cancel` and `net` give a row per copy
+    signed = lambda x, out: F.coalesce(F.sum(F.when(w < 0, -x).otherwise(x)), F.lit(0)).cast(out)
+    return change.groupBy(*group).agg(F.sum(w).alias("n_rows"), F.sum(some).alias("n_values"), signed(v, total_kind).alias("total"), signed(square, square_kind).alias("squares"))
 
 
 STATE = ("n_rows", "n_values", "total", "squares")
@@ -40,13 +62,13 @@ def both_states(carried: DataFrame, change: DataFrame, group: list[str]) -> Data
     else:
         both = change.crossJoin(was)
     before = [F.coalesce(f"old_{c}", F.lit(0)).alias(f"old_{c}") for c in STATE]
-    after = [(F.coalesce(f"old_{c}", F.lit(0)) + F.col(c)).alias(f"new_{c}") for c in STATE]
+    after = [(F.coalesce(f"old_{c}", F.lit(0)) + F.col(c)).cast(change.schema[c].dataType).alias(f"new_{c}") for c in STATE]
     return both.select(*group, *before, *after)
 
 
 def total(prefix: str) -> Column:
     """SUM: null when the group has no value."""
-    return F.when(F.col(f"{prefix}_n_values") > 0, F.col(f"{prefix}_total").cast("decimal(28,2)"))
+    return F.when(F.col(f"{prefix}_n_values") > 0, F.col(f"{prefix}_total"))
 
 
 def average(prefix: str) -> Column:
@@ -88,7 +110,23 @@ def sum_refresh(carried: DataFrame, change: DataFrame, group: list[str], value:
 def merged(carried: DataFrame, change: DataFrame, group: list[str]) -> DataFrame:
     """The state after the window: sums of both, groups without rows dropped."""
     both = carried.select(*group, *STATE).unionByName(change.select(*group, *STATE))
-    return both.groupBy(*group).agg(*[F.sum(c).alias(c) for c in STATE]).where("n_rows > 0")
+    return both.groupBy(*group).agg(*[F.sum(c).cast(carried.schema[c].dataType).alias(c) for c in STATE]).where("n_rows > 0")
+
+
+def value_counts(image: DataFrame, group: list[str], value: str) -> DataFrame:
+    """Rows per group and value: the state that count distinct is refreshed from."""
+    return image.where(F.col(value).isNotNull()).groupBy(*group, value).agg(F.count("*").alias("n"))
+
+
+def distinct_refresh(carried: DataFrame, change: DataFrame, group: list[str], value: str, name: str = "kinds") -> tuple[DataFrame, DataFrame]:
+    """(touched groups with the number of distinct values gained or lost, the values' new counts of
+    touched groups): a value counts from its first row to its last.  carried: value_counts."""
+    add = change.where(F.col(value).isNotNull()).groupBy(*group, value).agg(F.sum(WEIGHT).alias("d"))
+    was = carried.select(*[F.col(g).alias(f"_g{i}") for i, g in enumerate([*group, value])], F.col("n").alias("_n"))
+    both = add.join(was, [add[g].eqNullSafe(was[f"_g{i}"]) for i, g in enumerate([*group, value])], "left")
+    both = both.select(*group, value, F.coalesce("_n", F.lit(0)).alias("was"), (F.coalesce("_n", F.lit(0)) + F.col("d")).alias("now"))
+    moved = both.groupBy(*group).agg(F.sum((F.col("now") > 0).cast("long") - (F.col("was") > 0).cast("long")).alias(f"{name}_change"))
+    return moved, both.select(*group, value, F.col("now").alias("n"))
 
 
 def extremes(carried: DataFrame, change: DataFrame, image: DataFrame, group: list[str], value: str) -> DataFrame:
@@ -108,7 +146,9 @@ def transactional(carried: DataFrame, log: DataFrame, group: list[str], value: s
     """Every entry into and exit from HAVING SUM(value) < below, version by version: running sums over
     the versions on top of the carried state, in one pass."""
     sign = F.when(F.col("_image") == "N", 1).otherwise(-1)
-    per = log.groupBy(*group, "_ver").agg(F.sum(sign).alias("n"), F.sum(sign * F.col(value)).cast(SUM).alias("s"))
+    out = carried.schema["total"].dataType
+    v = F.col(value).cast(out)
+    per = log.groupBy(*group, "_ver").agg(F.sum(sign).alias("n"), F.sum(F.when(F.col("_image") == "N", v).otherwise(-v)).cast(out).alias("s"))
     base = carried.select(*[F.col(g).alias(f"_g{i}") for i, g in enumerate(group)], F.col("n_rows").alias("n0"), F.col("total").alias("s0"))
     per = per.join(base, [per[g].eqNullSafe(base[f"_g{i}"]) for i, g in enumerate(group)], "left")
     run = Window.partitionBy(*group).orderBy("_ver").rowsBetween(Window.unboundedPreceding, Window.currentRow)
@@ -117,4 +157,4 @@ def transactional(carried: DataFrame, log: DataFrame, group: list[str], value: s
     per = per.select(*group, "_ver", "n", "s", n.alias("n1"), s.alias("s1"))
     now = (F.col("n1") > 0) & (F.col("s1") < below)
     was = (F.col("n1") - F.col("n") > 0) & (F.col("s1") - F.col("s") < below)
-    return per.select(*group, "_ver", F.col("s1").cast("decimal(28,2)").alias("total"), F.when(now & ~was, "I").when(was & ~now, "D").alias("kind")).where(F.col("kind").isNotNull())
+    return per.select(*group, "_ver", F.col("s1").alias("total"), F.when(now & ~was, "I").when(was & ~now, "D").alias("kind")).where(F.col("kind").isNotNull())

@@ -15,6 +15,7 @@ from querydelta.model import ForeignKey, JoinShape, RefreshPlan
 from querydelta.operators import joins
 from querydelta.plans import algebra
 from querydelta.plans.algebra import Tables
+from querydelta.storage import held
 
 #: A star of more parents than this takes the expression with past images for deletes.
 MOST_CHOICES = 16
@@ -138,7 +139,7 @@ def units_split(shape: JoinShape, tables: Tables, key: ForeignKey, slot: str = "
     branch is dropped by adaptive execution when nothing is left for it, with two steps it is not
     even planned."""
     child = _filtered(tables[key.child].image(slot), shape, key.child)
-    parts = split_units(child, tables[key.parent].image(slot), key).persist()
+    parts = held(split_units(child, tables[key.parent].image(slot), key))
     child_columns = tables[key.child].current.columns
     hit = _filtered(parts.where("_unit").drop("_unit"), shape, key.parent)
     done = _rest(hit, {key.child, key.parent}, shape, tables, rest)
@@ -159,7 +160,7 @@ def units_chain(shape: JoinShape, tables: Tables, fks: list[ForeignKey]) -> Data
         if not tables[parent].changed:
             frame = frame.join(_filtered(current, shape, parent), on)
             continue
-        parts = split_units(frame, tables[parent].ins(), key).persist()
+        parts = held(split_units(frame, tables[parent].ins(), key))
         columns = [c for c in parts.columns if c != "_unit"]
         hit = _filtered(parts.where("_unit").select(*columns), shape, parent)
         lone = parts.where("not _unit").select(*frame.columns).join(_filtered(current, shape, parent), on)

@@ -10,12 +10,16 @@ from querydelta.plans import algebra
 from querydelta.plans.algebra import Tables
 
 
+#: Where the interval of a row ends that still holds.
+FOREVER = (1 << 63) - 1
+
+
 def changed_of(shape: JoinShape, tables: Tables) -> set[str]:
     return {t for t in shape.tables if tables[t].changed}
 
 
 def order_tables(shape: JoinShape, tables: Tables, rows: dict[str, int] | None = None) -> list[str]:
-    """The order in which deltas are taken: large tables last, so that their past image is never
+    """The order in which deltas are taken: large tables first, so that their past image is never
     needed (images before the delta's own place are new ones, behind it old ones)."""
     rows = rows or {}
     return sorted(shape.tables, key=lambda t: (-rows.get(t, 0), shape.tables.index(t)))
@@ -58,7 +62,8 @@ def transactional(shape: JoinShape, tables: Tables, lo: int, hi: int) -> DataFra
     both takes and gives back unchanged don't show."""
     frames = {}
     for t in shape.tables:
-        df = tables[t].history.withColumnRenamed("_from", f"_from_{t}").withColumnRenamed("_to", f"_to_{t}")
+        end = F.coalesce(F.col("_to").cast("long"), F.lit(FOREVER))
+        df = tables[t].history.withColumn(f"_to_{t}", end).withColumnRenamed("_from", f"_from_{t}").drop("_to")
         frames[t] = df.where(shape.filters[t]) if t in shape.filters else df
     out, have = frames[shape.tables[0]], {shape.tables[0]}
     while len(have) < len(shape.tables):

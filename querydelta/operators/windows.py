@@ -10,6 +10,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from querydelta.model import Increasing
+from querydelta.operators.aggregates import scale_of
 
 
 class OrderViolated(ValueError):
@@ -17,15 +18,22 @@ class OrderViolated(ValueError):
 
 
 def violations(new: DataFrame, highest: DataFrame, rule: Increasing) -> DataFrame:
-    """New rows that break the rule.  highest: partition columns and `_max`, the largest value so far."""
-    part = list(rule.partition_by)
-    before = F.max(rule.column).over(Window.partitionBy(*part).orderBy(F.col(rule.column)).rowsBetween(Window.unboundedPreceding, -1))
+    """New rows that break the rule: those not above (or, if not strict, under) what their partition had,
+    rows of equal values but one where the rule is strict, and rows without a value.  New rows come in
+    the order of their values.  highest: partition columns and `_max`, the largest value so far.  Equal
+    values are counted by their hash partition, so no window holds the whole delta in one task."""
+    part, value = list(rule.partition_by), F.col(rule.column)
     known = highest.select(*[F.col(c).alias(f"_p{i}") for i, c in enumerate(part)], "_max")
-    rows = new.withColumn("_before", before)
-    rows = rows.join(known, [F.col(c).eqNullSafe(F.col(f"_p{i}")) for i, c in enumerate(part)], "left") if part else rows.crossJoin(known)
-    value = F.col(rule.column)
-    bad = value.isNull() | (value <= F.col("_max")) | (value <= F.col("_before")) if rule.strict else value.isNull() | (value < F.col("_max"))
-    return rows.where(F.coalesce(bad, F.lit(False))).select(*new.columns)
+    rank = F.row_number().over(Window.partitionBy(*part, rule.column).orderBy(F.xxhash64(*new.columns)))
+    rows = new.withColumn("_rank", rank) if rule.strict else new.withColumn("_rank", F.lit(1))
+    rows = rows.join(known, [F.col(c).eqNullSafe(F.col(f"_p{i}")) for i, c in enumerate(part)], "left") if part else rows.crossJoin(F.broadcast(known))  # one row
+    low = value <= F.col("_max") if rule.strict else value < F.col("_max")
+    return rows.where(value.isNull() | F.coalesce(low, F.lit(False)) | (F.col("_rank") > 1)).select(*new.columns)
+
+
+def highest(rows: DataFrame, rule: Increasing) -> DataFrame:
+    """Partition columns and `_max`: what a watch with the rule carries."""
+    return rows.groupBy(*rule.partition_by).agg(F.max(rule.column).alias("_max"))
 
 
 def last_rows(rows: DataFrame, part: list[str], order: list[str], m: int) -> DataFrame:
@@ -57,29 +65,39 @@ def range_refresh(new: DataFrame, carry: DataFrame, part: list[str], key: str, w
     return done, both.drop("_new").withColumn("_last", last).where(F.col(key) >= F.col("_last") - width).drop("_last")
 
 
-CUMULATIVE = ("c_rows", "c_values", "c_sum", "c_low", "c_high", "c_first")
+CUMULATIVE = ("c_rows", "c_values", "c_sum", "c_squares", "c_low", "c_high", "c_first")
+
+
+def _exact(rows: DataFrame, value: str) -> str:
+    return f"decimal(38,{scale_of(rows, value)})"
+
+
+def _square(v: Column) -> Column:
+    return v.cast("double") * v.cast("double")
 
 
 def cumulative_state(rows: DataFrame, part: list[str], order: list[str], value: str) -> DataFrame:
-    """Per partition: rows, values, sum, extremes and first value so far."""
+    """Per partition: rows, values, sum, squares, extremes and first value so far."""
     v = F.col(value)
-    return rows.groupBy(*part).agg(F.count("*").alias("c_rows"), F.count(v).alias("c_values"), F.sum(v).cast("decimal(38,2)").alias("c_sum"), F.min(v).alias("c_low"), F.max(v).alias("c_high"), F.min_by(F.struct(v.alias("v")), F.struct(*order))["v"].alias("c_first"))
+    return rows.groupBy(*part).agg(F.count("*").alias("c_rows"), F.count(v).alias("c_values"), F.sum(v.cast(_exact(rows, value))).cast(_exact(rows, value)).alias("c_sum"), F.sum(_square(v)).alias("c_squares"), F.min(v).alias("c_low"), F.max(v).alias("c_high"), F.min_by(F.struct(v.alias("v")), F.struct(*order))["v"].alias("c_first"))
 
 
 def cumulative_refresh(new: DataFrame, carry: DataFrame, part: list[str], order: list[str], value: str) -> DataFrame:
-    """New rows with running count, values, sum, average, extremes and first value of their partition:
+    """New rows with running count, values, sum, average, deviation, extremes and first value of their partition:
     running values over the new rows alone, moved by what is carried.  Null keys are partitions too."""
     run = Window.partitionBy(*part).orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    v = F.col(value)
-    own = new.withColumns({"_n": F.count("*").over(run), "_k": F.count(v).over(run), "_s": F.sum(v).over(run).cast("decimal(38,2)"), "_lo": F.min(v).over(run), "_hi": F.max(v).over(run), "_f": F.first(v).over(run)})
+    v, kind = F.col(value), _exact(new, value)
+    own = new.withColumns({"_n": F.count("*").over(run), "_k": F.count(v).over(run), "_s": F.sum(v.cast(kind)).over(run).cast(kind), "_q": F.sum(_square(v)).over(run), "_lo": F.min(v).over(run), "_hi": F.max(v).over(run), "_f": F.first(v).over(run)})
     held = carry.select(*[F.col(c).alias(f"_p{i}") for i, c in enumerate(part)], *CUMULATIVE)
     own = own.join(held, [own[c].eqNullSafe(held[f"_p{i}"]) for i, c in enumerate(part)], "left")
     zero = F.lit(0)
     k = F.col("_k") + F.coalesce("c_values", zero)
-    s = F.when(k > 0, F.coalesce("_s", zero) + F.coalesce("c_sum", zero)).cast("decimal(38,2)")
+    s = F.when(k > 0, F.coalesce("_s", zero) + F.coalesce("c_sum", zero)).cast(kind)
+    q = F.coalesce("_q", F.lit(0.0)) + F.coalesce("c_squares", F.lit(0.0))
+    deviation = F.when(k > 1, F.sqrt(F.greatest(F.lit(0.0), (q - s.cast("double") * s.cast("double") / k) / (k - 1))))
     return own.select(
         *new.columns, (F.col("_n") + F.coalesce("c_rows", zero)).alias("run_rows"), k.alias("run_values"), s.alias("run_sum"),
-        (s.cast("double") / k).alias("run_avg"), F.least("_lo", "c_low").alias("run_low"), F.greatest("_hi", "c_high").alias("run_high"),
+        F.when(k > 0, s.cast("double") / k).alias("run_avg"), deviation.alias("run_stddev"), F.least("_lo", "c_low").alias("run_low"), F.greatest("_hi", "c_high").alias("run_high"),
         F.when(F.col("c_rows") > 0, F.col("c_first")).otherwise(F.col("_f")).alias("run_first"),
     )
 
@@ -88,7 +106,7 @@ def cumulative_carry(new: DataFrame, carry: DataFrame, part: list[str], order: l
     """The carry after the window: touched partitions moved on, others as they were."""
     add = cumulative_state(new, part, order, value)
     both = carry.select(*part, *CUMULATIVE).withColumn("_at", F.lit(0)).unionByName(add.withColumn("_at", F.lit(1)))
-    return both.groupBy(*part).agg(F.sum("c_rows").alias("c_rows"), F.sum("c_values").alias("c_values"), F.sum("c_sum").cast("decimal(38,2)").alias("c_sum"), F.min("c_low").alias("c_low"), F.max("c_high").alias("c_high"), F.min_by(F.struct("c_first"), "_at")["c_first"].alias("c_first"))
+    return both.groupBy(*part).agg(F.sum("c_rows").alias("c_rows"), F.sum("c_values").alias("c_values"), F.sum("c_sum").cast(carry.schema["c_sum"].dataType).alias("c_sum"), F.sum("c_squares").alias("c_squares"), F.min("c_low").alias("c_low"), F.max("c_high").alias("c_high"), F.min_by(F.struct("c_first"), "_at")["c_first"].alias("c_first"))
 
 
 def route(rows: DataFrame, rules: dict[str, Column]) -> DataFrame:

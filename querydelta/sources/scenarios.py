@@ -3,18 +3,26 @@
 Each table becomes rows with an interval [_from, _to) of commit versions.  The same SELECT text runs
 in Spark and in any other SQL engine (only integer division is spelled differently), so that images
 and logs need no shared files.  0 means present at the start, 99 never removed; windows are (0, 12].
+
+The engine reads stored tables: on first use a session writes each scenario's history, its log and
+the current image of a version to the shared storage, as a database would hold them.
 """
 
 from __future__ import annotations
 
+import re
+import uuid
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from querydelta.changelog import VersionedTable, intervals_to_log, window
+from querydelta.carry import SlotTable
+from querydelta.changelog import ChangeLog, VersionedTable, intervals_to_log, window
+from querydelta.storage import release, shared_dir
 
-START, END = 0, 12
+START, END, NEVER = 0, 12, 99
 RID = {
     "region": ["r_regionkey"], "nation": ["n_nationkey"], "customer": ["c_custkey"], "orders": ["o_orderkey"],
     "lineitem": ["l_orderkey", "l_linenumber", "l_extendedprice"], "part": ["p_partkey"], "supplier": ["s_suppkey"],
@@ -110,26 +118,70 @@ def _views(spark: SparkSession, sf_dir: str, tables: tuple[str, ...]) -> dict[st
     return {t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in tables}
 
 
+_written: dict[tuple, str] = {}
+
+
+def _stored(spark: SparkSession, sf_dir: str, what: str, write: Callable[[str], None]) -> str:
+    """A folder of the shared storage that `write` has filled once in this application."""
+    key = (spark.sparkContext.applicationId, sf_dir, what)
+    if key not in _written:
+        path = f"{shared_dir(spark)}/engine-{re.sub('[^A-Za-z0-9.]', '_', sf_dir)}-{uuid.uuid4().hex}/{what}"
+        write(path)
+        _written[key] = path
+    return _written[key]
+
+
+def stored_table(spark: SparkSession, sf_dir: str, what: str, table: str, history: Callable[[], DataFrame], lo: int, hi: int, changed: bool = True) -> VersionedTable:
+    """A table at a window, from stored files: history, log by version and the image at `hi`."""
+
+    def write(path: str) -> None:
+        history().withColumn("_to", F.when(F.col("_to") != NEVER, F.col("_to"))).write.parquet(f"{path}/history")
+        ChangeLog(spark, f"{path}/log").append(intervals_to_log(spark.read.parquet(f"{path}/history"), RID[table]))
+
+    path = _stored(spark, sf_dir, f"{what}-{table}", write)
+    past = spark.read.parquet(f"{path}/history")
+    image = VersionedTable(table, past, past, RID[table], lo, past)
+    now = _stored(spark, sf_dir, f"{what}-{table}-at-{hi}", lambda p: image.at(hi).write.parquet(p))
+    log = ChangeLog(spark, f"{path}/log").window(lo, hi) if changed else intervals_to_log(past, RID[table]).limit(0)
+    out = VersionedTable(table, spark.read.parquet(now), log, RID[table], lo, past, changed=changed)
+    return out.persist() if changed else out  # the refresh's terms all read the netted log
+
+
+def carried(spark: SparkSession, sf_dir: str, what: str, version: int, build: Callable[[], DataFrame]) -> DataFrame:
+    """The state that a watch carries at a version.  It is built once in full, as when the watch is
+    defined; a refresh reads it and none of the past image."""
+
+    def write(path: str) -> None:
+        slots = SlotTable(spark, path, "state")
+        slots.turn(slots.write(build()), version)
+
+    return SlotTable(spark, _stored(spark, sf_dir, f"{what}-{version}", write), "state").read()
+
+
 def store_tables(spark: SparkSession, sf_dir: str, name: str, lo: int = START, hi: int = END, extra: tuple[str, ...] = ()) -> dict[str, VersionedTable]:
     """The store's tables at a window of a scenario; `extra` tables never change."""
+    release()
     base = _views(spark, sf_dir, ("customer", "orders", "lineitem", *extra))
-    out = {}
-    for t in ("customer", "orders", "lineitem"):
+
+    def history(t: str) -> DataFrame:
         text = interval_sql(t, name, spark=True)
         for view in ("customer", "orders", "lineitem"):
             text = text.replace(f"from {view}", f"from {{{view}}}").replace(f"join {view}", f"join {{{view}}}")
-        history = spark.sql(text, **{v: base[v] for v in ("customer", "orders", "lineitem") if f"{{{v}}}" in text})
-        out[t] = versioned(t, history, lo, hi, changed=t in STORES[name].changed)
+        return spark.sql(text, **{v: base[v] for v in ("customer", "orders", "lineitem") if f"{{{v}}}" in text})
+
+    out = {t: stored_table(spark, sf_dir, name, t, lambda t=t: history(t), lo, hi, changed=t in STORES[name].changed) for t in ("customer", "orders", "lineitem")}
     for t in extra:
-        out[t] = VersionedTable(t, base[t], base[t].limit(0), RID.get(t, []), lo, base[t].withColumn("_from", F.lit(0)).withColumn("_to", F.lit(99)), changed=False)
+        out[t] = VersionedTable(t, base[t], base[t].limit(0), RID.get(t, []), lo, base[t].withColumn("_from", F.lit(0)).withColumn("_to", F.lit(None).cast("int")), changed=False)
     return out
 
 
 def versioned(name: str, history: DataFrame, lo: int, hi: int, changed: bool = True) -> VersionedTable:
-    current = history.where((F.col("_from") <= hi) & (F.col("_to") > hi)).drop("_from", "_to")
+    """A table at a window straight from its row intervals, for tables that are not stored."""
+    history = history.withColumn("_to", F.when(F.col("_to") != NEVER, F.col("_to")))
+    image = VersionedTable(name, history, history, RID[name], lo, history)
     log = window(intervals_to_log(history, RID[name]), lo, hi)
-    table = VersionedTable(name, current, log, RID[name], lo, history, changed=changed)
-    return table.persist() if changed else table  # the refresh's terms all read the netted log
+    table = VersionedTable(name, image.at(hi), log, RID[name], lo, history, changed=changed)
+    return table.persist() if changed else table
 
 
 # signed amounts per event; the version of an event is its day
@@ -160,6 +212,6 @@ def event_image_sql(name: str, version: int) -> str:
 
 
 def events_table(spark: SparkSession, sf_dir: str, name: str, lo: int, hi: int) -> VersionedTable:
+    release()
     base = spark.read.parquet(f"{sf_dir}/events.parquet")
-    history = spark.sql(event_sql(name, spark=True).replace("from events", "from {events}"), events=base)
-    return versioned("events", history, lo, hi)
+    return stored_table(spark, sf_dir, name, "events", lambda: spark.sql(event_sql(name, spark=True).replace("from events", "from {events}"), events=base), lo, hi)

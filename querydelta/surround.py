@@ -38,8 +38,8 @@ for _hint, _name in (("shuffle_hash", "hash"), ("merge", "merge"), ("broadcast",
     QUERIES[f"join_inner_{_name}"] = lambda s, d, h=_hint: _T(s, d, "lineitem").join(_T(s, d, "orders").hint(h), F.col("o_orderkey") == F.col("l_orderkey")).select("o_orderkey", "l_linenumber", "l_extendedprice")
 _some = lambda df: df.where("l_quantity > 40").select("l_orderkey", "l_linenumber", "l_extendedprice")
 for _how, _sql in (("left", "left"), ("right", "right"), ("full", "full")):
-    QUERIES[f"join_{_how}_outer"] = lambda s, d, h=_how: _T(s, d, "orders").where("o_orderkey % 3 = 0").select("o_orderkey").join(_some(_T(s, d, "lineitem")), F.col("o_orderkey") == F.col("l_orderkey"), h)
-    ORACLES[f"join_{_how}_outer"] = f"select * from (select o_orderkey from orders where o_orderkey % 3 = 0) {_sql} join (select l_orderkey, l_linenumber, l_extendedprice from lineitem where l_quantity > 40) on o_orderkey = l_orderkey"
+    QUERIES[f"join_{_how}_outer"] = lambda s, d, h=_how: _T(s, d, "orders").where("o_orderstatus <> 'F'").select("o_orderkey").join(_some(_T(s, d, "lineitem")), F.col("o_orderkey") == F.col("l_orderkey"), h)
+    ORACLES[f"join_{_how}_outer"] = f"select * from (select o_orderkey from orders where o_orderstatus <> 'F') {_sql} join (select l_orderkey, l_linenumber, l_extendedprice from lineitem where l_quantity > 40) on o_orderkey = l_orderkey"
 _q("join_semi", "select o_orderkey from orders where exists (select 1 from lineitem where l_orderkey = o_orderkey and l_quantity > 40)")(lambda orders, lineitem: orders.join(_some(lineitem), F.col("o_orderkey") == F.col("l_orderkey"), "left_semi").select("o_orderkey"))
 _q("join_anti", "select o_orderkey from orders where not exists (select 1 from lineitem where l_orderkey = o_orderkey and l_quantity > 40)")(lambda orders, lineitem: orders.join(_some(lineitem), F.col("o_orderkey") == F.col("l_orderkey"), "left_anti").select("o_orderkey"))
 
@@ -64,20 +64,20 @@ def range_join(points: DataFrame, spans: DataFrame, at: str, start: str, stop: s
 
 def _span(s: SparkSession, d: str) -> DataFrame:
     points = _T(s, d, "events").select("event_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
-    spans = points.where("event_id % 100 = 5").select(F.col("event_id").alias("span_id"), F.col("t").alias("a"), (F.col("t") + 3_600_000_000 * 3).alias("b"))
-    return range_join(points, spans, "t", "a", "b", 3_600_000_000).select("event_id", "span_id")
+    spans = points.select(F.col("event_id").alias("span_id"), F.col("t").alias("a"), (F.col("t") + 60_000_000 * 10).alias("b"))
+    return range_join(points, spans, "t", "a", "b", 600_000_000).select("event_id", "span_id")
 
 
 QUERIES["join_range"] = _span
-ORACLES["join_range"] = "select e.event_id, s.event_id as span_id from events e join events s on s.event_id % 100 = 5 and e.ts >= s.ts and e.ts < s.ts + interval 3 hours"
+ORACLES["join_range"] = "select e.event_id, s.event_id as span_id from events e join events s on e.ts >= s.ts and e.ts < s.ts + interval 10 minutes"
 
 
 def _overlap(s: SparkSession, d: str) -> DataFrame:
     from querydelta.sources.scenarios import store_tables
 
     t = store_tables(s, d, "mixed_all")
-    o = t["orders"].history.select("o_orderkey", "o_custkey", F.col("_from").alias("fo"), F.col("_to").alias("eo"))
-    c = t["customer"].history.select("c_custkey", F.col("_from").alias("fc"), F.col("_to").alias("ec"))
+    o = t["orders"].history.select("o_orderkey", "o_custkey", F.col("_from").alias("fo"), F.coalesce("_to", F.lit(99)).alias("eo"))
+    c = t["customer"].history.select("c_custkey", F.col("_from").alias("fc"), F.coalesce("_to", F.lit(99)).alias("ec"))
     j = o.join(c, (F.col("o_custkey") == F.col("c_custkey")) & (F.col("fo") < F.col("ec")) & (F.col("fc") < F.col("eo")))
     return j.select("o_orderkey", F.greatest("fo", "fc").cast("long").alias("since"), F.least("eo", "ec").cast("long").alias("until"))
 
@@ -140,8 +140,8 @@ _q("topk_global", "select event_id, value from events order by value desc, event
 _q("topk_per_group", "select user_id, event_id from (select *, row_number() over (partition by user_id order by value desc, event_id) as n from events) where n <= 3")(
     lambda events: events.withColumn("n", F.row_number().over(Window.partitionBy("user_id").orderBy(F.desc("value"), "event_id"))).where("n <= 3").select("user_id", "event_id")
 )
-_A, _B = "select o_custkey as k from orders where o_orderkey % 2 = 0", "select o_custkey as k from orders where o_orderkey % 3 = 0"
-_sets = lambda df: (df.where("o_orderkey % 2 = 0").select(F.col("o_custkey").alias("k")), df.where("o_orderkey % 3 = 0").select(F.col("o_custkey").alias("k")))
+_A, _B = "select o_custkey as k from orders where o_orderstatus <> 'F'", "select o_custkey as k from orders where o_orderpriority < '3'"
+_sets = lambda df: (df.where("o_orderstatus <> 'F'").select(F.col("o_custkey").alias("k")), df.where("o_orderpriority < '3'").select(F.col("o_custkey").alias("k")))
 for _name, _f, _sql in (
     ("set_union_all", lambda a, b: a.union(b), "union all"), ("set_union_distinct", lambda a, b: a.union(b).distinct(), "union"), ("set_intersect", lambda a, b: a.intersect(b), "intersect"),
     ("set_intersect_all", lambda a, b: a.intersectAll(b), "intersect all"), ("set_except", lambda a, b: a.subtract(b), "except"), ("set_except_all", lambda a, b: a.exceptAll(b), "except all"),
