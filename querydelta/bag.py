@@ -34,8 +34,11 @@ def with_kind(rows: DataFrame) -> DataFrame:
 
 def pair_updates(rows: DataFrame, key: list[str]) -> DataFrame:
     """Signed rows as I, D and U rows with old values in `_old`: the D and I rows of one key become
-    one U row; a key that changes stays D and I.  Null keys pair with null keys."""
+    one U row; a key that changes stays D and I.  Null keys pair with null keys; without a key nothing
+    pairs."""
     cols = [c for c in rows.columns if c != WEIGHT]
+    if not key:
+        return with_kind(rows).withColumn("_old", F.lit(None).cast(rows.select(*cols).schema))
     order = Window.partitionBy(*key, WEIGHT).orderBy(*[c for c in cols if c not in key] or key)
     rows = rows.withColumn("_n", F.row_number().over(order))
     row = F.struct(*cols)

@@ -19,6 +19,16 @@ class SlotTable:
     def version(self) -> int | None:
         return self._live()["version"]
 
+    def read_at(self, version: int) -> DataFrame | None:
+        """The state of a version that either slot holds: the live one, or the one before it, which a
+        refresh that is repeated after a crash starts from."""
+        live = self._live()
+        if live["version"] == version:
+            return self.read()
+        if live.get("before") == version:
+            return self.spark.read.parquet(f"{self.path}/{self.name}/slot={1 - live['slot']}")
+        return None
+
     def read(self) -> DataFrame | None:
         live = self._live()
         return None if live["version"] is None else self.spark.read.parquet(f"{self.path}/{self.name}/slot={live['slot']}")
@@ -30,4 +40,5 @@ class SlotTable:
         return idle
 
     def turn(self, slot: int, version: int) -> None:
-        self.store.put(self.name, {"slot": slot, "version": version})
+        live = self._live()
+        self.store.put(self.name, {"slot": slot, "version": version, "before": live["version"] if live["slot"] != slot else None})

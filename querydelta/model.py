@@ -7,13 +7,18 @@ from dataclasses import dataclass, field
 
 @dataclass(frozen=True)
 class ForeignKey:
-    """child.columns references parent.parent_columns."""
+    """child.columns references parent.parent_columns.
+
+    cascade: a deleted parent takes its children along, else it can't go while it has any; units: child
+    rows mostly come (and go) in the transaction of their parent rows.
+    """
 
     child: str
     parent: str
     columns: tuple[str, ...]
     parent_columns: tuple[str, ...]
     cascade: bool = True
+    units: bool = False
 
 
 @dataclass(frozen=True)
@@ -77,9 +82,13 @@ class Term:
 
 @dataclass(frozen=True)
 class RefreshPlan:
+    """Terms to sum up, or with `units` the keys along which deltas are joined with each other first."""
+
     method: str
     terms: tuple[Term, ...]
     reasons: tuple[str, ...] = ()
+    units: tuple[ForeignKey, ...] = ()
+    slot: str = "ins"
 
     @property
     def past_images(self) -> int:

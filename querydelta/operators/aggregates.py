@@ -13,6 +13,7 @@ from pyspark.sql import types as T
 
 from querydelta.bag import WEIGHT
 
+NUMBERS = (T.NumericType,)
 #: Digits after the point that sums of doubles keep, unless the caller says.
 DOUBLE_SCALE = 10
 

@@ -42,6 +42,19 @@ class TableSink:
         self.check_shape(watch, delta)
         delta.write.mode("overwrite").parquet(f"{self.path}/_watch={watch}/_version={version}")
 
+    def versions(self, watch: str) -> list[int]:
+        """Versions that have rows, committed or not."""
+        jvm = self.spark._jvm
+        at = jvm.org.apache.hadoop.fs.Path(f"{self.path}/_watch={watch}")
+        fs = at.getFileSystem(self.spark._jsc.hadoopConfiguration())
+        names = [s.getPath().getName() for s in fs.listStatus(at)] if fs.exists(at) else []
+        return sorted(int(n.split("=")[1]) for n in names if n.startswith("_version="))
+
+    def drop(self, watch: str, version: int) -> None:
+        jvm = self.spark._jvm
+        at = jvm.org.apache.hadoop.fs.Path(f"{self.path}/_watch={watch}/_version={version}")
+        at.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(at, True)
+
     def read(self, watch: str, versions: list[int]) -> DataFrame | None:
         paths = [f"{self.path}/_watch={watch}/_version={v}" for v in versions]
         return self.spark.read.option("basePath", self.path).parquet(*paths) if paths else None
