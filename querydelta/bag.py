@@ -8,6 +8,15 @@ from pyspark.sql import functions as F
 WEIGHT, KIND = "_w", "_kind"
 
 
+#: Rows up to which a frame of known size is sent to every task rather than shuffled against.
+BROADCAST_ROWS = 200_000
+
+
+def small(df: DataFrame, rows: int | None) -> DataFrame:
+    """The frame, marked for broadcast if it is known to have few rows; else the join is a shuffle."""
+    return F.broadcast(df) if rows is not None and rows <= BROADCAST_ROWS else df
+
+
 def bag_minus(a: DataFrame, b: DataFrame) -> DataFrame:
     """Rows of a without those of b, keeping multiplicities."""
     return a.exceptAll(b.select(a.columns))

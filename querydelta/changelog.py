@@ -7,13 +7,14 @@ consumes the half-open window (lo, hi].
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .bag import WEIGHT
+from .bag import WEIGHT, small
 from .storage import held
 
 META = ("_image", "_dml", "_ver", "_seq")
@@ -55,7 +56,9 @@ class VersionedTable:
     """A table at a pinned window: its current image, its log of the window and its row identity.
 
     history: rows with the interval [_from, _to) of versions in which they hold, `_to` null while they
-    do, for past images read from storage; kept: the earliest version that history still answers.
+    do, for past images read from storage; past: the same by a function of the version; kept: the
+    earliest version that history still answers; log_rows: rows of the log in the window, from commit
+    metadata, if known.
     """
 
     name: str
@@ -66,6 +69,8 @@ class VersionedTable:
     history: DataFrame | None = None
     kept: int = 0
     changed: bool = True
+    log_rows: int | None = None
+    past: Callable[[int], DataFrame] | None = None
 
     @cached_property
     def _net(self) -> DataFrame:
@@ -76,12 +81,12 @@ class VersionedTable:
         self.__dict__["_net"] = held(self._net)
         return self
 
-    def cut(self, column: str, keys: DataFrame) -> "VersionedTable":
-        """The table with its current image cut to rows whose column is among `keys` (one column); its
-        changes are all kept.  Images derived from it are right for these keys."""
+    def cut(self, column: str, keys: DataFrame, rows: int | None = None) -> "VersionedTable":
+        """The table with its current image cut to rows whose column is among `keys` (one column, at most
+        `rows` if known); its changes are all kept.  Images derived from it are right for these keys."""
         (key,) = keys.columns
-        near = held(self.current.join(keys.select(F.col(key).alias("_near")), F.col(column).eqNullSafe(F.col("_near")), "left_semi"))
-        out = VersionedTable(self.name, near, self.log, self.rid, self.lo, changed=self.changed)
+        near = held(self.current.join(small(keys.select(F.col(key).alias("_near")), rows), F.col(column).eqNullSafe(F.col("_near")), "left_semi"))
+        out = VersionedTable(self.name, near, self.log, self.rid, self.lo, changed=self.changed, log_rows=self.log_rows)
         out.__dict__["_net"] = self._net
         return out
 
@@ -100,7 +105,7 @@ class VersionedTable:
     def core(self) -> DataFrame:
         """Rows that were there before and are after: the current image without what came."""
         keys = self.ins().select(*[F.col(c).alias(f"_k{i}") for i, c in enumerate(self.rid)])
-        return self.current.join(keys, [self.current[c].eqNullSafe(keys[f"_k{i}"]) for i, c in enumerate(self.rid)], "left_anti")
+        return self.current.join(small(keys, self.log_rows), [self.current[c].eqNullSafe(keys[f"_k{i}"]) for i, c in enumerate(self.rid)], "left_anti")
 
     def old(self, via: str = "query") -> DataFrame:
         """The image at the window's start: derived from the current one, or read from storage."""
@@ -111,6 +116,8 @@ class VersionedTable:
         return self.core().unionByName(self.dele())
 
     def at(self, version: int) -> DataFrame:
+        if self.past is not None:
+            return self.past(version)
         if self.history is None or version < self.kept:
             raise PastImageUnavailable(f"{self.name} at version {version}")
         return self.history.where((F.col("_from") <= version) & (F.col("_to").isNull() | (F.col("_to") > version))).drop("_from", "_to")

@@ -136,7 +136,7 @@ class Database:
         """The tables of a refresh, all at the window (lo, hi]."""
         out = {}
         for n, seen in self.kinds(lo, hi, names).items():
-            t = VersionedTable(n, self.image(n, hi), self.log(n, lo, hi), self.table(n)["rid"], lo, changed=bool(seen))
+            t = VersionedTable(n, self.image(n, hi), self.log(n, lo, hi), self.table(n)["rid"], lo, changed=bool(seen), log_rows=2 * sum(seen.values()), past=lambda v, n=n: self.image(n, v))
             out[n] = t.persist() if seen else t
         return out
 

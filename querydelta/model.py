@@ -32,11 +32,12 @@ class Increasing:
 
 @dataclass(frozen=True)
 class Edge:
-    """An inner equi join."""
+    """An inner equi join.  parent: the side whose columns are a key, if one is known to be."""
 
     left: str
     right: str
     on: tuple[tuple[str, str], ...]
+    parent: str | None = None
 
 
 @dataclass(frozen=True)

@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from querydelta.bag import WEIGHT
+from querydelta.bag import WEIGHT, small
 
 NUMBERS = (T.NumericType,)
 #: Digits after the point that sums of doubles keep, unless the caller says.
@@ -53,9 +53,12 @@ def delta_state(change: DataFrame, group: list[str], value: str, scale: int | No
 STATE = ("n_rows", "n_values", "total", "squares")
 
 
-def both_states(carried: DataFrame, change: DataFrame, group: list[str]) -> DataFrame:
+def both_states(carried: DataFrame, change: DataFrame, group: list[str], rows: int | None = None) -> DataFrame:
     """Touched groups only: state before (old_*) and after (new_*).  The change is preserved, so a
-    group first seen in it isn't lost; null group keys are groups like any other."""
+    group first seen in it isn't lost; null group keys are groups like any other.  rows: of the window's
+    log, if known; the state is then cut to the groups of few before anything is shuffled."""
+    if group and rows is not None:
+        carried = near(carried, change, group, rows)
     was = carried.select(*[F.col(g).alias(f"_g{i}") for i, g in enumerate(group)], *[F.col(c).alias(f"old_{c}") for c in STATE])
     if group:
         on = [change[g].eqNullSafe(was[f"_g{i}"]) for i, g in enumerate(group)]
@@ -67,6 +70,12 @@ def both_states(carried: DataFrame, change: DataFrame, group: list[str]) -> Data
     return both.select(*group, *before, *after)
 
 
+def near(carried: DataFrame, change: DataFrame, group: list[str], rows: int | None) -> DataFrame:
+    """Carried rows of groups that the change (of at most `rows`) touches."""
+    keys = change.select(*[F.col(g).alias(f"_t{i}") for i, g in enumerate(group)])
+    return carried.join(small(keys, rows), [carried[g].eqNullSafe(F.col(f"_t{i}")) for i, g in enumerate(group)], "left_semi")
+
+
 def total(prefix: str) -> Column:
     """SUM: null when the group has no value."""
     return F.when(F.col(f"{prefix}_n_values") > 0, F.col(f"{prefix}_total"))
@@ -101,9 +110,9 @@ def classify(states: DataFrame, group: list[str], outputs: dict[str, tuple[Colum
     return states.select(*group, *shown, kind.alias("kind"), *old).where(F.col("kind").isNotNull())
 
 
-def sum_refresh(carried: DataFrame, change: DataFrame, group: list[str], value: str, name: str = "total", below: float | None = None) -> DataFrame:
+def sum_refresh(carried: DataFrame, change: DataFrame, group: list[str], value: str, name: str = "total", below: float | None = None, rows: int | None = None) -> DataFrame:
     """Delta of SELECT group, SUM(value) GROUP BY group [HAVING SUM(value) < below]."""
-    states = both_states(carried, delta_state(change, group, value), group)
+    states = both_states(carried, delta_state(change, group, value), group, rows)
     having = None if below is None else (total("old") < below, total("new") < below)
     return classify(states, group, {name: (total("old"), total("new"))}, having)
 

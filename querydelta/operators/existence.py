@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from querydelta.bag import WEIGHT, query_delta, signed
+from querydelta.bag import WEIGHT, query_delta, signed, small
 from querydelta.changelog import VersionedTable
 from querydelta.storage import held
 
@@ -18,8 +18,8 @@ def _key(df: DataFrame, column: str, where: str | None) -> DataFrame:
     return (df.where(where) if where else df).select(F.col(column).alias("_s")).where(F.col("_s").isNotNull())
 
 
-def _has(df: DataFrame, column: str, keys: DataFrame, there: bool = True) -> DataFrame:
-    return df.join(keys, F.col(column) == F.col("_s"), "left_semi" if there else "left_anti")
+def _has(df: DataFrame, column: str, keys: DataFrame, there: bool = True, rows: int | None = None) -> DataFrame:
+    return df.join(small(keys, rows), F.col(column) == F.col("_s"), "left_semi" if there else "left_anti")
 
 
 def _near(outer: VersionedTable, sub: VersionedTable, on: tuple[str, str], where: str | None) -> tuple[VersionedTable, VersionedTable]:
@@ -28,7 +28,8 @@ def _near(outer: VersionedTable, sub: VersionedTable, on: tuple[str, str], where
     a, b = on
     moved = held(_key(sub.chg(), b, where).distinct())
     asked = held(moved.unionByName(_key(outer.chg(), a, None)).distinct())
-    return outer.cut(a, moved), sub.cut(b, asked)
+    both = None if sub.log_rows is None or outer.changed and outer.log_rows is None else sub.log_rows + (outer.log_rows or 0)
+    return outer.cut(a, moved, sub.log_rows), sub.cut(b, asked, both)
 
 
 def semi_refresh(outer: VersionedTable, sub: VersionedTable, on: tuple[str, str], where: str | None = None) -> DataFrame:
@@ -38,8 +39,8 @@ def semi_refresh(outer: VersionedTable, sub: VersionedTable, on: tuple[str, str]
     came, went = _key(sub.ins(), b, where), _key(sub.dele(), b, where)
     before, after = _key(sub.old(), b, where), _key(sub.new(), b, where)
     stays = outer.core()
-    enter = _has(outer.ins(), a, after).unionByName(_has(_has(stays, a, came), a, before, False))
-    leave = _has(outer.dele(), a, before).unionByName(_has(_has(stays, a, went), a, after, False))
+    enter = _has(outer.ins(), a, after).unionByName(_has(_has(stays, a, came, rows=sub.log_rows), a, before, False))
+    leave = _has(outer.dele(), a, before).unionByName(_has(_has(stays, a, went, rows=sub.log_rows), a, after, False))
     return signed(enter, 1).unionByName(signed(leave, -1))
 
 
@@ -50,8 +51,8 @@ def anti_refresh(outer: VersionedTable, sub: VersionedTable, on: tuple[str, str]
     came, went = _key(sub.ins(), b, where), _key(sub.dele(), b, where)
     before, after = _key(sub.old(), b, where), _key(sub.new(), b, where)
     stays = outer.core()
-    enter = _has(outer.ins(), a, after, False).unionByName(_has(_has(stays, a, went), a, after, False))
-    leave = _has(outer.dele(), a, before, False).unionByName(_has(_has(stays, a, came), a, before, False))
+    enter = _has(outer.ins(), a, after, False).unionByName(_has(_has(stays, a, went, rows=sub.log_rows), a, after, False))
+    leave = _has(outer.dele(), a, before, False).unionByName(_has(_has(stays, a, came, rows=sub.log_rows), a, before, False))
     return signed(enter, 1).unionByName(signed(leave, -1))
 
 
@@ -109,11 +110,13 @@ def counted_refresh(outer: VersionedTable, sub: VersionedTable, state: DataFrame
     change = sub.chg()
     change = (change.where(where) if where else change).where(F.col(b).isNotNull()).groupBy(F.col(b).alias("_s")).agg(F.sum(WEIGHT).alias("d"))
     asked = change.unionByName(outer.chg().where(F.col(a).isNotNull()).select(F.col(a).alias("_s"), F.lit(0).cast("long").alias("d"))).groupBy("_s").agg(F.sum("d").alias("d"))
+    if sub.log_rows is not None and (outer.log_rows is not None or not outer.changed):
+        state = state.join(small(asked.select("_s"), sub.log_rows + (outer.log_rows or 0)), "_s", "left_semi")
     now = held(asked.join(state, "_s", "left").select("_s", F.coalesce("matches", F.lit(0)).alias("was"), (F.coalesce("matches", F.lit(0)) + F.col("d")).alias("now")))
     has_old, has_new = now.where("was > 0").select("_s"), now.where("now > 0").select("_s")
     turned_on, turned_off = now.where("was = 0 and now > 0").select("_s"), now.where("was > 0 and now = 0").select("_s")
     want = not anti
-    stays = outer.cut(a, turned_on.unionByName(turned_off)).core()
+    stays = outer.cut(a, turned_on.unionByName(turned_off), sub.log_rows).core()
     enter = _has(outer.ins(), a, has_new, want).unionByName(_has(stays, a, turned_off if anti else turned_on))
     leave = _has(outer.dele(), a, has_old, want).unionByName(_has(stays, a, turned_on if anti else turned_off))
     return signed(enter, 1).unionByName(signed(leave, -1)), now.select("_s", F.col("now").alias("matches"))

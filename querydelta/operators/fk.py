@@ -7,10 +7,10 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from querydelta.bag import WEIGHT, cancel, pair_updates
+from querydelta.bag import WEIGHT, small
 from querydelta.model import ForeignKey, JoinShape, RefreshPlan
 from querydelta.operators import joins
 from querydelta.plans import algebra
@@ -91,28 +91,31 @@ def guarded_mixed(shape: JoinShape, tables: Tables, fks: list[ForeignKey]) -> Re
 # --- units: child rows that come or go together with their parent rows -------------------------
 
 
-def split_units(child: DataFrame, parent: DataFrame, key: ForeignKey) -> DataFrame:
-    """The child's delta with its parent's where that is in the delta too; `_unit` tells which."""
-    marked = parent.withColumn("_unit", F.lit(True))
+def split_units(child: DataFrame, parent: DataFrame, key: ForeignKey, rows: int | None = None) -> DataFrame:
+    """The child's delta with its parent's (at most `rows`, if known) where that is in the delta too;
+    `_unit` tells which."""
+    marked = small(parent.withColumn("_unit", F.lit(True)), rows)
     on = [F.col(a) == F.col(b) for a, b in zip(key.columns, key.parent_columns)]
     return child.join(marked, on, "left").withColumn("_unit", F.coalesce("_unit", F.lit(False)))
 
 
 def units_hold(tables: Tables, key: ForeignKey, slot: str = "ins") -> DataFrame:
     """One row: child rows of the delta, those with their parent in it, and whether all have."""
-    parts = split_units(tables[key.child].image(slot), tables[key.parent].image(slot), key)
+    parts = split_units(tables[key.child].image(slot), tables[key.parent].image(slot), key, tables[key.parent].log_rows)
     return parts.agg(F.count("*").alias("child_rows"), F.sum(F.col("_unit").cast("long")).alias("matched")).select("child_rows", F.coalesce("matched", F.lit(0)).alias("matched"), (F.col("child_rows") == F.coalesce("matched", F.lit(0))).alias("holds"))
 
 
 def _rest(frame: DataFrame, done: set[str], shape: JoinShape, tables: Tables, slot: str) -> DataFrame:
-    """The frame joined with current images of the remaining tables, inner and filtered."""
-    have = set(done)
+    """The frame joined with current images of the remaining tables, inner and filtered.  It holds rows
+    of the child's delta, so few are sent to the tables while these are parents."""
+    have, most = set(done), tables[shape.tables[0]].log_rows
     while have != set(shape.tables):
         e = next(e for e in shape.edges if (e.left in have) != (e.right in have))
         name = e.right if e.left in have else e.left
         right = tables[name].image(slot)
         right = right.where(shape.filters[name]) if name in shape.filters else right
-        frame, have = frame.join(right, [F.col(a) == F.col(b) for a, b in e.on]), have | {name}
+        frame, have = small(frame, most).join(right, [F.col(a) == F.col(b) for a, b in e.on]), have | {name}
+        most = most if e.parent == name else None
     return frame
 
 
@@ -129,22 +132,34 @@ def units_only(shape: JoinShape, tables: Tables, key: ForeignKey, slot: str = "i
     on = [F.col(a) == F.col(b) for a, b in zip(key.columns, key.parent_columns)]
     child = _filtered(tables[key.child].image(slot), shape, key.child)
     parent = _filtered(tables[key.parent].image(slot), shape, key.parent)
-    out = _rest(child.join(parent, on), {key.child, key.parent}, shape, tables, rest)
+    out = _rest(child.join(small(parent, tables[key.parent].log_rows), on), {key.child, key.parent}, shape, tables, rest)
     return _finish(out, shape, slot)
 
 
-def units_split(shape: JoinShape, tables: Tables, key: ForeignKey, slot: str = "ins", one_plan: bool = True, rest: str = "new") -> DataFrame:
+def _none_lone(parts: DataFrame, probe: str) -> bool:
+    """Whether no child row is without its parent: by the first such row, by their count, or by a count
+    taken along while the split is written."""
+    if probe == "count":
+        return parts.where("not _unit").count() == 0
+    if probe == "observe":
+        seen = Observation()
+        parts.observe(seen, F.count(F.when(~F.col("_unit"), 1)).alias("lone")).write.format("noop").mode("overwrite").save()
+        return seen.get["lone"] == 0
+    return parts.where("not _unit").isEmpty()
+
+
+def units_split(shape: JoinShape, tables: Tables, key: ForeignKey, slot: str = "ins", one_plan: bool = True, rest: str = "new", probe: str = "empty") -> DataFrame:
     """Child rows with their parent in the delta are finished from it; only the others read the
-    parent's current image.  The split is kept on disk, so it runs once; with one plan the second
-    branch is dropped by adaptive execution when nothing is left for it, with two steps it is not
-    even planned."""
+    parent's current image.  The split is kept, so it runs once; with one plan the second branch is
+    dropped by adaptive execution when nothing is left for it, with two steps (probe: empty, count or
+    observe) it is not even planned."""
     child = _filtered(tables[key.child].image(slot), shape, key.child)
-    parts = held(split_units(child, tables[key.parent].image(slot), key))
+    parts = held(split_units(child, tables[key.parent].image(slot), key, tables[key.parent].log_rows))
     child_columns = tables[key.child].current.columns
     hit = _filtered(parts.where("_unit").drop("_unit"), shape, key.parent)
     done = _rest(hit, {key.child, key.parent}, shape, tables, rest)
     lone = parts.where("not _unit").select(*child_columns)
-    if not one_plan and lone.isEmpty():
+    if not one_plan and _none_lone(parts, probe):
         return _finish(done, shape, slot)
     return _finish(done.select(*shape.output).unionByName(_rest(lone, {key.child}, shape, tables, rest).select(*shape.output)), shape, slot)
 
@@ -152,25 +167,24 @@ def units_split(shape: JoinShape, tables: Tables, key: ForeignKey, slot: str = "
 def units_chain(shape: JoinShape, tables: Tables, fks: list[ForeignKey]) -> DataFrame:
     """The split at every hop of a chain: what found its parent in the delta goes on with it, the
     others take the current image; both go on to the next hop together."""
-    frame = _filtered(tables[shape.tables[0]].ins(), shape, shape.tables[0])
+    frame, most = _filtered(tables[shape.tables[0]].ins(), shape, shape.tables[0]), tables[shape.tables[0]].log_rows
     for child, parent in zip(shape.tables, shape.tables[1:]):
         key = next(k for k in fks if k.child == child and k.parent == parent)
         on = [F.col(a) == F.col(b) for a, b in zip(key.columns, key.parent_columns)]
         current = tables[parent].new()
         if not tables[parent].changed:
-            frame = frame.join(_filtered(current, shape, parent), on)
+            frame = small(frame, most).join(_filtered(current, shape, parent), on)
             continue
-        parts = held(split_units(frame, tables[parent].ins(), key))
+        parts = held(split_units(frame, tables[parent].ins(), key, tables[parent].log_rows))
         columns = [c for c in parts.columns if c != "_unit"]
         hit = _filtered(parts.where("_unit").select(*columns), shape, parent)
-        lone = parts.where("not _unit").select(*frame.columns).join(_filtered(current, shape, parent), on)
+        lone = small(parts.where("not _unit").select(*frame.columns), most).join(_filtered(current, shape, parent), on)
         frame = hit.unionByName(lone.select(*columns))
     return _finish(frame, shape, "ins")
 
 
 def _finish(rows: DataFrame, shape: JoinShape, slot: str) -> DataFrame:
-    rows = rows.select(*shape.output, F.lit(1 if slot == "ins" else -1).cast("long").alias(WEIGHT))
-    return pair_updates(cancel(rows), list(shape.key))
+    return algebra.netted(rows.select(*shape.output, F.lit(1 if slot == "ins" else -1).cast("long").alias(WEIGHT)), shape)
 
 
 def check_fk(child: DataFrame, parent: DataFrame, key: ForeignKey) -> DataFrame:

@@ -9,6 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from querydelta.bag import small
 from querydelta.model import Increasing
 from querydelta.operators.aggregates import scale_of
 
@@ -49,20 +50,31 @@ def widest(frames: list[tuple[int, int]]) -> int:
     return max([0, *(-start for start, _ in frames)])
 
 
-def rows_refresh(new: DataFrame, carry: DataFrame, part: list[str], order: list[str], m: int, outputs: dict[str, Column]) -> tuple[DataFrame, DataFrame]:
-    """(outputs for the new rows, next carry): window functions over carry and new rows together."""
-    both = carry.withColumn("_new", F.lit(False)).unionByName(new.withColumn("_new", F.lit(True)))
+def _touched(carry: DataFrame, new: DataFrame, part: list[str], n: int | None, there: bool = True) -> DataFrame:
+    """Carried rows of partitions that have new rows (at most `n`, if known), or of the others."""
+    keys = new.select(*[F.col(c).alias(f"_t{i}") for i, c in enumerate(part)])
+    on = [carry[c].eqNullSafe(F.col(f"_t{i}")) for i, c in enumerate(part)]
+    return carry.join(small(keys, n), on, "left_semi" if there else "left_anti")
+
+
+def rows_refresh(new: DataFrame, carry: DataFrame, part: list[str], order: list[str], m: int, outputs: dict[str, Column], n: int | None = None) -> tuple[DataFrame, DataFrame]:
+    """(outputs for the new rows, next carry): window functions over new rows and what is carried of
+    their partitions; other partitions are carried on as they are.  n: new rows at most, if known."""
+    near = _touched(carry, new, part, n)
+    both = near.withColumn("_new", F.lit(False)).unionByName(new.withColumn("_new", F.lit(True)))
     done = both.withColumns(outputs).where("_new").drop("_new")
-    return done, last_rows(both.drop("_new"), part, order, m)
+    return done, last_rows(both.drop("_new"), part, order, m).unionByName(_touched(carry, new, part, n, there=False))
 
 
-def range_refresh(new: DataFrame, carry: DataFrame, part: list[str], key: str, width: int, outputs: dict[str, Column]) -> tuple[DataFrame, DataFrame]:
+def range_refresh(new: DataFrame, carry: DataFrame, part: list[str], key: str, width: int, outputs: dict[str, Column], n: int | None = None) -> tuple[DataFrame, DataFrame]:
     """The same for RANGE frames of `width` back in the key's unit; the order must be strict.  The
     next carry holds what lies within the width of each partition's last key."""
-    both = carry.withColumn("_new", F.lit(False)).unionByName(new.withColumn("_new", F.lit(True)))
+    near = _touched(carry, new, part, n)
+    both = near.withColumn("_new", F.lit(False)).unionByName(new.withColumn("_new", F.lit(True)))
     done = both.withColumns(outputs).where("_new").drop("_new")
     last = F.max(key).over(Window.partitionBy(*part))
-    return done, both.drop("_new").withColumn("_last", last).where(F.col(key) >= F.col("_last") - width).drop("_last")
+    moved = both.drop("_new").withColumn("_last", last).where(F.col(key) >= F.col("_last") - width).drop("_last")
+    return done, moved.unionByName(_touched(carry, new, part, n, there=False))
 
 
 CUMULATIVE = ("c_rows", "c_values", "c_sum", "c_squares", "c_low", "c_high", "c_first")
@@ -82,13 +94,13 @@ def cumulative_state(rows: DataFrame, part: list[str], order: list[str], value:
     return rows.groupBy(*part).agg(F.count("*").alias("c_rows"), F.count(v).alias("c_values"), F.sum(v.cast(_exact(rows, value))).cast(_exact(rows, value)).alias("c_sum"), F.sum(_square(v)).alias("c_squares"), F.min(v).alias("c_low"), F.max(v).alias("c_high"), F.min_by(F.struct(v.alias("v")), F.struct(*order))["v"].alias("c_first"))
 
 
-def cumulative_refresh(new: DataFrame, carry: DataFrame, part: list[str], order: list[str], value: str) -> DataFrame:
+def cumulative_refresh(new: DataFrame, carry: DataFrame, part: list[str], order: list[str], value: str, n: int | None = None) -> DataFrame:
     """New rows with running count, values, sum, average, deviation, extremes and first value of their partition:
     running values over the new rows alone, moved by what is carried.  Null keys are partitions too."""
     run = Window.partitionBy(*part).orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow)
     v, kind = F.col(value), _exact(new, value)
     own = new.withColumns({"_n": F.count("*").over(run), "_k": F.count(v).over(run), "_s": F.sum(v.cast(kind)).over(run).cast(kind), "_q": F.sum(_square(v)).over(run), "_lo": F.min(v).over(run), "_hi": F.max(v).over(run), "_f": F.first(v).over(run)})
-    held = carry.select(*[F.col(c).alias(f"_p{i}") for i, c in enumerate(part)], *CUMULATIVE)
+    held = _touched(carry, new, part, n).select(*[F.col(c).alias(f"_p{i}") for i, c in enumerate(part)], *CUMULATIVE)
     own = own.join(held, [own[c].eqNullSafe(held[f"_p{i}"]) for i, c in enumerate(part)], "left")
     zero = F.lit(0)
     k = F.col("_k") + F.coalesce("c_values", zero)

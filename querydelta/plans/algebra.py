@@ -7,7 +7,7 @@ from itertools import chain, combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from querydelta.bag import WEIGHT, cancel, pair_updates, signed
+from querydelta.bag import WEIGHT, cancel, pair_updates, signed, small
 from querydelta.changelog import VersionedTable
 from querydelta.model import JoinShape, RefreshPlan, Term
 
@@ -59,7 +59,8 @@ def staircase(order: list[str], root: str, parents: dict[str, list[str]]) -> lis
 
 def lower(term: Term, shape: JoinShape, tables: Tables, via: str = "query") -> DataFrame:
     """The term's rows, signed.  Joins start from the smallest leaf, a delta, and follow the edges;
-    filters and columns are left to be pushed down."""
+    filters and columns are left to be pushed down.  While joins go to parents the rows can't become more
+    than the delta's, so that few are sent to the tables instead of shuffling these."""
     weights, frames = [], {}
     for name, slot in term.slots:
         df = tables[name].image(slot, via)
@@ -72,12 +73,15 @@ def lower(term: Term, shape: JoinShape, tables: Tables, via: str = "query") -> D
     rank = {"chg": 0, "ins": 0, "dele": 0, "new": 1, "core": 2, "old": 2}
     first = min(shape.tables, key=lambda t: rank[term.of(t)])
     out, have = frames[first], {first}
+    most = tables[first].log_rows if rank[term.of(first)] == 0 else None
     while len(have) < len(shape.tables):
         edges = [e for e in shape.edges if (e.left in have) != (e.right in have)]
         edge = min(edges, key=lambda e: rank[term.of(e.right if e.left in have else e.left)])
         name = edge.right if edge.left in have else edge.left
         on = [F.col(a) == F.col(b) for a, b in edge.on]
-        out, have = out.join(frames[name], on), have | {name}
+        right = small(frames[name], tables[name].log_rows) if rank[term.of(name)] == 0 else frames[name]
+        out, have = small(out, most).join(right, on), have | {name}
+        most = most if edge.parent == name else None
     weight = F.lit(term.sign).cast("long")
     for w in weights:
         weight = weight * w
@@ -100,8 +104,15 @@ def run(plan: RefreshPlan | list[Term], shape: JoinShape, tables: Tables, via: s
     if isinstance(plan, RefreshPlan) and plan.method == RECOMPUTE:
         return recompute(shape, tables, via, paired)
     terms = list(plan.terms) if isinstance(plan, RefreshPlan) else plan
-    rows = cancel(signed_rows(terms, shape, tables, via))
-    return pair_updates(rows, list(shape.key)) if paired else rows
+    return netted(signed_rows(terms, shape, tables, via), shape, paired)
+
+
+def netted(rows: DataFrame, shape: JoinShape, paired: bool = True) -> DataFrame:
+    """Signed rows cancelled and paired.  They are dealt by the key once: what groups by more columns, or
+    by the key again, needs no further shuffle."""
+    if not paired:
+        return cancel(rows)
+    return pair_updates(cancel(rows.repartition(*shape.key) if shape.key else rows), list(shape.key))
 
 
 def result(shape: JoinShape, tables: Tables, slot: str, via: str = "version") -> DataFrame:
@@ -111,5 +122,4 @@ def result(shape: JoinShape, tables: Tables, slot: str, via: str = "version") ->
 
 def recompute(shape: JoinShape, tables: Tables, via: str = "version", paired: bool = True) -> DataFrame:
     """The baseline: both results in full."""
-    rows = cancel(signed(result(shape, tables, "new", via), 1).unionByName(signed(result(shape, tables, "old", via), -1)))
-    return pair_updates(rows, list(shape.key)) if paired else rows
+    return netted(signed(result(shape, tables, "new", via), 1).unionByName(signed(result(shape, tables, "old", via), -1)), shape, paired)

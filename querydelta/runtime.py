@@ -217,7 +217,9 @@ class Runtime:
             lone = fk.units_hold(tables, key, plan.slot).first()
             share = 0.0 if lone.holds else 1.0
             spec.extra["dirty_share"] = (1 - RECENT) * dirty + RECENT * share
-        return plan, planner.execute(plan, found.join, tables, self.db.fks)
+        kept = all(lo in self.db.table(t)["snapshots"] for t in found.tables if counts[t])
+        via = planner.choose_past_image(selective=max(t.log_rows or 0 for t in tables.values()) <= bag.BROADCAST_ROWS, kept=kept)
+        return plan, planner.execute(plan, found.join, tables, self.db.fks, via)
 
     def _sums(self, a: AggregateShape, rows: DataFrame) -> DataFrame:
         rows = rows.where(a.where) if a.where else rows
@@ -232,7 +234,7 @@ class Runtime:
         if carried is None:
             carried = self._sums(a, self.db.image(a.table, lo).withColumn(bag.WEIGHT, F.lit(1).cast("long")))
         change = self._sums(a, tables[a.table].chg())
-        states = ag.both_states(carried, change, group)
+        states = ag.both_states(carried, change, group, tables[a.table].log_rows)
         outputs = {n: (_value(f, "old"), _value(f, "new")) for n, f in a.outputs}
         having = None
         if a.having:

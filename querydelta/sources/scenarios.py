@@ -20,6 +20,7 @@ from pyspark.sql import functions as F
 
 from querydelta.carry import SlotTable
 from querydelta.changelog import ChangeLog, VersionedTable, intervals_to_log, window
+from querydelta.metastore import Metastore
 from querydelta.storage import release, shared_dir
 
 START, END, NEVER = 0, 12, 99
@@ -137,13 +138,16 @@ def stored_table(spark: SparkSession, sf_dir: str, what: str, table: str, histor
     def write(path: str) -> None:
         history().withColumn("_to", F.when(F.col("_to") != NEVER, F.col("_to"))).write.parquet(f"{path}/history")
         ChangeLog(spark, f"{path}/log").append(intervals_to_log(spark.read.parquet(f"{path}/history"), RID[table]))
+        per = spark.read.parquet(f"{path}/log").groupBy("_ver").count().collect()  # a row per version
+        Metastore(spark, f"{path}/facts").put("rows", {str(r["_ver"]): r["count"] for r in per})
 
     path = _stored(spark, sf_dir, f"{what}-{table}", write)
     past = spark.read.parquet(f"{path}/history")
     image = VersionedTable(table, past, past, RID[table], lo, past)
     now = _stored(spark, sf_dir, f"{what}-{table}-at-{hi}", lambda p: image.at(hi).write.parquet(p))
     log = ChangeLog(spark, f"{path}/log").window(lo, hi) if changed else intervals_to_log(past, RID[table]).limit(0)
-    out = VersionedTable(table, spark.read.parquet(now), log, RID[table], lo, past, changed=changed)
+    rows = sum(n for v, n in (Metastore(spark, f"{path}/facts").get("rows") or {}).items() if lo < int(v) <= hi)
+    out = VersionedTable(table, spark.read.parquet(now), log, RID[table], lo, past, changed=changed, log_rows=rows if changed else 0)
     return out.persist() if changed else out  # the refresh's terms all read the netted log
 
 

@@ -15,7 +15,7 @@ FKS = [
     ForeignKey("lineitem", "supplier", ("l_suppkey",), ("s_suppkey",)),
 ]
 UNIT = FKS[0]
-_JOIN = {(k.child, k.parent): Edge(k.child, k.parent, tuple(zip(k.columns, k.parent_columns))) for k in FKS}
+_JOIN = {(k.child, k.parent): Edge(k.child, k.parent, tuple(zip(k.columns, k.parent_columns)), k.parent) for k in FKS}
 
 
 def _shape(tables: tuple[str, ...], output: tuple[str, ...], filters: dict[str, str] | None = None) -> JoinShape:
