@@ -98,21 +98,21 @@ METHODS: dict[str, Method] = {
 }
 
 
-def measured(stored: Stored, methods: dict[str, Method], repeats: int, lo: int = 0, hi: int | None = None) -> dict[str, float]:
+def measured(stored: Stored, methods: dict[str, Method], repeats: int, lo: int = 0, hi: int | None = None, narrow: bool = True) -> dict[str, float]:
     """Methods take turns, so that a slow moment of the machine doesn't hit one of them only."""
     times: dict[str, list[float]] = {m: [] for m in methods}
     for _ in range(repeats):
         for name, method in methods.items():
             tables = stored.tables(lo, hi)
             t = time.time()
-            seconds(method(tables))
+            seconds(method(algebra.narrowed(w.K1, tables) if narrow else tables))
             times[name].append(time.time() - t)
     release()
     return {m: round(statistics.median(v), 3) for m, v in times.items()}
 
 
 def counters(stored: Stored, methods: dict[str, Method]) -> dict[str, dict[str, int]]:
-    """Per method: rows and bytes read, shuffle bytes and jobs of one refresh, by Spark's own counts."""
+    """Per method: rows and bytes read, shuffle bytes and stages of one refresh, by Spark's own counts."""
     sc, out = stored.spark.sparkContext, {}
     store, none = sc._jsc.sc().statusStore(), sc._gateway.new_array(sc._gateway.jvm.double, 0)
 
@@ -121,11 +121,11 @@ def counters(stored: Stored, methods: dict[str, Method]) -> dict[str, dict[str,
         return {(s.stageId(), s.attemptId()): (s.inputRecords(), s.inputBytes(), s.shuffleWriteBytes()) for s in (found.apply(i) for i in range(found.size()))}
 
     for name, method in methods.items():
-        df, before, jobs = method(stored.tables()), stages(), len(sc.statusTracker().getJobIdsForGroup())
+        df, before = method(algebra.narrowed(w.K1, stored.tables())), stages()
         seconds(df)
         time.sleep(0.3)  # the counts arrive a moment later
         new = [v for k, v in stages().items() if k not in before]
-        out[name] = {"rows_read": sum(v[0] for v in new), "bytes_read": sum(v[1] for v in new), "shuffle_bytes": sum(v[2] for v in new), "jobs": len(sc.statusTracker().getJobIdsForGroup()) - jobs}
+        out[name] = {"rows_read": sum(v[0] for v in new), "bytes_read": sum(v[1] for v in new), "shuffle_bytes": sum(v[2] for v in new), "stages": len(new)}
     release()
     return out
 
@@ -238,8 +238,8 @@ def past_image_forms(spark: SparkSession, steps: list[int], repeats: int = REPEA
     for step in steps:
         s = inserted(spark, step)
         if not out:
-            measured(s, methods, 1)
-        out.append({"orders": 100 * step, "seconds": measured(s, methods, repeats)})
+            measured(s, methods, 1, narrow=False)
+        out.append({"orders": 100 * step, "seconds": measured(s, methods, repeats, narrow=False)})
     return out
 
 

@@ -9,7 +9,7 @@ WEIGHT, KIND = "_w", "_kind"
 
 
 #: Rows up to which a frame of known size is sent to every task rather than shuffled against.
-BROADCAST_ROWS = 200_000
+BROADCAST_ROWS = 50_000
 
 
 def small(df: DataFrame, rows: int | None) -> DataFrame:

@@ -90,6 +90,18 @@ class VersionedTable:
         out.__dict__["_net"] = self._net
         return out
 
+    def narrow(self, columns: list[str]) -> "VersionedTable":
+        """The table with only these columns and its row identity, in the log too: rows of which others
+        changed have no net effect, and nothing else is shuffled or kept."""
+        keep = [c for c in self.current.columns if c in set(columns) | set(self.rid)]
+        if len(keep) == len(self.current.columns):
+            return self
+        history = self.history.select(*keep, "_from", "_to") if self.history is not None else None
+        past = (lambda v: self.past(v).select(*keep)) if self.past else None
+        log = self.log.select(*keep, *[c for c in META if c in self.log.columns])
+        out = VersionedTable(self.name, self.current.select(*keep), log, self.rid, self.lo, history, self.kept, self.changed, self.log_rows, past)
+        return out.persist() if "_net" in self.__dict__ else out
+
     def new(self) -> DataFrame:
         return self.current
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+from collections.abc import Iterable
 from dataclasses import dataclass, field
 
 
@@ -53,6 +55,13 @@ class JoinShape:
     key: tuple[str, ...]
     filters: dict[str, str] = field(default_factory=dict)
 
+    def columns_of(self, names: Iterable[str]) -> list[str]:
+        """Those of a table's columns that the query reads."""
+        words = set(self.output) | {c for e in self.edges for p in e.on for c in p}
+        for f in self.filters.values():
+            words |= set(re.findall(r"\w+", f))
+        return [n for n in names if n in words]
+
     def __post_init__(self) -> None:
         if missing := set(self.key) - set(self.output):
             raise ValueError(f"key columns are not in the output: {sorted(missing)}")

@@ -57,6 +57,11 @@ def staircase(order: list[str], root: str, parents: dict[str, list[str]]) -> lis
     return [Term(tuple((t, "dele" if t in s else "new") for t in order), -1) for s in closed_choices(root, parents)]
 
 
+def narrowed(shape: JoinShape, tables: Tables) -> Tables:
+    """The shape's tables with the columns that it reads."""
+    return {n: t.narrow(shape.columns_of(t.current.columns)) if n in shape.tables else t for n, t in tables.items()}
+
+
 def lower(term: Term, shape: JoinShape, tables: Tables, via: str = "query") -> DataFrame:
     """The term's rows, signed.  Joins start from the smallest leaf, a delta, and follow the edges;
     filters and columns are left to be pushed down.  While joins go to parents the rows can't become more

@@ -24,7 +24,7 @@ from querydelta.functions.delta import only_kinds
 from querydelta.metastore import Metastore
 from querydelta.model import Increasing, RefreshPlan
 from querydelta.operators import aggregates as ag, fk, windows
-from querydelta.plans import planner
+from querydelta.plans import algebra, planner
 from querydelta.sinks import QueueSink, TableSink
 from querydelta.statement import Change, Require, WatchSpec, parse
 from querydelta.storage import release
@@ -208,7 +208,7 @@ class Runtime:
         return RefreshPlan(planner.RECOMPUTE, (), (found.reason,)), recompute_method(self.spark, self.db.image, list(found.tables))(spec, lo, hi), None
 
     def _join(self, spec: WatchSpec, found: Analysis, tables: dict[str, VersionedTable], lo: int, hi: int) -> tuple[RefreshPlan, DataFrame]:
-        counts = self.db.kinds(lo, hi, found.tables)
+        counts, tables = self.db.kinds(lo, hi, found.tables), algebra.narrowed(found.join, {t: tables[t] for t in found.tables})
         kinds = {t: set(by) for t, by in counts.items()}
         dirty = spec.extra.get("dirty_share", 0.0)
         plan = self.plans.choose(found.join, tables, self.db.fks, kinds, dirty_share=dirty)

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from querydelta.carry import SlotTable
-from querydelta.changelog import ChangeLog, VersionedTable, intervals_to_log, window
+from querydelta.changelog import BUCKET, ChangeLog, VersionedTable, intervals_to_log, window
 from querydelta.metastore import Metastore
 from querydelta.storage import release, shared_dir
 
@@ -116,10 +116,20 @@ def image_sql(table: str, name: str, version: int) -> str:
 
 
 def _views(spark: SparkSession, sf_dir: str, tables: tuple[str, ...]) -> dict[str, DataFrame]:
-    return {t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in tables}
+    return {t: _read(spark, f"{sf_dir}/{t}.parquet") for t in tables}
 
 
 _written: dict[tuple, str] = {}
+_frames: dict[tuple, DataFrame] = {}
+_counts: dict[str, dict[str, int]] = {}
+
+
+def _read(spark: SparkSession, path: str) -> DataFrame:
+    """Files that never change again: listed and their schema read once per session."""
+    key = (id(spark._jsparkSession), spark.sparkContext.applicationId, path)
+    if key not in _frames:
+        _frames[key] = spark.read.parquet(path)
+    return _frames[key]
 
 
 def _stored(spark: SparkSession, sf_dir: str, what: str, write: Callable[[str], None]) -> str:
@@ -142,12 +152,14 @@ def stored_table(spark: SparkSession, sf_dir: str, what: str, table: str, histor
         Metastore(spark, f"{path}/facts").put("rows", {str(r["_ver"]): r["count"] for r in per})
 
     path = _stored(spark, sf_dir, f"{what}-{table}", write)
-    past = spark.read.parquet(f"{path}/history")
+    past = _read(spark, f"{path}/history")
     image = VersionedTable(table, past, past, RID[table], lo, past)
     now = _stored(spark, sf_dir, f"{what}-{table}-at-{hi}", lambda p: image.at(hi).write.parquet(p))
-    log = ChangeLog(spark, f"{path}/log").window(lo, hi) if changed else intervals_to_log(past, RID[table]).limit(0)
-    rows = sum(n for v, n in (Metastore(spark, f"{path}/facts").get("rows") or {}).items() if lo < int(v) <= hi)
-    out = VersionedTable(table, spark.read.parquet(now), log, RID[table], lo, past, changed=changed, log_rows=rows if changed else 0)
+    log = window(_read(spark, f"{path}/log"), lo, hi).drop(BUCKET) if changed else intervals_to_log(past, RID[table]).limit(0)
+    if path not in _counts:
+        _counts[path] = Metastore(spark, f"{path}/facts").get("rows") or {}
+    rows = sum(n for v, n in _counts[path].items() if lo < int(v) <= hi)
+    out = VersionedTable(table, _read(spark, now), log, RID[table], lo, past, changed=changed, log_rows=rows if changed else 0)
     return out.persist() if changed else out  # the refresh's terms all read the netted log
 
 
@@ -159,7 +171,11 @@ def carried(spark: SparkSession, sf_dir: str, what: str, version: int, build: Ca
         slots = SlotTable(spark, path, "state")
         slots.turn(slots.write(build()), version)
 
-    return SlotTable(spark, _stored(spark, sf_dir, f"{what}-{version}", write), "state").read()
+    path = _stored(spark, sf_dir, f"{what}-{version}", write)
+    key = (id(spark._jsparkSession), spark.sparkContext.applicationId, path)
+    if key not in _frames:
+        _frames[key] = SlotTable(spark, path, "state").read()
+    return _frames[key]
 
 
 def store_tables(spark: SparkSession, sf_dir: str, name: str, lo: int = START, hi: int = END, extra: tuple[str, ...] = ()) -> dict[str, VersionedTable]:
