@@ -11,6 +11,7 @@ from . import media, toxicity
 from .bpe_codec import encode_documents
 from .common import table
 from .ngram_join import ngram_join
+from .oracles import ORACLES
 from .packing import pack
 from .quality import classify
 from .secret_scan import scan_digest
@@ -18,6 +19,8 @@ from .token_counts import token_counts
 from .vector_dedup import near_duplicates
 from .warc import round_trip
 
+__all__ = ["ORACLES", "QUERIES"]
+
 
 def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join(table(spark, sf_dir, "documents"))
@@ -76,5 +79,3 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_secret_scan": op9_secret_scan,
     "op10_quality_classifier": op10_quality_classifier,
 }
-
-ORACLES: dict[str, str] = {}
