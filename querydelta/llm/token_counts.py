@@ -29,7 +29,8 @@ from querydelta.shipping import ship
 
 from . import textscan as ts
 
-LONGEST = 16
+#: Parts of more characters are gone through one by one rather than together.
+LONG_PART = 400
 _NONE, _RAW = 0, 1  # before the first token; a character that falls back to bytes
 _APART = "\n"  # not in the vocabulary: nothing merges with it
 _loaded: dict[str, "PrefixCounter"] = {}
@@ -56,7 +57,7 @@ class PrefixCounter(ts.PartStore):
         sizes = np.array([len(x) for _, x in by_text])
         self.tokens, self.token_ids = ts.PartStore(17), np.zeros(len(by_text), np.int32)
         self.token_ids[self._token_rows(codes, ends - sizes, ends, self.tokens.rows)] = [i for i, _ in by_text]
-        self.pairs = ts.HashIndex(21)
+        self.pairs, self.told = ts.HashIndex(21), {}
         # a cut between two ASCII characters that no piece holds side by side; a space stands for U+2581
         self.cut = np.zeros((256, 256), bool)
         self.cut[:128, :128] = True
@@ -131,8 +132,9 @@ class PrefixCounter(ts.PartStore):
         raw = choices[1] < 0
         lost = np.zeros(n, bool)
         width = 1 + (codes > 0x7F).astype(np.int32) + (codes > 0x7FF) + (codes > 0xFFFF)
-        order = np.argsort(place, kind="stable")
-        bounds = np.searchsorted(place[order], np.arange(int(sizes.max(initial=0)) + 1))
+        short = np.flatnonzero(np.repeat(sizes <= LONG_PART, sizes))
+        order = short[np.argsort(place[short], kind="stable")]
+        bounds = np.searchsorted(place[order], np.arange(int(sizes[sizes <= LONG_PART].max(initial=0)) + 1))
         for step in range(len(bounds) - 1):
             todo = order[bounds[step] : bounds[step + 1]]
             begins = step == 0
@@ -157,11 +159,40 @@ class PrefixCounter(ts.PartStore):
                 lost[todo] = ~raw[todo]
                 last[todo] = _RAW
                 count[todo] = (0 if begins else count[todo - 1]) + width[todo]
+        for p in np.flatnonzero(sizes > LONG_PART).tolist():
+            a, b = int(starts[p]), int(ends[p])
+            count[a:b], bad = self._long_profile(choices[:, a:b], width[a:b])
+            lost[a] |= bad
         # where no known token may stand the pairs don't tell: the library counts such a part's prefixes
         for p in np.unique(np.searchsorted(ends, np.flatnonzero(lost), "right")).tolist():
             count[starts[p] : ends[p]] = self._plain_profile(parts[p])
         return count[:n], ends
 
+    def _long_profile(self, choices: np.ndarray, width: np.ndarray) -> tuple[list[int], bool]:
+        """The counts of one long part, character by character; whether a known character got no token."""
+        told, lost = self.told, False
+        last, count = [_NONE], [0]
+        for i, (column, w) in enumerate(zip(choices.T.tolist(), width.tolist())):
+            for k in range(min(self.longest, i + 1), 0, -1):
+                token = column[k]
+                if token < 0:
+                    continue
+                pair = last[i + 1 - k], token
+                good = told.get(pair)
+                if good is None:
+                    if len(told) > 1 << 21:
+                        told.clear()
+                    good = told[pair] = bool(self._apart(np.array([pair[0]]), np.array([token]))[0])
+                if good:
+                    last.append(token)
+                    count.append(count[i + 1 - k] + 1)
+                    break
+            else:
+                lost |= column[1] >= 0
+                last.append(_RAW)
+                count.append(count[i] + w)
+        return count[1:], lost
+
     def _plain_profile(self, part: str) -> list[int]:
         alone = len(self.model.encode(_APART))
         return [len(x) - alone for x in self.model.encode([_APART + part[: i + 1] for i in range(len(part))], num_threads=1)]

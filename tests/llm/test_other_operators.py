@@ -92,6 +92,32 @@ def test_archives_come_back(spark, split):
         spark.conf.set("spark.sql.files.maxPartitionBytes", old)
 
 
+def test_archives_of_odd_tables(spark):
+    """Empty tables, repeated rows, null ids and columns that clash with those of the operator."""
+    schema = "page_id long, url string, html string, id string, body int, digest string, size int, value string, file string, start int"
+    rest = ("i", 1, "d", 2, "v", "f", 3)
+    rows = [(1, "u", "a", *rest), (1, "u", "a", *rest), (2, None, "a", *rest), (3, "u", None, *rest), (None, "u", "b", *rest)]
+    got = warc.round_trip(spark.createDataFrame(rows, schema)).select("page_id", "payload_bytes", "record_type", "refers_to").collect()
+    assert sorted(map(str, (tuple(r) for r in got))) == sorted(map(str, [(1, 1, "revisit", 2), (1, 1, "revisit", 2), (2, 1, "response", None), (3, 0, "response", None), (None, 1, "response", None)]))
+    assert warc.round_trip(spark.createDataFrame([], schema)).count() == 0
+
+
+def test_media_of_odd_tables(spark):
+    none = media.fingerprints(spark.createDataFrame([], "id long, pcm binary"), "id", "pcm")
+    assert media.align(none).count() == 0
+    rows = [(1, bytearray(b"x")), (1, bytearray(b"x")), (None, None)]
+    got = media.align(media.fingerprints(spark.createDataFrame(rows, "id long, pcm binary").selectExpr("id", "pcm", "1 as ints", "2 as rep"), "id", "pcm")).collect()
+    assert sorted((str(q.id), q.n_ints, q.aligned_to, str(q.component_id)) for q in got) == [("1", 0, None, "1"), ("1", 0, None, "1"), ("None", 0, None, "None")]
+
+
+def test_vectors_at_the_threshold_and_clashing_columns(spark):
+    rows = [(1, [1.0, 0.0]), (2, [3.0, 4.0]), (3, [0.0, 5.0]), (3, [0.0, 5.0]), (None, [1.0, 0.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").selectExpr("vec_id", "embedding", "1 as rep", "2 as n", "3 as cell")
+    got = sorted(map(str, (tuple(r) for r in vector_dedup.near_duplicates(df, threshold=0.6).collect())))
+    # 0.6 and 0.8: both ends of vector 2 are linked, the first exactly at the threshold
+    assert got == sorted(map(str, [(1, 2, 1, True), (2, 4, 1, False), (3, 2, 1, False), (3, 2, 1, False), (None, 2, 1, None)]))
+
+
 def test_recordings_align(spark):
     r = np.random.default_rng(0)
     x, y = media.render(r.normal(size=120)), media.render(r.normal(size=120))

@@ -386,10 +386,25 @@ def test_prefix_counts_with_shared_hashes(few_hashes):
         assert counts[-1:] == [len(c.model.encode(text))][: len(counts)]
 
 
+def test_long_parts_without_cuts_are_counted(monkeypatch):
+    import time
+
+    r = random.Random(2)
+    c = tc.PrefixCounter(tc.default_model())
+    t = ["".join(r.choice(string.ascii_letters + "é漢") for _ in range(n)) for n in (399, 401, 2000)] + [" " * 900, "ab" * 700]
+    got = [x for _, _, _, counts in c.scan(pa.array(t), 10, True) for x in counts]
+    for text, counts in zip(t, got):
+        for i in (0, 1, 50, len(text) // 2, len(text) - 1):
+            assert counts[i] == len(c.model.encode(text[: i + 1]))
+    long, began = "".join(r.choice(string.ascii_lowercase) for _ in range(400_000)), time.time()
+    tokens = sum(int(x.sum()) for _, x, _, _ in c.scan(pa.array([long]), 10, False))
+    assert tokens == len(c.model.encode(long)) and time.time() - began < 60
+
+
 def test_a_part_that_pairs_cannot_split_is_counted_by_the_library(monkeypatch):
     c = tc.PrefixCounter(tc.default_model())
     monkeypatch.setattr(c, "_apart", lambda before, token: np.zeros(len(token), bool))
-    t = ["hello wide world", "a", "漢字 x", " "]
+    t = ["hello wide world", "a", "漢字 x", " ", "long" * 150]
     got = [x for _, _, _, counts in c.scan(pa.array(t), 10, True) for x in counts]
     assert got == [[len(c.model.encode(x[: i + 1])) for i in range(len(x))] for x in t]
 
