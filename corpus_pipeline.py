@@ -2,6 +2,13 @@
 
 Every stage is written as Parquet to the shared folder and read again as the next one's documents.
 All but the last return the columns of documents; the last returns packed pieces.
+
+Cases: a null or empty text is scored, kept or dropped like any other, links with nothing, holds no
+secret and packs as its end token; null ids, sources and languages are values like others, and what has
+no id is never dropped as a copy; equal rows share their fate up to the third stage, where a copy under
+another id goes and rows under one id stay together; ties: a quality score at the threshold stays, a
+toxicity score at it goes; columns beyond those of documents are left out by every stage, whatever
+their names; an empty table gives empty stages.
 """
 
 from __future__ import annotations
@@ -38,7 +45,7 @@ def toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of documents linked by similar n-gram sets, that with the smallest id."""
     groups = ngram_join(docs.select("doc_id", "text"))
-    copies = settled(groups.where("doc_id <> component_id").select("doc_id").distinct())
+    copies = settled(groups.where("doc_id <> component_id").select("doc_id").distinct())  # none without an id
     if copies.count() <= BROADCAST_IDS:
         copies = F.broadcast(copies)
     return docs.select(COLUMNS).join(copies, "doc_id", "left_anti").select(COLUMNS)
@@ -65,12 +72,15 @@ STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] =
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over documents."""
+    """All stages over documents.  What a stage wrote goes once the next one has written its own."""
     docs = table(spark, sf_dir, "documents")
     folder = f"{shared_dir(spark)}/pipeline-{uuid.uuid4().hex}"
     for k, (_, stage) in enumerate(STAGES):
         stage(spark, docs, sf_dir).write.parquet(f"{folder}/{k}")
         docs = spark.read.parquet(f"{folder}/{k}")
+        if k:
+            path = spark._jvm.org.apache.hadoop.fs.Path(f"{folder}/{k - 1}")
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
     return docs
 
 

@@ -81,3 +81,22 @@ def test_pipeline_equals_a_plain_version(spark):
             assert offset == at
             at += n
         assert at <= 4096
+
+
+def test_stages_on_odd_tables(spark):
+    pipeline = pytest.importorskip("corpus_pipeline")
+    words = " ".join(f"Word{i} and then more of it, as plain people write." for i in range(30))
+    rows = [(1, words, "en", "s", 5), (1, words, "en", "s", 5), (2, words, None, None, None), (None, words + " end", "en", "s", 5), (3, None, None, None, None), (4, "", "en", "s", 0)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").selectExpr("*", "1 as keep", "2 as toxicity", "3 as _spans", "4 as component_id")
+    for some in (docs, docs.limit(0)):
+        for name, stage in pipeline.STAGES:
+            out = stage(spark, some, SF)
+            got = out.collect()
+            assert out.columns == pipeline.COLUMNS or name == "packing"
+            if name == "n-gram Jaccard join" and some is docs:
+                # 1 stands for its copy 2; what has no id stays
+                assert sorted(str(r.doc_id) for r in got) == ["1", "1", "3", "4", "None"]
+            elif name in ("secret scans", "packing"):
+                assert len(got) == some.count()
+            else:
+                assert len(got) <= some.count()
