@@ -345,3 +345,52 @@ def test_sums_keep_their_scale(spark, kind, values):
     assert ag.merged(s, gone, ["g"]).count() == 0
     left = ag.merged(s, ag.delta_state(bag.signed(rows.limit(1), -1), ["g"], "v"), ["g"]).first()
     assert left.n_rows == len(values) - 1
+
+
+def test_watch_names_are_no_tables(spark, tmp_path):
+    shop = Shop(spark, str(tmp_path))
+    runtime(spark, shop, str(tmp_path)).execute(watch(tmp_path, "not_a_table"))
+    assert not spark.catalog.tableExists("not_a_table")
+
+
+def test_large_tables_come_first(spark):
+    from querydelta.operators import joins
+    from querydelta.plans import algebra
+    from querydelta.workloads import K1
+
+    order = joins.order_tables(K1, {}, {"lineitem": 600, "orders": 150, "customer": 15})
+    assert order == ["lineitem", "orders", "customer"]
+    terms = algebra.telescope(order, {"lineitem", "orders"}, "chg", "old", "new")
+    assert all(t.of("lineitem") != "old" for t in terms)  # the largest never needs its past image
+    assert joins.choose_form({"a": 1, "b": 2}, "a", "b") == "old_left" and joins.choose_form({"a": 2, "b": 1}, "a", "b") == "old_right"
+
+
+@pytest.mark.parametrize("probe", ["empty", "count", "observe"])
+def test_probes_find_lone_children(spark, tmp_path, probe):
+    from querydelta.operators import fk
+
+    clean = spark.createDataFrame([(1, True), (2, True)], "x int, _unit boolean")
+    assert fk._none_lone(clean, probe) and not fk._none_lone(clean.union(spark.createDataFrame([(3, False)], clean.schema)), probe)
+
+
+def test_planner_takes_each_method(spark):
+    from dataclasses import replace
+
+    from querydelta import workloads as w
+
+    units = [replace(k, units=k.child in ("lineitem", "orders")) for k in w.FKS]
+    one = [replace(k, units=k.child == "lineitem") for k in w.FKS]
+    none = spark.range(0).selectExpr("id", "'N' as _image", "'I' as _dml", "0L as _ver", "0 as _seq")
+    tables = {t: VersionedTable(t, none.select("id"), none, ["id"], 0, changed=t != "customer") for t in w.K1.tables}
+    every = {t: VersionedTable(t, none.select("id"), none, ["id"], 0) for t in w.CHAIN5.tables}
+    pick = lambda kind, keys=one, shape=w.K1, t=tables, **known: planner.choose(shape, t, keys, {x: set(kind) for x in shape.tables if t[x].changed}, **known).method
+    assert pick("I") == planner.UNITS_SPLIT and pick("D") == planner.UNITS_SPLIT
+    assert pick("I", dirty_share=0.9) == pick("I", w.FKS) == "child's inserts"
+    assert pick("I", units_hold=True) == pick("D", units_hold=True) == planner.UNITS_ONLY
+    assert pick("I", units, w.CHAIN5, every) == planner.UNITS_CHAIN
+    assert "D" not in pick("D", w.FKS) and pick("I", []) == "general, inserts" and pick("ID", []) == "general, signed"
+    assert pick("I", delta_share=0.5) == planner.RECOMPUTE
+    cache = planner.PlanCache()
+    for share in (0.0, 0.1, 0.9):
+        cache.choose(w.K1, tables, one, {t: {"I"} for t in ("lineitem", "orders")}, dirty_share=share)
+    assert len(cache.plans) == 2 and cache.hits == 1
