@@ -47,18 +47,28 @@ CHUNK = 512
 _SPANS = "array<struct<start:int,kind:int,stop:int>>"
 
 
+def bound(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body(value), the value being computed once however often the body names it."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
 def running(items: Column, zero: Column, step: Callable[[Column, Column], Column], emit: Callable[[Column, Column], Column], kind: str) -> Column:
     """emit(state before it, item) of each item, the state going on by step(state, item).  Results of
     type `kind` are gathered by chunks, so that long arrays aren't copied once per item."""
-    chunks = F.transform(F.sequence(F.lit(0), F.floor((F.size(items) - 1) / CHUNK).cast("int")), lambda c: F.slice(items, c * CHUNK + 1, F.lit(CHUNK)))
-    states = F.aggregate(chunks, F.array(zero), lambda all_, c: F.concat(all_, F.array(F.aggregate(c, F.element_at(all_, -1), step))))
     none = F.array().cast(f"array<{kind}>")
 
     def one(state: Column, x: Column) -> Column:
         return F.struct(step(state["s"], x).alias("s"), F.concat(state["out"], F.array(emit(state["s"], x))).alias("out"))
 
-    walked = F.zip_with(chunks, F.slice(states, F.lit(1), F.size(chunks)), lambda c, s: F.aggregate(c, F.struct(s.alias("s"), none.alias("out")), one, lambda r: r["out"]))
-    return F.when(F.size(items) > 0, F.flatten(walked)).otherwise(none)
+    def walk(part: Column, start: Column) -> Column:
+        return F.aggregate(part, F.struct(start.alias("s"), none.alias("out")), one, lambda r: r["out"])
+
+    def chunked(it: Column) -> Column:
+        chunks = F.transform(F.sequence(F.lit(0), F.floor((F.size(it) - 1) / CHUNK).cast("int")), lambda c: F.slice(it, c * CHUNK + 1, F.lit(CHUNK)))
+        starts = lambda cs: F.aggregate(cs, F.array(zero), lambda all_, c: F.concat(all_, F.array(F.aggregate(c, F.element_at(all_, -1), step))))
+        return F.flatten(bound(chunks, lambda cs: F.zip_with(cs, F.slice(starts(cs), F.lit(1), F.size(cs)), walk)))
+
+    return bound(items, lambda it: F.when(F.size(it) <= CHUNK, walk(it, zero)).otherwise(chunked(it)))
 
 
 def _spans(text: Column, kind: int) -> Column:
