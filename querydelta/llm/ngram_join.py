@@ -45,6 +45,8 @@ SMALL_BUCKET = 8
 HUBS, SPREAD = 2, 1024
 #: Sets and n-grams in a block of a component, about; n-grams of a tile that are multiplied at once.
 BLOCK_SETS, BLOCK_ITEMS, COLUMNS = 1024, 2_000_000, 2048
+#: Slots of the table of the sets with most copies, whose copies are not indexed one by one.
+COPY_SLOTS = 1 << 16
 #: N-grams whose index entries make a part, about; most parts.
 PART_ITEMS, MOST_PARTS = 1_000_000, 100_000
 #: Cells of the sketch of frequent n-grams, and of a set's histogram.
@@ -278,7 +280,7 @@ class _Join:
         self.sets = settled(sets.withColumn("sid", F.monotonically_increasing_id()))
         items = self.sets.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first().n
         self.parts = min(MOST_PARTS, max(self.least, -(-items // PART_ITEMS)))
-        met = settled(_meetings(docs, n, percent, self.parts, spark.sparkContext.broadcast(crowd)))
+        met = settled(_meetings(docs, n, percent, self.parts, spark.sparkContext.broadcast(crowd), self._copied()))
         pairs = met.where("body is null").groupBy("a", "b").agg(F.max("spread").cast("int").alias("spread"))
         self.links = self.verified(pairs)
         self.label = components(self.links.select("a", "b"))
@@ -295,6 +297,17 @@ class _Join:
             self.label = components(self.links.select("a", "b"))
         self.crowded = settled(members.select("body").mapInArrow(_member_names, "k1 long").distinct())
 
+    def _copied(self):
+        """Broadcast (k1, k2, rep): per slot of a table of fixed size the set with most copies.  Only the
+        document that stands for it is indexed, so that a large group of copies is one entry."""
+        slot = F.pmod("k1", F.lit(COPY_SLOTS))
+        most = self.sets.where("copies > 1 and rep is not null").groupBy(slot.alias("slot")).agg(F.max_by(F.struct("k1", "k2", "rep"), F.struct("copies", "k1", "k2")).alias("s"))
+        table = np.zeros((3, COPY_SLOTS), np.int64)
+        have = np.zeros(COPY_SLOTS, bool)
+        for r in most.collect():  # at most COPY_SLOTS rows
+            table[:, r.slot], have[r.slot] = r.s, True
+        return self.docs.sparkSession.sparkContext.broadcast((table, have))
+
     def items_of(self, sets: DataFrame) -> DataFrame:
         """(k1, k2, items) of the given sets (k1, k2, rep) and of a few others: the n-grams of the
         documents that stand for them, found by a filter of bounded size so that other texts are not
@@ -466,16 +479,18 @@ def _features(n: int):
     return features
 
 
-def _meetings(docs: DataFrame, n: int, percent: int, parts: int, crowd_shared) -> DataFrame:
+def _meetings(docs: DataFrame, n: int, percent: int, parts: int, crowd_shared, copied_shared) -> DataFrame:
     """Sets that share a bucket, by their names: pairs (a, b, spread) to compare, and members of crowded
     buckets by the part of their name (a) as bodies."""
     bands = Bands(percent)
     held_most = max(1 << 20, 16 * parts)
 
     def entries(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        crowd = crowd_shared.value
+        crowd, (copied, have_copied) = crowd_shared.value, copied_shared.value
         for batch in batches:
-            raw, offsets = ts.buffers(batch.column(0))
+            raw, offsets = ts.buffers(batch.column(1))
+            no_id = batch.column(0).is_null().to_numpy(zero_copy_only=False)
+            ids = batch.column(0).fill_null(0).to_numpy(zero_copy_only=False)
             have: list[tuple] = []
             sizes, names = np.zeros(batch.num_rows, np.uint32), np.zeros(batch.num_rows, np.int64)
             keys = np.zeros(0, np.int64)
@@ -487,6 +502,13 @@ def _meetings(docs: DataFrame, n: int, percent: int, parts: int, crowd_shared) -
                 names[i:j] = k1
                 # one entry per set: sets are told apart by both of their keys
                 _, first = np.unique(k1 * np.int64(3) + k2, return_index=True)
+                slot = k1[first] % COPY_SLOTS
+                copy = have_copied[slot] & (copied[0][slot] == k1[first]) & (copied[1][slot] == k2[first])
+                # the document that stands for such a set may be another of the window
+                for at_copy in np.flatnonzero(copy).tolist():
+                    mine = np.flatnonzero((k1 == k1[first[at_copy]]) & (k2 == k2[first[at_copy]]) & (ids[i:j] == copied[2][slot[at_copy]]) & ~no_id[i:j])
+                    copy[at_copy] = not len(mine)
+                first = first[~copy]
                 first = np.sort(first[~np.isin((k1 * np.int64(3) + k2)[first], keys)])
                 keys = np.append(keys, (k1 * np.int64(3) + k2)[first])
                 flat, _ = ts.ragged(at[:-1], np.diff(at), first)
@@ -511,7 +533,7 @@ def _meetings(docs: DataFrame, n: int, percent: int, parts: int, crowd_shared) -
                 doc_, bucket = np.concatenate(members, axis=1)
                 yield from _packed_rows(_place(doc_, parts), [doc_, bucket])
 
-    dealt = docs.select("text").mapInArrow(entries, "part long, body binary").repartition(parts, "part").sortWithinPartitions("part")
+    dealt = docs.select("doc_id", "text").mapInArrow(entries, "part long, body binary").repartition(parts, "part").sortWithinPartitions("part")
     return dealt.mapInArrow(candidates, "a long, b long, spread long, body binary")
 
 
