@@ -1,7 +1,7 @@
 """Packing of tokenised documents into sequences of a fixed capacity.
 
 Documents are encoded, ended with an end token and cut at multiples of the capacity.  The pieces
-are dealt at random into groups whose size does not depend on the input's, and in each group they
+are dealt at random into groups whose size does not depend on the input's or its texts', and in each they
 are placed by first-fit decreasing: a tournament tree over the bins' free room finds the first bin
 that takes a piece in logarithmic time.  Groups are independent, so lost tasks are simply rerun.
 
@@ -127,7 +127,9 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, group: int = GROUP, id_col:
     """One row per piece with its sequence_id and its offset there."""
     if capacity < 1 or group < 1:
         raise ValueError("capacity and group must be positive")
-    groups = max(1, -(-docs.select(id_col).count() // group))
+    # about as many pieces as there are texts and runs of four bytes an id in them
+    size = docs.agg((F.count("*") + F.coalesce(F.sum(F.floor(F.octet_length(text_col) / (4 * capacity))), F.lit(0))).alias("n")).first().n
+    groups = max(1, -(-size // group))
     cut = cut_documents(docs, capacity, end, tokenizer, id_col, text_col, keep_ids)
     cut = cut.withColumn("group", F.pmod("draw", F.lit(groups)))
     schema = T.StructType([*(f for f in cut.schema if f.name not in ("draw", "group")), T.StructField("sequence_id", T.LongType()), T.StructField("offset", T.LongType())])
