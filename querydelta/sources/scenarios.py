@@ -126,9 +126,13 @@ _counts: dict[str, dict[str, int]] = {}
 
 def _read(spark: SparkSession, path: str) -> DataFrame:
     """Files that never change again: listed and their schema read once per session."""
-    key = (id(spark._jsparkSession), spark.sparkContext.applicationId, path)
+    return _kept(spark, path, lambda: spark.read.parquet(path))
+
+
+def _kept(spark: SparkSession, path: str, read: Callable[[], DataFrame]) -> DataFrame:
+    key = (spark.sparkContext.applicationId, spark._jsparkSession.sessionUUID(), path)
     if key not in _frames:
-        _frames[key] = spark.read.parquet(path)
+        _frames[key] = read()
     return _frames[key]
 
 
@@ -172,10 +176,7 @@ def carried(spark: SparkSession, sf_dir: str, what: str, version: int, build: Ca
         slots.turn(slots.write(build()), version)
 
     path = _stored(spark, sf_dir, f"{what}-{version}", write)
-    key = (id(spark._jsparkSession), spark.sparkContext.applicationId, path)
-    if key not in _frames:
-        _frames[key] = SlotTable(spark, path, "state").read()
-    return _frames[key]
+    return _kept(spark, path, lambda: SlotTable(spark, path, "state").read())
 
 
 def store_tables(spark: SparkSession, sf_dir: str, name: str, lo: int = START, hi: int = END, extra: tuple[str, ...] = ()) -> dict[str, VersionedTable]:
