@@ -236,8 +236,8 @@ _BLOCK = "b int, ids binary, sizes binary, ints binary"
 _LINK = "hub long, rep long, votes long, offset long, bit_error double, edge boolean"
 
 
-def _blocks(same: DataFrame) -> DataFrame:
-    """One row per block: its recordings as binary columns."""
+def _blocks(same: DataFrame) -> tuple[DataFrame, int]:
+    """(a row per block: its recordings as binary columns; how many blocks there may be)."""
     total = same.agg(F.coalesce(F.sum(F.size("ints")), F.lit(0)).alias("n")).first().n
     count = max(1, -(-total // BLOCK))
 
@@ -249,18 +249,27 @@ def _blocks(same: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), *(pa.array([c.tobytes()], pa.binary()) for c in cells)], names=["b", "ids", "sizes", "ints"])
 
     dealt = same.select(F.expr(f"cast(pmod(xxhash64(rep), {count}) as int)").alias("b"), "rep", "ints")
-    return settled(dealt.repartition("b").sortWithinPartitions("b").mapInArrow(pack, _BLOCK))
+    return settled(dealt.repartition("b").sortWithinPartitions("b").mapInArrow(pack, _BLOCK)), count
 
 
 def _links(same: DataFrame, run: int, least_overlap: int, most_error: float) -> DataFrame:
     """Of each two blocks the best link of each rep and, marked `edge`, a spanning forest."""
-    blocks = _blocks(same)
+    blocks, count = _blocks(same)
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows by pair of blocks: the first one, and behind it the second if that is another."""
+        held: tuple | None = None
         for batch in batches:
             for r in batch.to_pylist():
-                x = Side(r["ids"], r["sizes"], r["ints"])
-                y = x if r["b"] == r["b2"] else Side(r["ids2"], r["sizes2"], r["ints2"])
+                pair = r["x"], r["y"]
+                if not r["side"]:
+                    held = pair, Side(r["ids"], r["sizes"], r["ints"])
+                    if r["x"] < r["y"]:
+                        continue
+                elif held is None or held[0] != pair:
+                    continue  # the first block holds nothing
+                x = held[1]
+                y = Side(r["ids"], r["sizes"], r["ints"]) if r["side"] else x
                 forest, best = Forest(np.concatenate([x.ids, y.ids])), None
                 for found in block_links(x, y, x is y, run, least_overlap, most_error):
                     forest.add(found[0], found[1])
@@ -272,8 +281,11 @@ def _links(same: DataFrame, run: int, least_overlap: int, most_error: float) ->
                 columns = [np.append(best[0], e[:, 0]), np.append(best[1], e[:, 1]), *(np.append(c, none) for c in best[2:]), np.append(np.zeros(len(best[0]), bool), np.ones(len(e), bool))]
                 yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["hub", "rep", "votes", "offset", "bit_error", "edge"])
 
-    other = blocks.select(*(F.col(c).alias(f"{c}2") for c in ("b", "ids", "sizes", "ints")))
-    both = blocks.join(other, F.col("b") <= F.col("b2")).repartition(int(same.sparkSession.conf.get("spark.sql.shuffle.partitions")), "b", "b2")
+    body = ("ids", "sizes", "ints")
+    first = blocks.select(F.col("b").alias("x"), F.explode(F.sequence(F.col("b"), F.lit(count - 1))).alias("y"), F.lit(0).alias("side"), *body)
+    second = blocks.where("b > 0").select(F.explode(F.sequence(F.lit(0), F.col("b") - 1)).alias("x"), F.col("b").alias("y"), F.lit(1).alias("side"), *body)
+    parts = int(same.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    both = first.union(second).repartition(parts, "x", "y").sortWithinPartitions("x", "y", "side")
     return settled(both.mapInArrow(meet, _LINK))
 
 
