@@ -1,6 +1,6 @@
 """The refresh experiments: sweeps over delta size, lone child rows, past images, mixes and frequency.
 
-    python experiments.py [FILE]     all sweeps at BENCH_SF_DIR, as JSON to FILE or the screen
+    python experiments.py [FILE [SWEEP...]]     at BENCH_SF_DIR, as JSON to FILE (after each sweep) or the screen
 
 Tables, logs and images are files, as a database has them.  Every measurement starts from them: kept
 frames are dropped before it, each method nets its own log, and a run that is not counted precedes
@@ -190,7 +190,9 @@ def frequencies(spark: SparkSession, transactions: int, batches: list[int]) -> l
     empty = measured(s, single, REPEATS, transactions, transactions)["one term on keys"]
     for b in batches:
         total = sum(measured(s, single, 1, lo, min(transactions, lo + b))["one term on keys"] for lo in range(0, transactions, b))
-        out.append({"batch": b, "refreshes": -(-transactions // b), "seconds": round(total, 3), "empty_refresh_seconds": empty})
+        n = -(-transactions // b)
+        # a change waits for the rest of its batch, on average half of it, and then for the refresh
+        out.append({"batch": b, "refreshes": n, "seconds": round(total, 3), "empty_refresh_seconds": empty, "delay_transactions": (b - 1) / 2, "delay_seconds": round(total / n, 3)})
     return out
 
 
@@ -279,23 +281,36 @@ def short(spark: SparkSession) -> dict:
     return {"delta_sizes": delta_sizes(spark, [1, 10], 2), "dirty_shares": dirty_shares(spark, [0, 50, 100], 2)}
 
 
-def everything(spark: SparkSession) -> dict:
-    return {
-        "sf": SF, "cpus": os.environ.get("BENCH_CPUS", "4"), "repeats": REPEATS,
-        "delta_sizes": delta_sizes(spark, list(range(1, 11))),
-        "dirty_shares": dirty_shares(spark, list(range(0, 101, 10))),
-        "dirty_transactions": dirty_transactions(spark, list(range(0, 101, 20))),
-        "inserts_and_updates": inserts_and_updates(spark, [1, 4, 7, 10]),
-        "past_image_forms": past_image_forms(spark, [1, 4, 7, 10]),
-        "frequencies": frequencies(spark, 700, [10, 20, 50, 100, 200, 700]),
-        "carry_cleanup": carry_cleanup(spark),
-    }
+SWEEPS: dict[str, Callable[[SparkSession], object]] = {
+    "dirty_shares": lambda spark: dirty_shares(spark, list(range(0, 101, 20))),
+    "delta_sizes": lambda spark: delta_sizes(spark, list(range(1, 11))),
+    "frequencies": lambda spark: frequencies(spark, 700, [10, 20, 50, 100, 200, 700]),
+    "past_image_forms": lambda spark: past_image_forms(spark, [1, 4, 7, 10]),
+    "inserts_and_updates": lambda spark: inserts_and_updates(spark, [1, 4, 7, 10]),
+    "carry_cleanup": carry_cleanup,
+    "dirty_transactions": lambda spark: dirty_transactions(spark, list(range(0, 101, 20))),
+}
+
+
+def everything(spark: SparkSession, save: Callable[[dict], None] = lambda _: None, names: list[str] | None = None) -> dict:
+    """All sweeps, or those named; `save` gets what there is after each."""
+    out: dict = {"sf": SF, "cpus": os.environ.get("BENCH_CPUS", "4"), "repeats": REPEATS}
+    for name in names or SWEEPS:
+        out[name] = SWEEPS[name](spark)
+        save(out)
+    return out
+
+
+def _to_file(path: str) -> Callable[[dict], None]:
+    def save(found: dict) -> None:
+        with open(path, "w") as f:
+            f.write(json.dumps(found, indent=1) + "\n")
+
+    return save
 
 
 if __name__ == "__main__":
-    text = json.dumps(everything(session()), indent=1)
     if len(sys.argv) > 1:
-        with open(sys.argv[1], "w") as f:
-            f.write(text + "\n")
+        everything(session(), _to_file(sys.argv[1]), sys.argv[2:] or None)
     else:
-        print(text)
+        print(json.dumps(everything(session()), indent=1))
