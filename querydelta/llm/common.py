@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 from collections.abc import Iterable
 
@@ -63,6 +64,13 @@ def settled(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def tidy(spark: SparkSession) -> None:
+    """Lets Spark remove the shuffle files of frames that nothing refers to any more: it does so when the
+    driver's JVM collects their references, which between the stages of a long job is seldom by itself."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 def components(links: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -> DataFrame:
     """Connected components of an edge list: (id, component), component being the smallest id
     reachable.  Ids on no edge are left out.

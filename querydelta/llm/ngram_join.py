@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 from querydelta.shipping import ship
 
 from . import textscan as ts
-from .common import components, settled
+from .common import components, settled, tidy
 from .bpe_codec import _pack, _unpack
 
 #: Buckets of at most so many sets are expanded into pairs at once.
@@ -281,19 +281,23 @@ class _Join:
         items = self.sets.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first().n
         self.parts = min(MOST_PARTS, max(self.least, -(-items // PART_ITEMS)))
         met = settled(_meetings(docs, n, percent, self.parts, spark.sparkContext.broadcast(crowd), self._copied()))
+        tidy(spark)
         pairs = met.where("body is null").groupBy("a", "b").agg(F.max("spread").cast("int").alias("spread"))
         self.links = self.verified(pairs)
         self.label = components(self.links.select("a", "b"))
+        tidy(spark)
         members = met.where("body is not null").select(F.col("a").alias("part"), "body")
         self.crowded = None
         if members.isEmpty():
             return
         told = self.sets.join(self.label, F.col("sid") == F.col("id"), "left").select(F.col("k1").alias("doc_id"), F.col("sid").alias("rep"), F.coalesce("component", "sid").alias("c"), "n", "bins")
         more = settled(_crowded_pairs(members, told, self.parts, percent).distinct())
+        tidy(spark)
         if not more.isEmpty():
             named = self.sets.select("sid", "k1")
             more = more.join(named.toDF("a", "ka"), "a").join(named.toDF("b", "kb"), "b").select(F.least("ka", "kb").alias("a"), F.greatest("ka", "kb").alias("b"), F.lit(1).alias("spread")).distinct()
             self.links = self.links.union(self.verified(more))
+            tidy(spark)
             self.label = components(self.links.select("a", "b"))
         self.crowded = settled(members.select("body").mapInArrow(_member_names, "k1 long").distinct())
 
@@ -358,6 +362,8 @@ class _Join:
         both = pairs.join(sa, "k1a").join(copied(sb), on_b).where("a <> b")
         columns = ["a", "b", "k1a", "k2a", "k1b", "k2b", "spread", "salt", "na", "nb", "ra", "rb"]
         left = settled(both.select(*columns, "pa", "pb").mapInArrow(bounded, "a long, b long, k1a long, k2a long, k1b long, k2b long, spread int, salt int, na long, nb long, ra long, rb long"))
+        del both
+        tidy(self.docs.sparkSession)
         items = self.items_of(left.select(F.explode(F.array("ra", "rb")).alias("rep")))
         one = left.join(copied(items.toDF("k1b", "k2b", "sb")), [*on_b, "k2b"]).select("a", "b", "k1a", "k2a", "na", "nb", "sb")
         two = one.join(items.toDF("k1a", "k2a", "sa"), ["k1a", "k2a"]).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "na", "nb", F.size(F.array_intersect("sa", "sb")).cast("long").alias("shared"))
@@ -378,6 +384,7 @@ class _Join:
         open_ = settled(open_.select("component", blocks.alias("blocks")))
         if open_.isEmpty():
             return self._summed(links, copies)
+        tidy(self.docs.sparkSession)
         inside = settled(self.label.join(open_, "component").select(F.col("id").alias("sid"), "component", "blocks"))
         rest = links.join(inside.select(F.col("sid").alias("a")), "a", "left_anti")
         return self._summed(rest, copies).union(self._tiled(inside))
