@@ -5,6 +5,7 @@ import hashlib
 import os
 import random
 import re
+import tracemalloc
 from collections import Counter
 
 import numpy as np
@@ -66,6 +67,43 @@ def test_vectors_of_many_lengths(spark):
     assert got == {i: linked.get(i, (0, i)) for i, _ in rows}
 
 
+def test_cells_of_a_large_table_need_little_memory():
+    """Some millions of vectors get 1,000 cells; several workers of an executor compare with these."""
+    r = np.random.default_rng(4)
+    x, c = (v / np.linalg.norm(v, axis=1)[:, None] for v in (r.normal(size=(10_000, 64)), r.normal(size=(1000, 64))))
+    tracemalloc.start()
+    try:
+        home, meets = vector_dedup._reached(x, c, 0.436)
+        assert tracemalloc.get_traced_memory()[1] < 100e6
+    finally:
+        tracemalloc.stop()
+    assert (home == (x @ c.T).argmax(axis=1)).all() and meets[np.arange(len(x)), home].all()
+
+
+def test_vectors_of_clusters_equal_brute_force(spark):
+    """Cells that part the vectors, cut into small blocks; a vector without id links with nothing."""
+    r = np.random.default_rng(6)
+    base = 3 * r.normal(size=(6, 16))
+    x = (base[r.integers(0, 6, 900)] + r.normal(size=(900, 16))).astype(np.float32)
+    x[50:80] = 2 * x[:30]
+    rows = [(i, v.tolist()) for i, v in enumerate(x)]
+    schema = "vec_id long, embedding array<float>"
+    df = spark.createDataFrame([*rows, (None, [9.0, *[0.0] * 14, -9.0])], schema)
+    got = {q.vec_id: (q.n_links, q.component_id, q.kept) for q in vector_dedup.near_duplicates(df, block=50).collect()}
+    assert got == {**brute([i for i, _ in rows], [v for _, v in rows]), None: (0, None, None)}
+
+
+def test_links_at_the_threshold_in_double_precision():
+    """Cosines that single precision can't tell from the threshold, of pairs in one block and in two."""
+    t = np.arccos(0.9) + np.array([-1e-9, -1e-12, 1e-12, 1e-9])
+    x = np.stack([np.cos(t), np.sin(t)], axis=1)
+    one = np.array([[1.0, 0.0]])
+    assert sum((p.tolist() for p, _ in vector_dedup._links(x, one, False, 0.9)), []) == [0, 1]
+    both = np.concatenate([one, x])
+    got = [pair for p, q in vector_dedup._links(both, both, True, 0.9) for pair in zip(p.tolist(), q.tolist())]
+    assert sorted(got) == [(0, 1), (0, 2), *((a, b) for a in range(1, 5) for b in range(a + 1, 5))]
+
+
 def archive_truth(rows):
     by = {}
     for i, _, h in rows:
