@@ -165,14 +165,16 @@ def _reached(x: np.ndarray, centroids: np.ndarray, reach: float) -> tuple[np.nda
     return home, meets
 
 
-def _fitted(x: np.ndarray, total: int, reach: float, cells: int | None) -> np.ndarray:
+def _fitted(x: np.ndarray, total: int, reach: float, cells: int | None, block: int) -> np.ndarray:
     """Centroids of as many cells as `total` vectors call for, their number growing with its root.
-    One where cells don't part the vectors, because most reach half of the cells or more."""
+    Where cells don't part the vectors, because most reach half of them or more, only so many are made
+    as blocks are needed: these keep linked vectors together, so that few blocks hand on links of one."""
     k = min(len(x), cells or max(1, min(len(x) // PER_CELL, int(np.sqrt(total) / 2))))
     centroids = spherical_kmeans(x, k)
-    if cells or k == 1 or _reached(x, centroids, reach)[1].mean() < 0.5:
+    fewer = max(1, min(k, total // block))
+    if cells or fewer == k or _reached(x, centroids, reach)[1].mean() < 0.5:
         return centroids
-    return spherical_kmeans(x, 1)
+    return spherical_kmeans(x, fewer)
 
 
 def _runs(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[tuple[int, pa.Table]]:
@@ -229,7 +231,7 @@ def _compared(groups: DataFrame, size: int, kind: str, threshold: float, reach:
     x = _units(b"".join(r.vec for r in some), kind, size)
     if not len(x):
         return groups.select("rep", F.lit(0).alias("n")).limit(0), groups.select(F.col("rep").alias("a"), F.col("rep").alias("b")).limit(0)
-    centroids = _fitted(x, total, reach, cells)
+    centroids = _fitted(x, total, reach, cells, block)
     share = np.bincount(_reached(x, centroids, reach)[0], minlength=len(centroids)) / len(x)
     shared = spark.sparkContext.broadcast((centroids, np.maximum(1, np.ceil(share * total / block)).astype(np.uint64)))
 
@@ -258,9 +260,11 @@ def _compared(groups: DataFrame, size: int, kind: str, threshold: float, reach:
     tidy(spark)
     n = blocks.count()
     # enough partitions for all cores: the product has a task for each two of them
-    blocks = blocks.coalesce(max(1, -(-n // TOGETHER), min(n, math.isqrt(4 * spark.sparkContext.defaultParallelism))))
+    blocks = blocks.coalesce(max(1, -(-n // TOGETHER), min(n, math.isqrt(16 * spark.sparkContext.defaultParallelism))))
     left, right = (blocks.select(*(F.col(c).alias(f"{c}_{side}") for c in blocks.columns)) for side in "ab")
-    met = left.hint("shuffle_replicate_nl").join(right, F.expr("block_a <= block_b and reaches_a[cell_b] and reaches_b[cell_a]"))
+    # of the two orders of two blocks one, chosen so that all tasks have about as many
+    once = "(block_a = block_b or (block_a < block_b) = (block_a % 2 <> block_b % 2))"
+    met = left.hint("shuffle_replicate_nl").join(right, F.expr(f"{once} and reaches_a[cell_b] and reaches_b[cell_a]"))
 
     def products(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         centroids = shared.value[0]
