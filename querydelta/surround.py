@@ -33,9 +33,24 @@ _q("filter_null_safe", f"select a.c_custkey, b.n_nationkey from (select c_custke
     lambda customer, nation: customer.select("c_custkey", F.expr(_NULLED).alias("k")).join(nation.select("n_nationkey", F.when(F.col("n_nationkey") != 7, F.col("n_nationkey")).alias("k2")), F.col("k").eqNullSafe(F.col("k2"))).select("c_custkey", "n_nationkey")
 )
 _J = "select o_orderkey, l_linenumber, l_extendedprice from orders join lineitem on o_orderkey = l_orderkey"
-for _hint, _name in (("shuffle_hash", "hash"), ("merge", "merge"), ("broadcast", "broadcast")):
+for _hint, _name in (("shuffle_hash", "hash"), ("merge", "merge")):
     _q(f"join_inner_{_name}", _J)(lambda orders, lineitem, h=_hint: lineitem.join(orders.hint(h), F.col("o_orderkey") == F.col("l_orderkey")).select("o_orderkey", "l_linenumber", "l_extendedprice"))
     QUERIES[f"join_inner_{_name}"] = lambda s, d, h=_hint: _T(s, d, "lineitem").join(_T(s, d, "orders").hint(h), F.col("o_orderkey") == F.col("l_orderkey")).select("o_orderkey", "l_linenumber", "l_extendedprice")
+
+
+#: Rows up to which `sent_join` sends a table to every task.
+SENT_ROWS = 200_000
+
+
+def sent_join(left: DataFrame, right: DataFrame, on: tuple[str, str]) -> DataFrame:
+    """Inner join that sends the right side to every task.  The driver holds all that is sent, so a right
+    side of more than SENT_ROWS rows is merged with the left instead; sorts and shuffles go to disk.
+    Without the merge hint Spark might still send it, as it guesses from the size of compressed files."""
+    few = right.count() <= SENT_ROWS
+    return left.join(right.hint("broadcast" if few else "merge"), F.col(on[0]) == F.col(on[1]))
+
+
+_q("join_inner_broadcast", _J)(lambda lineitem, orders: sent_join(lineitem, orders.select("o_orderkey"), ("l_orderkey", "o_orderkey")).select("o_orderkey", "l_linenumber", "l_extendedprice"))
 _some = lambda df: df.where("l_quantity > 40").select("l_orderkey", "l_linenumber", "l_extendedprice")
 for _how, _sql in (("left", "left"), ("right", "right"), ("full", "full")):
     QUERIES[f"join_{_how}_outer"] = lambda s, d, h=_how: _T(s, d, "orders").where("o_orderstatus <> 'F'").select("o_orderkey").join(_some(_T(s, d, "lineitem")), F.col("o_orderkey") == F.col("l_orderkey"), h)
